@@ -64,7 +64,7 @@ def growth_waste(sizes: DataFrame, policy: str = "double", factor: float = 1.5,
         return sizes.select(n.alias("size"), n.alias("capacity"), F.lit(0).cast("bigint").alias("copied"))
     if policy == "double":
         bits = F.length(F.bin(n - 1)).cast("int")
-        cap = F.when(n <= 1, F.lit(1).cast("bigint")).otherwise(F.shiftleft(F.lit(1).cast("bigint"), bits))
+        cap = F.when(n <= 1, F.lit(1).cast("bigint")).otherwise(F.call_function("shiftleft", F.lit(1).cast("bigint"), bits))
         return sizes.select(n.alias("size"), cap.alias("capacity"), (cap - 1).alias("copied"))
     steps, c = [1], 1
     while c < 1 << 50:

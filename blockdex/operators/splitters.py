@@ -116,8 +116,9 @@ def by_quantile_sketch(occ: DataFrame, k: int) -> DataFrame:
     """Boundaries from a mergeable quantile sketch over the first 7 bytes of each word."""
     code = F.conv(F.rpad(F.substring(F.hex(F.encode("word", "utf-8")), 1, 14), 14, "0"), 16, 10).cast("bigint")
     sketch = occ.agg(F.kll_sketch_agg_bigint(code).alias("s"))
-    marks = sketch.select(F.explode(F.transform(F.sequence(F.lit(1), F.lit(k - 1)), lambda i: F.kll_sketch_get_quantile_bigint(F.col("s"), i.cast("double") / k))).alias("q")) if k > 1 else sketch.select(F.lit(None).cast("bigint").alias("q")).limit(0)
-    cuts = marks.select(F.to_binary(F.lpad(F.hex("q"), 14, "0"), F.lit("hex")).alias("b")).select(F.try_validate_utf8(F.rtrim(F.lit("\u0000"), F.col("b").cast("string"))).alias("lo")).filter("lo is not null")
+    asked = F.array(*[F.kll_sketch_get_quantile_bigint("s", F.lit(i / k)) for i in range(1, k)]) if k > 1 else F.lit([]).cast("array<bigint>")
+    marks = sketch.select(F.explode(asked).alias("q"))
+    cuts = marks.select(F.to_binary(F.lpad(F.hex("q"), 14, "0"), F.lit("hex")).alias("b")).select(F.try_validate_utf8(F.rtrim(F.col("b").cast("string"), F.lit("\u0000"))).alias("lo")).filter("lo is not null")
     return _table(cuts.unionByName(occ.sparkSession.createDataFrame([("",)], "lo string")))
 
 

@@ -77,7 +77,7 @@ def bounded(per_run: DataFrame, runs: int, limit: int, spill_share: float = 0.1)
         now = per_run.filter(F.col("run_id") == run).groupBy("word").agg(F.sum("cf").alias("new_cf"))
         both = materialise(known.join(now, "word", "full_outer"), "bounded")
         fresh = running_total(both.filter("word_id is null").select("word", F.lit(1).cast("bigint").alias("one")), ["word"], "one", "place").select("word", F.col("place").alias("place"))
-        counts = both.agg(F.count_if("word_id is null").alias("new"), F.count_if("not held and new_cf is not null").alias("repaired"), F.count_if("not held").alias("reread")).first()
+        counts = both.agg(F.count_if(F.expr("word_id is null")).alias("new"), F.count_if(F.expr("not held and new_cf is not null")).alias("repaired"), F.count_if(F.expr("not held")).alias("reread")).first()
         merged = both.join(fresh, "word", "left").select("word", F.coalesce("word_id", F.lit(next_id) + F.col("place") - 1).alias("word_id"), (F.coalesce("cf", F.lit(0)) + F.coalesce("new_cf", F.lit(0))).alias("cf"), (F.col("new_cf").isNotNull() | F.coalesce("held", F.lit(False))).alias("held"))
         merged = materialise(merged, "bounded")
         next_id += counts["new"]
