@@ -167,10 +167,11 @@ def format_turns(turns: DataFrame, segment_turns: int = SEGMENT_TURNS) -> DataFr
     any length is never gathered as one group; its text is its segments joined in order.
     loss_spans are [start, end) code points of each assistant text within ``formatted``."""
     seg = F.coalesce(F.floor(F.col("turn") / segment_turns), F.lit(-1)).cast("bigint")
-    body = escape(F.col("text"))
-    lead = F.concat(F.lit(OPEN), escape(F.col("role")), F.lit(MID))
-    items = turns.select("conv_id", seg.alias("segment"), F.struct(F.coalesce("turn", F.lit(-(1 << 62))).alias("turn"), "role", "text", lead.alias("lead"), body.alias("body")).alias("item"))
-    packed = items.groupBy("conv_id", "segment").agg(F.array_sort(F.collect_list("item")).alias("items"))
+    item = F.struct(F.coalesce("turn", F.lit(-(1 << 62))).alias("turn"), "role", "text")
+    packed = turns.select("conv_id", seg.alias("segment"), item.alias("item")).groupBy("conv_id", "segment").agg(F.array_sort(F.collect_list("item")).alias("items"))
+    # rendered after the shuffle, which so moves each text once
+    rendered = lambda x: F.struct(x["role"].alias("role"), F.concat(F.lit(OPEN), escape(x["role"]), F.lit(MID)).alias("lead"), escape(x["text"]).alias("body"))
+    packed = packed.select("conv_id", "segment", F.transform("items", rendered).alias("items"))
     formatted = F.concat_ws("", F.transform("items", lambda x: F.concat(x["lead"], x["body"], F.lit(CLOSE))))
     start = F.struct(F.lit(0).cast("bigint").alias("at"), F.lit([]).cast("array<struct<start:bigint,end:bigint>>").alias("spans"))
 

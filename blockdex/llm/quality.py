@@ -108,7 +108,10 @@ def discriminant(n: np.ndarray, total: np.ndarray, square: np.ndarray, pool: flo
     for c in (0, 1):
         own = within[c] if n[c] > d else pooled
         cov = (1 - pool - diagonal) * own + pool * pooled + diagonal * base
-        chol = np.linalg.cholesky(cov + 1e-9 * np.eye(d))
+        # few rows leave directions without spread: none is let below a small share of the widest
+        value, vector = np.linalg.eigh(cov)
+        value = np.maximum(value, 1e-6 * max(float(value[-1]), 1e-3))
+        chol = np.linalg.cholesky((vector * value) @ vector.T + 1e-12 * np.eye(d))
         whiten.append(np.linalg.inv(chol))
         logdet.append(2 * np.log(np.diag(chol)).sum())
     return Discriminant(mean, np.array(whiten), np.array(logdet), np.log((n + 1) / (whole + 2)))
