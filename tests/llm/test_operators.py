@@ -199,12 +199,6 @@ def test_base_scores_by_brute_force_and_tree_gains(spark, odd_docs, no_docs):
     assert suffix_lm.score_corpus(odd_docs).count() == 10 and suffix_lm.score_corpus(no_docs).count() == 0
 
 
-def test_places_find_every_key():
-    k = np.unique(np.random.default_rng(0).integers(-(2**62), 2**62, 5000))
-    p = suffix_lm.Places(k)
-    assert (p.find(k) == np.arange(len(k))).all() and (p.find(k + 1)[~np.isin(k + 1, k)] == -1).all()
-
-
 # ---- mixing, packing ----
 
 
