@@ -10,8 +10,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from blockdex.llm import exact_dedup, mixing, packing, quality, simhash
+from blockdex.llm import exact_dedup, mixing, packing, quality, simhash, similar
 from blockdex.llm.common import ascii_lower, materialise, table, text_or_empty
+from blockdex.llm.components import components
 
 
 def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -29,9 +30,15 @@ def drop_exact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate class: the one that names it."""
-    classes = simhash.near_duplicates(docs)
-    gone = classes.filter("doc_id <> component_id").select("doc_id").distinct()
+    """One document of each near-duplicate class: the one with the smallest doc_id.
+
+    Documents are linked by fingerprints (4 bits or fewer) and by a similarity of
+    0.8 or more of their five-word shingles; a class is what both kinds of links reach."""
+    edges = None
+    for classes in (simhash.near_duplicates(docs).select("doc_id", "component_id"), similar.similar_classes(docs)):
+        linked = classes.filter("doc_id <> component_id").select(F.col("doc_id").alias("a"), F.col("component_id").alias("b"))
+        edges = linked if edges is None else edges.unionByName(linked)
+    gone = components(edges).filter("node <> root").select(F.col("node").alias("doc_id"))
     return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
 
 

@@ -8,7 +8,7 @@ from math import log10
 import numpy as np
 import pytest
 
-from blockdex.llm import chat_format, components, exact_dedup, mixing, packing, pii, quality, simhash, suffix_lm, topk, warc
+from blockdex.llm import chat_format, components, exact_dedup, mixing, packing, pii, quality, simhash, similar, suffix_lm, topk, warc
 from blockdex.llm.queries import ORACLES, QUERIES
 
 
@@ -61,6 +61,45 @@ def test_near_duplicates_of_odd_rows(odd_docs, no_docs):
     assert simhash.near_duplicates(no_docs).count() == 0
 
 
+# ---- similarity of shingles ----
+
+
+def _brute_classes(texts):
+    sets = {k: set(similar.shingle_set((t or "").encode()).tolist()) for k, t in texts.items()}
+    low = {k: k for k in texts}
+    ids = sorted(texts)
+    for _ in ids:
+        was = dict(low)
+        for i in ids:
+            for j in ids:
+                u, v = sets[i], sets[j]
+                if len(u & v) >= 0.8 * len(u | v):
+                    low[i] = low[j] = min(low[i], low[j])
+        if was == low:
+            break
+    return low
+
+
+def test_similar_classes_are_those_of_brute_force(spark, odd_docs, no_docs):
+    r = random.Random(11)
+    words = [f"w{k}" for k in range(500)]
+    texts, passage = {}, [r.choice(words) for _ in range(60)]
+    for g in range(6):
+        base = [r.choice(words) for _ in range(r.choice([30, 90, 300]))] + (passage if g % 2 else [])
+        for c in range(45 if g == 0 else 6):
+            w = list(base)
+            for _ in range(max(1, len(w) // r.choice([40, 60, 90]))):
+                w[r.randrange(len(w))] = r.choice(words)
+            texts[len(texts) * 7 % 10007] = " ".join(w)
+    for _ in range(20):
+        texts[len(texts) * 7 % 10007] = " ".join(passage + [r.choice(words) for _ in range(40)])
+    docs = spark.createDataFrame(list(texts.items()), "doc_id bigint, text string")
+    assert {x.doc_id: x.component_id for x in similar.similar_classes(docs).collect()} == _brute_classes(texts)
+    got = similar.similar_classes(odd_docs).collect()
+    assert len(got) == 10 and {x.doc_id: x.component_id for x in got} == {0: 0, 1: 0, 7: 0, 2: 2, 3: 2, 4: 2, 5: 5, 6: 6, 8: 8}
+    assert similar.similar_classes(no_docs).count() == 0
+
+
 # ---- personal data ----
 
 
