@@ -97,6 +97,11 @@ class SuffixTree:
     base: np.ndarray  # log10 base probability of each symbol
     levels: list[Level]
 
+    @property
+    def code_type(self) -> np.dtype:
+        """The least type that holds every symbol; encoded texts are its bytes."""
+        return np.min_scalar_type(self.width)
+
     def encode(self, h: np.ndarray) -> np.ndarray:
         """Symbol numbers of hashes; the rare class is len(symbols)."""
         if not len(self.symbols):
@@ -153,12 +158,10 @@ def _grow(tree: SuffixTree, keys: np.ndarray, n: np.ndarray, node_total: np.ndar
     return Level(keys, gain, np.where(kept, other / ln10, 0.0))
 
 
-def train(docs: DataFrame, depth: int = DEPTH, symbols: int = SYMBOLS, cells: int = CELLS) -> tuple[SuffixTree, DataFrame, int, int]:
-    """(tree, vocabulary (h, c), all tokens N, distinct tokens V) from column t of ``docs``.
+def root_of(vocabulary: DataFrame, symbols: int = SYMBOLS) -> tuple[SuffixTree, np.ndarray, int, int]:
+    """(tree without levels, how often each symbol occurs, all tokens N, distinct tokens V).
 
-    All counts are over all texts given; only symbols and kept counts, whose numbers the
-    shares bound, reach the driver."""
-    vocabulary = materialise(count_tokens(docs), "vocabulary")
+    Only the symbols, whose number their share bounds, reach the driver."""
     total, distinct = vocabulary.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count(F.lit(1))).first()
     least = max(LEAST_COUNT, -(-total // symbols))
     rows = vocabulary.filter(F.col("c") >= least).toArrow()
@@ -167,13 +170,51 @@ def train(docs: DataFrame, depth: int = DEPTH, symbols: int = SYMBOLS, cells: in
     h, c = h[order], c[order]
     p = (c + 1) / (total + distinct + 1)
     n_texts = int(vocabulary.filter(F.col("h") == _end_hash()).agg(F.coalesce(F.sum("c"), F.lit(0))).first()[0])
-    root = np.log10(np.append(p, [max(1 - p.sum(), 1e-12), 1.0]))
-    tree = SuffixTree(h, len(h) + 2, root, [])
-    node_total = np.append(c, [total - c.sum(), n_texts]).astype(float)
+    base = np.log10(np.append(p, [max(1 - p.sum(), 1e-12), 1.0]))
+    return SuffixTree(h, len(h) + 2, base, []), np.append(c, [total - c.sum(), n_texts]).astype(float), int(total), int(distinct)
+
+
+def encode(docs: DataFrame, tree: SuffixTree) -> DataFrame:
+    """Columns doc_id and held of ``docs`` with the symbols x of its text t, the base score of its
+    frequent words, and the hashes of its rare ones.  Words are hashed here for the last time:
+    every later pass reads symbols."""
+    shared = docs.sparkSession.sparkContext.broadcast(tree)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tree = shared.value
+        for b in batches:
+            hs = [_hashes(t.as_buffer().to_pybytes()) for t in b.column(2).cast(pa.large_binary())]
+            if not hs:
+                continue
+            n = np.array([len(h) for h in hs])
+            h = np.concatenate(hs)
+            x = tree.encode(h)
+            rare = x == len(tree.symbols)
+            ends = np.concatenate([[0], np.cumsum(n)])
+            rare_ends = np.concatenate([[0], np.cumsum(rare)])[ends]
+            base = np.add.reduceat(np.where(rare, 0.0, tree.base[x]), ends[:-1])
+            x = x.astype(tree.code_type)
+            xs = [x[i:j].tobytes() for i, j in zip(ends[:-1], ends[1:], strict=True)]
+            rares = pa.ListArray.from_arrays(rare_ends.astype(np.int32), h[rare])
+            yield pa.record_batch([b.column(0), b.column(1), pa.array(xs, pa.binary()), pa.array(base), rares], names=["doc_id", "held", "x", "base", "rare"])
+
+    return docs.select("doc_id", "held", "t").mapInArrow(run, "doc_id bigint, held boolean, x binary, base double, rare array<bigint>")
+
+
+def _symbols(column: pa.Array, tree: SuffixTree) -> Iterator[np.ndarray]:
+    """The symbols of each text of an encoded column."""
+    return (np.frombuffer(x.as_buffer(), tree.code_type).astype(np.int64) for x in column)
+
+
+def grow(tree: SuffixTree, node_total: np.ndarray, total: int, encoded: DataFrame, depth: int = DEPTH, cells: int = CELLS) -> SuffixTree:
+    """Add up to ``depth`` levels from column x of ``encoded``.
+
+    All counts are over all texts given; only kept counts, whose number their share bounds,
+    reach the driver."""
     suffixes: list[np.ndarray] = []
     for d in range(depth):
         least = max(LEAST_COUNT, -(-total // cells))
-        keys, n = _cells(docs, tree, least)
+        keys, n = _cells(encoded, tree, least)
         if not len(keys):
             break
         # the suffix of context w_d..w_1 is w_{d-1}..w_1: one level up, the same newest symbols
@@ -184,64 +225,58 @@ def train(docs: DataFrame, depth: int = DEPTH, symbols: int = SYMBOLS, cells: in
             key_up = suffixes[-1][keys // tree.width] * tree.width + keys % tree.width
             own_suffix = np.searchsorted(up.keys, key_up)
             suffix_gain = up.gain[own_suffix]
-        tree.levels.append(_grow(tree, keys, n, node_total, suffix_gain, root))
+        tree.levels.append(_grow(tree, keys, n, node_total, suffix_gain, tree.base))
         suffixes.append(own_suffix)
         node_total = n.astype(float)
-    return tree, vocabulary, int(total), int(distinct)
+    return tree
 
 
-def _cells(docs: DataFrame, tree: SuffixTree, least: int) -> tuple[np.ndarray, np.ndarray]:
+def _cells(encoded: DataFrame, tree: SuffixTree, least: int) -> tuple[np.ndarray, np.ndarray]:
     """Sorted keys (context node * width + symbol) one depth beyond the tree's levels that occur
     ``least`` times or more, and their counts."""
-    shared = docs.sparkSession.sparkContext.broadcast(tree)
+    shared = encoded.sparkSession.sparkContext.broadcast(tree)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tree = shared.value
 
-        def codes(text: bytes) -> np.ndarray:
-            x = tree.encode(_hashes(text))
+        def codes(x: np.ndarray) -> np.ndarray:
             node = tree.contexts(x)
             return node[node >= 0] * tree.width + x[node >= 0]
 
-        yield from _counted((codes(t.as_buffer().to_pybytes()) for b in batches for t in b.column(0).cast(pa.large_binary())), ["k", "n"])
+        yield from _counted((codes(x) for b in batches for x in _symbols(b.column(0), tree)), ["k", "n"])
 
-    part = docs.select("t").mapInArrow(run, "k bigint, n bigint")
+    part = encoded.select("x").mapInArrow(run, "k bigint, n bigint")
     got = part.groupBy("k").agg(F.sum("n").alias("n")).filter(F.col("n") >= least).toArrow()
     k, n = got.column("k").to_numpy(), got.column("n").to_numpy()
     order = np.argsort(k)
     return k[order], n[order]
 
 
-def score(docs: DataFrame, tree: SuffixTree, vocabulary: DataFrame, total: int, distinct: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, n_tokens, n_known, base_score, score) of every row of ``docs``.
+def score(encoded: DataFrame, tree: SuffixTree, vocabulary: DataFrame, total: int, distinct: int) -> DataFrame:
+    """(doc_id, held, n_tokens, n_known, base_score, score) of every row of ``encoded``, a table with a column row.
 
-    Frequent words are scored where the text is read; only rare words are joined with the
+    Frequent words are scored where the symbols are read; only rare words are joined with the
     vocabulary, and none of those can have more than a small share of all tokens."""
-    shared = docs.sparkSession.sparkContext.broadcast(tree)
+    shared = encoded.sparkSession.sparkContext.broadcast(tree)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tree = shared.value
-        rare_class = len(tree.symbols)
         for b in batches:
-            rows = []
-            for t in b.column(1).cast(pa.large_binary()):
-                h = _hashes(t.as_buffer().to_pybytes())
-                x = tree.encode(h)
-                rare = x == rare_class
-                rows.append((len(h), len(h) - int(rare.sum()), float(tree.base[x[~rare]].sum()), float(tree.gains(x).sum()), h[rare]))
-            n, known, base, gain, rare = zip(*rows, strict=True) if rows else ([],) * 5
-            rare = pa.ListArray.from_arrays(np.concatenate([[0], np.cumsum([len(r) for r in rare])]).astype(np.int32), np.concatenate([*rare, np.empty(0, np.int64)]))
-            yield pa.record_batch([b.column(0), pa.array(n, pa.int64()), pa.array(known, pa.int64()), pa.array(base, pa.float64()), pa.array(gain, pa.float64()), rare], names=["doc_id", "n", "known", "base", "gain", "rare"])
-
-    src = docs.select(F.col(id_col).cast("bigint").alias("doc_id"), text_or_empty(text_col).alias("t"))
-    seen = src.mapInArrow(run, "doc_id bigint, n bigint, known bigint, base double, gain double, rare array<bigint>").withColumn("row", F.monotonically_increasing_id())
-    seen = materialise(seen, "scored")
-    rare = seen.select("row", F.explode("rare").alias("h")).join(vocabulary, "h", "left")
+            n, gain = [], []
+            for x in _symbols(b.column(4), tree):
+                n.append(len(x))
+                gain.append(float(tree.gains(x).sum()))
+            yield pa.record_batch([*b.columns[:4], pa.array(n, pa.int64()), b.column(5), pa.array(gain, pa.float64())], names=["row", "doc_id", "held", "base", "n", "n_rare", "gain"])
+
+    seen = encoded.select("row", "doc_id", "held", "base", "x", F.size("rare").cast("bigint").alias("n_rare"))
+    seen = seen.mapInArrow(run, "row bigint, doc_id bigint, held boolean, base double, n bigint, n_rare bigint, gain double")
+    rare = encoded.select("row", F.explode("rare").alias("h")).join(vocabulary, "h", "left")
     log_p = F.log10((F.coalesce("c", F.lit(0)) + 1) / F.lit(float(total + distinct + 1)))
     extra = rare.groupBy("row").agg(F.sum(log_p).alias("rare_base"), F.count("c").alias("rare_known"))
-    out = seen.drop("rare").join(extra, "row", "left")
+    out = seen.join(extra, "row", "left")
     base = F.col("base") + F.coalesce("rare_base", F.lit(0.0))
-    return out.select("doc_id", F.col("n").alias("n_tokens"), (F.col("known") + F.coalesce("rare_known", F.lit(0))).alias("n_known"), base.alias("base_score"), (base + F.col("gain")).alias("score"))
+    known = F.col("n") - F.col("n_rare") + F.coalesce("rare_known", F.lit(0))
+    return out.select("doc_id", "held", F.col("n").alias("n_tokens"), known.alias("n_known"), base.alias("base_score"), (base + F.col("gain")).alias("score"))
 
 
 def score_corpus(docs: DataFrame, held_out_mod: int = 7, held_out_rest: int = 2, depth: int = DEPTH) -> DataFrame:
@@ -249,8 +284,11 @@ def score_corpus(docs: DataFrame, held_out_mod: int = 7, held_out_rest: int = 2,
 
     Null text counts as empty, whose one token is its end.  An empty table gives an
     empty result.  Rows that repeat an id are scored each for itself."""
-    src = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), text_or_empty("text").alias("t"))
     held = F.coalesce(crc_bucket("doc_id", held_out_mod), F.lit(-1)) == held_out_rest
-    tree, vocabulary, total, distinct = train(src.filter(~held), depth)
-    out = score(src, tree, vocabulary, total, distinct, "doc_id", "t")
-    return out.select("doc_id", held.alias("held_out"), "n_tokens", "n_known", F.lit(total).cast("bigint").alias("train_tokens"), "base_score", "score")
+    src = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), held.alias("held"), text_or_empty("text").alias("t"))
+    vocabulary = materialise(count_tokens(src.filter(~F.col("held"))), "vocabulary")
+    tree, node_total, total, distinct = root_of(vocabulary)
+    encoded = materialise(encode(src, tree).withColumn("row", F.monotonically_increasing_id()), "encoded")
+    tree = grow(tree, node_total, total, encoded.filter(~F.col("held")), depth)
+    out = score(encoded, tree, vocabulary, total, distinct)
+    return out.select("doc_id", F.col("held").alias("held_out"), "n_tokens", "n_known", F.lit(total).cast("bigint").alias("train_tokens"), "base_score", "score")
