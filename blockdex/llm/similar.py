@@ -1,7 +1,7 @@
 """Near-duplicates by shingle similarity: the wide form of the fingerprint operator.
 
 At a similarity of 0.8 the 64 majority bits of two texts differ in about 10 places and
-up to 20, and no division of 64 bits keeps both probes and candidates few at such a radius.
+up to 20, and by estimate no division of 64 bits keeps both probes and candidates few at such a radius.
 So the fingerprint gets wide positions, each the least of one hash over the shingles, which
 agree with a probability equal to the similarity.  The pigeonhole step is as before: groups
 of positions, probed with threshold zero, then a test of the majority bits inside the
@@ -121,7 +121,8 @@ def similar_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     Equal sets are one node.  Members of small buckets are all compared.  In a large one every
     member is compared with a few leaders, then with the member that has most links; what
     is still in different components is compared in full.  So a group of thousands of
-    copies costs few comparisons a member, and no link between components is left out.
+    copies costs few comparisons a member, and no pair that shares a bucket and could join two
+    components is left out; a pair that shares no bucket is missed (see GROUPS).
     Null and empty texts have no shingles and are one class; texts shorter than a shingle are
     linked if they have the same words; repeated rows keep their own result row; an empty
     table gives an empty result; other columns are ignored."""
