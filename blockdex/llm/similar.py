@@ -14,7 +14,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import materialise, text_or_empty
@@ -27,6 +27,9 @@ GROUPS, ROWS = 20, 5
 BITS_APART = 24
 #: Buckets of more members are compared through leaders first, and all the way only across components.
 SMALL, LEADERS = 12, 3
+#: The last comparison counts common hashes among this many least ones of each set: exact for sets up to this size, with
+#: room for four standard deviations (SLACK) beyond it.  Every pair it keeps gets the exact test on whole sets.
+LEAST, SLACK = 512, 4
 _MULTIPLIERS = np.random.default_rng(20240229).integers(1, 1 << 63, (GROUPS * ROWS, 1), np.uint64) * np.uint64(2) + np.uint64(1)
 
 
@@ -87,12 +90,37 @@ def wide_fingerprints(docs: DataFrame, words: int = 5) -> DataFrame:
     return docs.select("doc_id", "t").mapInArrow(run, "doc_id bigint, node bigint, n bigint, fp bigint, keys array<bigint>")
 
 
+def _texts_of(nodes: DataFrame, reps: DataFrame, docs: DataFrame) -> DataFrame:
+    """Column t of one row at least for each of ``nodes``."""
+    return docs.join(reps.join(nodes, "node", "left_semi").select("doc_id"), "doc_id", "left_semi").select("t")
+
+
+def least_hashes(nodes: DataFrame, reps: DataFrame, docs: DataFrame, words: int) -> DataFrame:
+    """(node, least) of the distinct ``nodes``: low halves of the LEAST smallest hashes of each set."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            s = [shingle_set(t, words) for t in _texts(b, 0)]
+            yield pa.record_batch([pa.array([_node(x) for x in s], pa.int64()), pa.array([x[:LEAST].astype(np.uint32).view(np.int32) for x in s], pa.list_(pa.int32()))], names=["node", "least"])
+
+    return _texts_of(nodes, reps, docs).mapInArrow(run, "node bigint, least array<int>").join(nodes, "node", "left_semi").dropDuplicates(["node"])
+
+
+def may_be_similar(x: Column, y: Column, n_x: Column, n_y: Column, similarity: float) -> Column:
+    """Whether sets of sizes n_x and n_y with least hashes x and y can have the similarity.
+
+    With both sets whole this is their similarity.  Of a larger set's LEAST hashes at least the share
+    ``similarity`` is expected in the other's, for each set has at most 1/similarity times the common hashes."""
+    common = F.size(F.array_intersect(x, y))
+    enough = LEAST * similarity - SLACK * (LEAST * similarity * (1 - similarity)) ** 0.5
+    return F.when(F.greatest(n_x, n_y) <= LEAST, common >= (n_x + n_y - common) * similarity).otherwise(common >= enough)
+
+
 def verified(pairs: DataFrame, reps: DataFrame, docs: DataFrame, similarity: float, words: int) -> DataFrame:
     """Those (a, b) of the distinct node pairs whose shingle sets are similar enough.
 
     Only texts of nodes in some pair are read again; their sets go to the pairs by joins."""
     used = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-    ids = reps.join(used, "node", "left_semi").select("doc_id")
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -108,7 +136,7 @@ def verified(pairs: DataFrame, reps: DataFrame, docs: DataFrame, similarity: flo
                 keep.append(common >= similarity * (len(u) + len(v) - common))
             yield b.select([0, 1]).filter(pa.array(keep, pa.bool_()))
 
-    have = docs.join(ids, "doc_id", "left_semi").select("t").mapInArrow(sets, "node bigint, s binary").join(used, "node", "left_semi").dropDuplicates(["node"])
+    have = _texts_of(used, reps, docs).mapInArrow(sets, "node bigint, s binary").join(used, "node", "left_semi").dropDuplicates(["node"])
     have = materialise(have, "sets")
     side = lambda c: have.select(F.col("node").alias(c), F.col("s").alias(f"s_{c}"))
     return pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "s_a", "s_b").mapInArrow(test, "a bigint, b bigint")
@@ -167,8 +195,11 @@ def similar_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         # only buckets that still hold several components
         open_ = placed.groupBy("k").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("k")
         placed = materialise(placed.join(open_, "k", "left_semi"), "open")
-        right = placed.select("k", F.col("root").alias("root2"), F.col("m").alias("o"))
-        cross = placed.join(right, "k").filter((F.col("root") < F.col("root2")) & near(F.col("m"), F.col("o"))).select(*ordered(F.col("m"), F.col("o"))).distinct()
+        least = least_hashes(placed.select("m.node").distinct(), reps, src, words)
+        placed = materialise(placed.withColumn("node", F.col("m.node")).join(least, "node").drop("node"), "open")
+        right = placed.select("k", F.col("root").alias("root2"), F.col("m").alias("o"), F.col("least").alias("least2"))
+        alike = near(F.col("m"), F.col("o")) & may_be_similar(F.col("least"), F.col("least2"), F.col("m.n"), F.col("o.n"), similarity)
+        cross = placed.join(right, "k").filter((F.col("root") < F.col("root2")) & alike).select(*ordered(F.col("m"), F.col("o"))).distinct()
         cross = materialise(cross.join(tried, ["a", "b"], "left_anti"), "pairs")
         links = materialise(links.unionByName(verified(cross, reps, src, similarity, words)), "links")
     roots = materialise(components(links), "roots")
