@@ -30,6 +30,8 @@ SMALL, LEADERS = 12, 3
 #: The last comparison counts common hashes among this many least ones of each set: exact for sets up to this size, with
 #: room for four standard deviations (SLACK) beyond it.  Every pair it keeps gets the exact test on whole sets.
 LEAST, SLACK = 512, 4
+#: A larger bucket is compared block by block: so many members against so many in one key of that join.
+BLOCK = 512
 _MULTIPLIERS = np.random.default_rng(20240229).integers(1, 1 << 63, (GROUPS * ROWS, 1), np.uint64) * np.uint64(2) + np.uint64(1)
 
 
@@ -113,7 +115,7 @@ def may_be_similar(x: Column, y: Column, n_x: Column, n_y: Column, similarity: f
     ``similarity`` is expected in the other's, for each set has at most 1/similarity times the common hashes."""
     common = F.size(F.array_intersect(x, y))
     enough = LEAST * similarity - SLACK * (LEAST * similarity * (1 - similarity)) ** 0.5
-    return F.when(F.greatest(n_x, n_y) <= LEAST, common >= (n_x + n_y - common) * similarity).otherwise(common >= enough)
+    return common >= F.when(F.greatest(n_x, n_y) <= LEAST, (n_x + n_y) * (similarity / (1 + similarity)) - 1e-6).otherwise(enough)
 
 
 def verified(pairs: DataFrame, reps: DataFrame, docs: DataFrame, similarity: float, words: int) -> DataFrame:
@@ -193,13 +195,17 @@ def similar_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         roots = components(links)
         placed = many.select("k", "node", "n", "fp").join(roots, "node", "left").select("k", F.coalesce("root", "node").alias("root"), member.alias("m"))
         # only buckets that still hold several components
-        open_ = placed.groupBy("k").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("k")
-        placed = materialise(placed.join(open_, "k", "left_semi"), "open")
+        open_ = placed.groupBy("k").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.ceil(F.count(F.lit(1)) / BLOCK).alias("blocks")).filter("lo < hi").select("k", "blocks")
+        placed = materialise(placed.join(open_, "k"), "open")
         least = least_hashes(placed.select("m.node").distinct(), reps, src, words)
         placed = materialise(placed.withColumn("node", F.col("m.node")).join(least, "node").drop("node"), "open")
-        right = placed.select("k", F.col("root").alias("root2"), F.col("m").alias("o"), F.col("least").alias("least2"))
+        own, every = F.pmod(F.xxhash64("m.node"), "blocks"), F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1))
+        # little data and much work: the number of partitions is given, so they are not merged
+        parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+        right = placed.select("k", every.alias("i"), own.alias("j"), F.col("root").alias("root2"), F.col("m").alias("o"), F.col("least").alias("least2")).repartition(parts, "k", "i", "j")
+        left = placed.select("k", own.alias("i"), every.alias("j"), "root", "m", "least").repartition(parts, "k", "i", "j")
         alike = near(F.col("m"), F.col("o")) & may_be_similar(F.col("least"), F.col("least2"), F.col("m.n"), F.col("o.n"), similarity)
-        cross = placed.join(right, "k").filter((F.col("root") < F.col("root2")) & alike).select(*ordered(F.col("m"), F.col("o"))).distinct()
+        cross = left.join(right, ["k", "i", "j"]).filter((F.col("root") < F.col("root2")) & alike).select(*ordered(F.col("m"), F.col("o"))).distinct()
         cross = materialise(cross.join(tried, ["a", "b"], "left_anti"), "pairs")
         links = materialise(links.unionByName(verified(cross, reps, src, similarity, words)), "links")
     roots = materialise(components(links), "roots")
