@@ -80,6 +80,29 @@ def _brute_classes(texts):
     return low
 
 
+def test_large_buckets_of_loosely_similar_texts_lose_no_link(spark, monkeypatch):
+    """Pairs that only the last comparison finds, with sets above and below the least hashes kept, over several blocks."""
+    for name, value in (("SMALL", 2), ("LEADERS", 1), ("BLOCK", 5), ("LEAST", 128)):
+        monkeypatch.setattr(similar, name, value)
+    r, texts, kept = random.Random(5), {}, []
+    real = similar.verified
+    monkeypatch.setattr(similar, "verified", lambda pairs, *rest: kept.append(pairs.count()) or real(pairs, *rest))
+    for length in (80, 400):
+        base = [f"w{r.randrange(5000)}" for _ in range(length)]
+        for _ in range(25):  # far from the base and from each other
+            far = list(base)
+            for _ in range(length // 25):
+                far[r.randrange(length)] = f"w{r.randrange(5000)}"
+            for _ in range(2):  # but two of a kind
+                w = list(far)
+                w[r.randrange(length)] = f"w{r.randrange(5000)}"
+                texts[len(texts) * 13 % 1009] = " ".join(w)
+    docs = spark.createDataFrame(list(texts.items()), "doc_id bigint, text string")
+    want = _brute_classes(texts)
+    assert {x.doc_id: x.component_id for x in similar.similar_classes(docs).collect()} == want
+    assert len(kept) == 3 and kept[2] > 0 and len(set(want.values())) > 2
+
+
 def test_similar_classes_are_those_of_brute_force(spark, odd_docs, no_docs):
     r = random.Random(11)
     words = [f"w{k}" for k in range(500)]
