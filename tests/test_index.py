@@ -64,3 +64,19 @@ def test_sampling_keeps_the_bound(spark, sf):
         b = splitters.from_sample(splitters.random_sample(occ, share), 64)
         dev.append(measures.deviation(measures.block_sizes(splitters.assign_by_search(v, b)), 64, without_heavy=True).first()["deviation_pct"])
     assert dev[1] < dev[0]
+
+
+def test_an_index_exported_as_one_file_reads_back(spark):
+    from blockdex.sources import single_file
+
+    docs = spark.createDataFrame([(d, " ".join(f"w{(d * 7 + j * j) % 50}" for j in range(d % 9))) for d in range(60)], "doc_id bigint, text string")
+    ix = build.build(docs, path(spark, "t"), build.BuildSpec(k=5, memory=50))
+    at = path(spark, "single")
+    assert single_file.export_single_file(ix, at) == spark.read.format("binaryFile").load(at).first()["length"]
+    columns = ["block_id", "run_id", "doc_id", "pos", "word_id"]
+    rows = lambda df: sorted(map(tuple, df.select(*columns).collect()))
+    assert rows(single_file.postings_of_file(spark, at)) == rows(build.decode(ix.segments))
+    with pytest.raises(ValueError):
+        single_file.export_single_file(ix, at + "-2", limit=10)
+    with pytest.raises(Exception, match="exist"):
+        single_file.export_single_file(ix, at)
