@@ -150,9 +150,10 @@ def similar_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
     Equal sets are one node.  Members of small buckets are all compared.  In a large one every
     member is compared with a few leaders, then with the member that has most links; what
-    is still in different components is compared in full.  So a group of thousands of
+    is still in different components is compared in full, by least hashes before texts.  So a group of thousands of
     copies costs few comparisons a member, and no pair that shares a bucket and could join two
-    components is left out; a pair that shares no bucket is missed (see GROUPS).
+    components is left out, but for sets of more than LEAST shingles by the chance that SLACK leaves;
+    a pair that shares no bucket is missed (see GROUPS).
     Null and empty texts have no shingles and are one class; texts shorter than a shingle are
     linked if they have the same words; repeated rows keep their own result row; an empty
     table gives an empty result; other columns are ignored."""
