@@ -1,21 +1,25 @@
 """Language-model scores from a probabilistic suffix tree over words.
 
-Symbols are the corpus's frequent words, one class for all rarer ones, and the end
-of a text.  A context (up to ``depth`` symbols) is a candidate if it occurs often
-enough, and is retained if its next-symbol distribution diverges from that of its
-suffix: the log-likelihood gain of its discounted counts must exceed a charge per
-count kept.  A symbol is scored in the longest retained suffix of what precedes it.
+Symbols are the words that occur LEAST_COUNT times or more, one class for all rarer ones,
+and the end of a text.  A context (up to ``depth`` symbols) is a candidate if it occurs that
+often, and is retained if its next-symbol distribution diverges from that of its suffix: the
+log-likelihood gain of its discounted counts must exceed a charge per count kept.  A symbol
+is scored in the longest retained suffix of what precedes it.
 
 The probability of a word is base(word) * P(symbol | context) / P(symbol), base being
-the add-one unigram probability; so  score = base score + sum of context gains,
-rare words need no place in the tree, and the tree's size is bounded: every symbol,
-context and kept count has at least a fixed share of all training tokens.
+the add-one unigram probability; so  score = base score + sum of context gains.
+
+No floor rises with the input, so the tree grows with it and is never in one place.  Texts are
+held in chunks of bounded size.  A chunk asks for the words, contexts and counts it meets, each
+once and by hash; a slot of hashes, one of as many as the input needs, adds up what all chunks
+say of its keys and answers each.  Hence a frequent key costs a row a chunk, however often it occurs.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-from dataclasses import dataclass
+import pickle
+from collections.abc import Callable, Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -24,11 +28,17 @@ from pyspark.sql import functions as F
 
 from .common import LOWER, UPPER, crc_bucket, materialise, text_or_empty
 
-#: A symbol has at least 1 / SYMBOLS of all tokens, a kept count at least 1 / CELLS; so there are never more of them.
-SYMBOLS, CELLS, LEAST_COUNT = 1 << 15, 1 << 19, 3
+#: What occurs more rarely is no symbol, no context and no kept count, whatever the size of the input.
+LEAST_COUNT = 3
 DISCOUNT, CHARGE, BASE_CHARGE = 0.5, 2.0, 3.0
 DEPTH = 3
+#: Tokens of a chunk (a longer text is a chunk by itself) and, at most about, keys asked of a slot.
+CHUNK, SLOT, LEAST_SLOTS = 1 << 19, 1 << 20, 32
 _LOWER = bytes.maketrans(UPPER.encode(), LOWER.encode())
+#: Symbols that no text holds.
+_RARE, _START = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD1B54A32D192ED03)
+_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+_ROWS = "chunk bigint, kind string, slot int, data binary, sizes array<bigint>"
 
 
 def _hashes(text: bytes) -> np.ndarray:
@@ -37,246 +47,230 @@ def _hashes(text: bytes) -> np.ndarray:
 
     words = text.translate(_LOWER).split()
     words.append(b"\n")
-    return np.fromiter(map(xxhash.xxh64_intdigest, words), np.uint64, len(words)).view(np.int64)
+    return np.fromiter(map(xxhash.xxh64_intdigest, words), np.uint64, len(words))
 
 
-def _end_hash() -> int:
-    return int(_hashes(b"")[0])
+def _mix(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """64-bit hash of pairs of hashes; their order counts."""
+    x = a * np.uint64(0xBF58476D1CE4E5B9) + np.uint64(0x632BE59BD9B4E019)
+    x = (x ^ (x >> np.uint64(29))) + b
+    for s, m in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+        x = (x ^ (x >> np.uint64(s))) * np.uint64(m)
+    return x ^ (x >> np.uint64(31))
 
 
-def count_tokens(docs: DataFrame) -> DataFrame:
-    """(h, c) over column t of ``docs``: how often each token occurs, the end included."""
+def _small(a: np.ndarray) -> np.ndarray:
+    """Whole numbers in the least type that holds them and their negatives."""
+    return a.astype(np.min_scalar_type(-int(np.abs(a).max(initial=0)) - 1))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        yield from _counted((_hashes(t.as_buffer().to_pybytes()) for b in batches for t in b.column(0).cast(pa.large_binary())), ["h", "n"])
-
-    part = docs.select("t").mapInArrow(run, "h bigint, n bigint")
-    return part.groupBy("h").agg(F.sum("n").alias("c"))
-
-
-def _counted(arrays: Iterator[np.ndarray], names: list[str], room: int = 1 << 22) -> Iterator[pa.RecordBatch]:
-    """Counts of the values of many arrays, combined in memory in steps of bounded size."""
-    keys, counts, held, size = np.empty(0, np.int64), np.empty(0, np.int64), [], 0
-
-    def fold() -> None:
-        nonlocal keys, counts, held, size
-        if held:
-            k, c = np.unique(np.concatenate(held), return_counts=True)
-            k, c = np.concatenate([keys, k]), np.concatenate([counts, c])
-            keys, at = np.unique(k, return_inverse=True)
-            counts = np.bincount(at, c, len(keys)).astype(np.int64)
-            held, size = [], 0
-
-    for a in arrays:
-        held.append(a)
-        size += len(a)
-        if size >= room:
-            fold()
-            if len(keys) >= room:
-                yield pa.record_batch([pa.array(keys), pa.array(counts)], names=names)
-                keys, counts = keys[:0], counts[:0]
-    fold()
-    for k in range(0, len(keys), 1 << 18):
-        yield pa.record_batch([pa.array(keys[k : k + (1 << 18)]), pa.array(counts[k : k + (1 << 18)])], names=names)
-
-
-@dataclass
-class Level:
-    """Kept counts of one depth: key = node * width + symbol, sorted; their log10 gains
-    over the root; and of each node of this depth, the log10 factor for other symbols."""
-
-    keys: np.ndarray
-    gain: np.ndarray
-    other: np.ndarray
-
-
-@dataclass
-class SuffixTree:
-    symbols: np.ndarray  # sorted hashes
-    width: int  # symbols, the rare class, the start of a text
-    base: np.ndarray  # log10 base probability of each symbol
-    levels: list[Level]
-
-    @property
-    def code_type(self) -> np.dtype:
-        """The least type that holds every symbol; encoded texts are its bytes."""
-        return np.min_scalar_type(self.width)
-
-    def encode(self, h: np.ndarray) -> np.ndarray:
-        """Symbol numbers of hashes; the rare class is len(symbols)."""
-        if not len(self.symbols):
-            return np.zeros(len(h), np.int64)
-        at = np.minimum(np.searchsorted(self.symbols, h), len(self.symbols) - 1)
-        return np.where(self.symbols[at] == h, at, len(self.symbols))
-
-    def walk(self, x: np.ndarray, levels: list[Level]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-        """Per depth: the context node before each symbol (-1: none), the place of
-        (node, symbol) in the level, and whether it is there."""
-        node = np.concatenate([[self.width - 1], x[:-1]])
-        for level in levels:
-            key = node * self.width + x
-            if len(level.keys):
-                at = np.minimum(np.searchsorted(level.keys, key), len(level.keys) - 1)
-                hit = (node >= 0) & (level.keys[at] == key)
-            else:
-                at, hit = np.zeros(len(x), np.int64), np.zeros(len(x), bool)
-            yield node, at, hit
-            # the next depth's context before symbol i ends with symbol i - 1
-            node = np.concatenate([[-1], np.where(hit, at, -1)[:-1]])
-
-    def contexts(self, x: np.ndarray) -> np.ndarray:
-        """The node of the deepest level's context before each symbol, one depth beyond ``levels``."""
-        node = np.concatenate([[self.width - 1], x[:-1]])
-        for _, at, hit in self.walk(x, self.levels):
-            node = np.concatenate([[-1], np.where(hit, at, -1)[:-1]])
-        return node
-
-    def gains(self, x: np.ndarray) -> np.ndarray:
-        g = np.zeros(len(x))
-        for level, (node, at, hit) in zip(self.levels, self.walk(x, self.levels), strict=True):
-            if len(level.keys):
-                g = np.where(hit, level.gain[at], np.where(node >= 0, g + level.other[np.maximum(node, 0)], g))
-        return g
-
-
-def _grow(tree: SuffixTree, keys: np.ndarray, n: np.ndarray, node_total: np.ndarray, suffix_gain: np.ndarray, root: np.ndarray) -> Level:
-    """Keep the contexts of one more depth that diverge from their suffixes.
-
-    keys and n: kept counts; node_total[i]: how often context i occurs; suffix_gain:
-    log10 gain of each kept symbol in the context's suffix; root: log10 P(symbol)."""
-    ln10 = np.log(10)
-    node, sym = keys // tree.width, keys % tree.width
-    nodes = len(node_total)
-    below = 10.0 ** (root[sym] + suffix_gain)
-    own = (n - DISCOUNT) / node_total[node]
-    used, was = np.bincount(node, own, nodes), np.bincount(node, below, nodes)
-    rest = np.clip(1 - used, 1e-9, None)
-    other = np.log(rest / np.clip(1 - was, 1e-9, None))
-    won = np.bincount(node, n * np.log(own / below), nodes) + (node_total - np.bincount(node, n, nodes)) * other
-    kept = won > BASE_CHARGE + CHARGE * np.bincount(node, minlength=nodes)
-    gain = np.where(kept[node], np.log10(own) - root[sym], suffix_gain)
-    return Level(keys, gain, np.where(kept, other / ln10, 0.0))
-
-
-def root_of(vocabulary: DataFrame, symbols: int = SYMBOLS) -> tuple[SuffixTree, np.ndarray, int, int]:
-    """(tree without levels, how often each symbol occurs, all tokens N, distinct tokens V).
-
-    Only the symbols, whose number their share bounds, reach the driver."""
-    total, distinct = vocabulary.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count(F.lit(1))).first()
-    least = max(LEAST_COUNT, -(-total // symbols))
-    rows = vocabulary.filter(F.col("c") >= least).toArrow()
-    h, c = rows.column("h").to_numpy(), rows.column("c").to_numpy()
-    order = np.argsort(h)
-    h, c = h[order], c[order]
-    p = (c + 1) / (total + distinct + 1)
-    n_texts = int(vocabulary.filter(F.col("h") == _end_hash()).agg(F.coalesce(F.sum("c"), F.lit(0))).first()[0])
-    base = np.log10(np.append(p, [max(1 - p.sum(), 1e-12), 1.0]))
-    return SuffixTree(h, len(h) + 2, base, []), np.append(c, [total - c.sum(), n_texts]).astype(float), int(total), int(distinct)
-
-
-def encode(docs: DataFrame, tree: SuffixTree) -> DataFrame:
-    """Columns doc_id and held of ``docs`` with the symbols x of its text t, the base score of its
-    frequent words, and the hashes of its rare ones.  Words are hashed here for the last time:
-    every later pass reads symbols."""
-    shared = docs.sparkSession.sparkContext.broadcast(tree)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tree = shared.value
-        for b in batches:
-            hs = [_hashes(t.as_buffer().to_pybytes()) for t in b.column(2).cast(pa.large_binary())]
-            if not hs:
-                continue
-            n = np.array([len(h) for h in hs])
-            h = np.concatenate(hs)
-            x = tree.encode(h)
-            rare = x == len(tree.symbols)
-            ends = np.concatenate([[0], np.cumsum(n)])
-            rare_ends = np.concatenate([[0], np.cumsum(rare)])[ends]
-            base = np.add.reduceat(np.where(rare, 0.0, tree.base[x]), ends[:-1])
-            x = x.astype(tree.code_type)
-            xs = [x[i:j].tobytes() for i, j in zip(ends[:-1], ends[1:], strict=True)]
-            rares = pa.ListArray.from_arrays(rare_ends.astype(np.int32), h[rare])
-            yield pa.record_batch([b.column(0), b.column(1), pa.array(xs, pa.binary()), pa.array(base), rares], names=["doc_id", "held", "x", "base", "rare"])
-
-    return docs.select("doc_id", "held", "t").mapInArrow(run, "doc_id bigint, held boolean, x binary, base double, rare array<bigint>")
-
-
-def _symbols(column: pa.Array, tree: SuffixTree) -> Iterator[np.ndarray]:
-    """The symbols of each text of an encoded column."""
-    return (np.frombuffer(x.as_buffer(), tree.code_type).astype(np.int64) for x in column)
-
-
-def grow(tree: SuffixTree, node_total: np.ndarray, total: int, encoded: DataFrame, depth: int = DEPTH, cells: int = CELLS) -> SuffixTree:
-    """Add up to ``depth`` levels from column x of ``encoded``.
-
-    All counts are over all texts given; only kept counts, whose number their share bounds,
-    reach the driver."""
-    suffixes: list[np.ndarray] = []
-    for d in range(depth):
-        least = max(LEAST_COUNT, -(-total // cells))
-        keys, n = _cells(encoded, tree, least)
-        if not len(keys):
-            break
-        # the suffix of context w_d..w_1 is w_{d-1}..w_1: one level up, the same newest symbols
-        if d == 0:
-            suffix_gain, own_suffix = np.zeros(len(keys)), keys % tree.width
-        else:
-            up = tree.levels[-1]
-            key_up = suffixes[-1][keys // tree.width] * tree.width + keys % tree.width
-            own_suffix = np.searchsorted(up.keys, key_up)
-            suffix_gain = up.gain[own_suffix]
-        tree.levels.append(_grow(tree, keys, n, node_total, suffix_gain, tree.base))
-        suffixes.append(own_suffix)
-        node_total = n.astype(float)
-    return tree
-
-
-def _cells(encoded: DataFrame, tree: SuffixTree, least: int) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted keys (context node * width + symbol) one depth beyond the tree's levels that occur
-    ``least`` times or more, and their counts."""
-    shared = encoded.sparkSession.sparkContext.broadcast(tree)
+def _dump(*values: np.ndarray | list) -> bytes:
+    """Arrays byte plane by byte plane, and lists, compressed."""
+    planes = [v if isinstance(v, list) else (v.dtype.str, np.ascontiguousarray(v).view(np.uint8).reshape(-1, v.dtype.itemsize).T.tobytes()) for v in values]
+    whole = pickle.dumps(planes, 5)
+    return pickle.dumps((len(whole), pa.compress(whole, codec="zstd", asbytes=True)), 5)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tree = shared.value
-
-        def codes(x: np.ndarray) -> np.ndarray:
-            node = tree.contexts(x)
-            return node[node >= 0] * tree.width + x[node >= 0]
 
-        yield from _counted((codes(x) for b in batches for x in _symbols(b.column(0), tree)), ["k", "n"])
+def _load(data: bytes) -> list:
+    size, packed = pickle.loads(data)
+    planes = pickle.loads(pa.decompress(packed, size, codec="zstd", asbytes=True))
+    return [v if isinstance(v, list) else np.ascontiguousarray(np.frombuffer(v[1], np.uint8).reshape(np.dtype(v[0]).itemsize, -1).T).view(v[0]).ravel() for v in planes]
 
-    part = encoded.select("x").mapInArrow(run, "k bigint, n bigint")
-    got = part.groupBy("k").agg(F.sum("n").alias("n")).filter(F.col("n") >= least).toArrow()
-    k, n = got.column("k").to_numpy(), got.column("n").to_numpy()
-    order = np.argsort(k)
-    return k[order], n[order]
 
+def _table(rows: list[tuple]) -> pa.Table:
+    chunk, kind, slot, data, sizes = zip(*rows) if rows else ([], [], [], [], [])
+    types = (("chunk", pa.int64(), chunk), ("kind", pa.string(), kind), ("slot", pa.int32(), slot), ("data", pa.binary(), data), ("sizes", pa.list_(pa.int64()), sizes))
+    return pa.table({n: pa.array(v, t) for n, t, v in types})
 
-def score(encoded: DataFrame, tree: SuffixTree, vocabulary: DataFrame, total: int, distinct: int) -> DataFrame:
-    """(doc_id, held, n_tokens, n_known, base_score, score) of every row of ``encoded``, a table with a column row.
 
-    Frequent words are scored where the symbols are read; only rare words are joined with the
-    vocabulary, and none of those can have more than a small share of all tokens."""
-    shared = encoded.sparkSession.sparkContext.broadcast(tree)
+def chunks(docs: DataFrame) -> DataFrame:
+    """Texts t of ``docs`` (doc_id, held, t) as rows of kind 'texts': words numbered within the
+    chunk; sizes are all tokens and those of training."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tree = shared.value
+        ids, helds, texts, size = [], [], [], 0
+
+        def cut() -> pa.RecordBatch:
+            lengths = np.array([len(h) for h in texts])
+            words, x, n = np.unique(np.concatenate(texts), return_inverse=True, return_counts=True)
+            # the most frequent words get the least numbers, whose upper bytes need no room
+            order = np.argsort(-n, kind="stable")
+            x = np.argsort(order)[x]
+            trained = int(lengths[~np.array(helds, bool)].sum())
+            data = _dump(ids, helds, _small(lengths), words[order], x.astype(np.min_scalar_type(len(words))))
+            return _table([(0, "texts", -1, data, [size, trained])]).to_batches()[0]
+
         for b in batches:
-            n, gain = [], []
-            for x in _symbols(b.column(4), tree):
-                n.append(len(x))
-                gain.append(float(tree.gains(x).sum()))
-            yield pa.record_batch([*b.columns[:4], pa.array(n, pa.int64()), b.column(5), pa.array(gain, pa.float64())], names=["row", "doc_id", "held", "base", "n", "n_rare", "gain"])
-
-    seen = encoded.select("row", "doc_id", "held", "base", "x", F.size("rare").cast("bigint").alias("n_rare"))
-    seen = seen.mapInArrow(run, "row bigint, doc_id bigint, held boolean, base double, n bigint, n_rare bigint, gain double")
-    rare = encoded.select("row", F.explode("rare").alias("h")).join(vocabulary, "h", "left")
-    log_p = F.log10((F.coalesce("c", F.lit(0)) + 1) / F.lit(float(total + distinct + 1)))
-    extra = rare.groupBy("row").agg(F.sum(log_p).alias("rare_base"), F.count("c").alias("rare_known"))
-    out = seen.join(extra, "row", "left")
-    base = F.col("base") + F.coalesce("rare_base", F.lit(0.0))
-    known = F.col("n") - F.col("n_rare") + F.coalesce("rare_known", F.lit(0))
-    return out.select("doc_id", "held", F.col("n").alias("n_tokens"), known.alias("n_known"), base.alias("base_score"), (base + F.col("gain")).alias("score"))
+            for i, held, t in zip(b.column(0), b.column(1), b.column(2).cast(pa.large_binary()), strict=True):
+                ids.append(i.as_py())
+                helds.append(held.as_py())
+                texts.append(_hashes(t.as_buffer().to_pybytes()))
+                size += len(texts[-1])
+                if size >= CHUNK:
+                    yield cut()
+                    ids, helds, texts, size = [], [], [], 0
+        if texts:
+            yield cut()
+
+    rows = docs.select("doc_id", "held", "t").mapInArrow(run, _ROWS)
+    return materialise(rows.withColumn("chunk", F.monotonically_increasing_id()), "chunks")
+
+
+class Chunk:
+    """A chunk's texts, with what was answered so far.  Per depth d (0: symbols): keys[d], the
+    distinct hashes of contexts with their next symbol, at[d], each token's place there (-1: not asked),
+    and n[d], their totals if often enough (0 at place -1)."""
+
+    def __init__(self, rows: list[tuple[str, int, bytes]], slots: int, root: tuple[int, int, int, int, int] | None):
+        own = {}
+        for kind, slot, data in sorted(rows, key=lambda r: r[:2]):
+            own.setdefault(kind, []).append(_load(data))
+        self.answers, self.slots = own, slots
+        self.ids, self.helds, self.lengths, self.words, self.x = own["texts"][0]
+        self.first = np.zeros(len(self.x), bool)
+        self.starts = np.cumsum(self.lengths.astype(np.int64)) - self.lengths
+        self.first[self.starts] = True
+        self.train = np.repeat(~np.array(self.helds, bool), self.lengths)
+        if root is None:
+            return
+        total, distinct, symbols, frequent, texts = root
+        self.count = self.answer("words", self.words)
+        rare = self.count < LEAST_COUNT
+        self.keys0, back = np.unique(np.append(np.where(rare, _RARE, self.words), [_RARE, _START]), return_inverse=True)
+        n = np.zeros(len(self.keys0), np.int64)
+        n[back[:-2]] = self.count
+        n[back[-2]], n[back[-1]] = total - frequent, texts
+        all_p = total + distinct + 1
+        root_p = (n + 1) / all_p
+        root_p[back[-2]] = max(1 - (frequent + symbols) / all_p, 1e-12)
+        self.base = np.log10((self.count + 1) / all_p)[self.x]
+        self.keys, self.at, self.n = [self.keys0], [back[self.x]], [np.append(n, 0)]
+        self.root = np.log10(root_p)[self.at[0]]
+        self.gain = np.zeros(len(self.x))
+        self.start = int(back[-1])
+
+    def ask(self, kind: str, keys: np.ndarray, *values: np.ndarray) -> Iterator[tuple]:
+        """(kind, slot, data) of each slot with a key; ``answer`` puts the replies back in the order of ``keys``."""
+        slot, order = self._dealt(keys)
+        ends = np.flatnonzero(np.diff(slot[order].astype(np.int64), append=-1)) + 1
+        for i, j in zip(np.append(0, ends[:-1]), ends) if len(keys) else ():
+            own = order[i:j]
+            yield kind, int(slot[own[0]]), _dump(keys[own], *(v[own] for v in values))
+
+    def answer(self, kind: str, keys: np.ndarray) -> np.ndarray:
+        got = [a[0] for a in self.answers.get(kind, [])]
+        out = np.zeros(len(keys), np.int64 if kind[0] != "s" else float)
+        if len(keys):
+            out[self._dealt(keys)[1]] = np.concatenate(got)
+        return out
+
+    def _dealt(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        slot = (keys % np.uint64(self.slots)).astype(np.min_scalar_type(self.slots))
+        return slot, np.argsort(slot, kind="stable")
+
+    def node(self, d: int) -> np.ndarray:
+        """Place in keys[d - 1] of the context of ``d`` symbols before each token; -1: no candidate."""
+        before = np.append(-1, self.at[d - 1][:-1])
+        if d == 1:
+            return np.where(self.first, self.start, before)
+        return np.where(self.first | (self.n[d - 1][before] == 0), -1, before)
+
+    def open(self, d: int) -> np.ndarray:
+        """Number the contexts of ``d`` symbols with their next symbol; returns how often each occurs in training here.
+        Only what can occur often enough is asked: context and suffix both do."""
+        node = self.node(d)
+        asked = node >= 0
+        if d > 1:
+            asked &= self.n[d - 1][self.at[d - 1]] > 0
+        width = len(self.keys0)
+        pair, back = np.unique(node[asked] * width + self.at[0][asked], return_inverse=True)
+        at = np.full(len(node), -1)
+        at[asked] = back
+        self.at.append(at)
+        self.keys.append(_mix(self.keys[d - 1][pair // width], self.keys0[pair % width]))
+        return np.bincount(back, self.train[asked], len(pair)).astype(np.int64)
+
+    def counted(self, d: int) -> None:
+        """Take the totals of what ``open`` numbered; negative ones tell that this chunk answers for the key."""
+        n = self.answer(f"count{d}", self.keys[d])
+        self.n.append(np.append(np.abs(n), 0))
+        self.owned = np.append(n < 0, False)
+
+    def _own(self, d: int, t: np.ndarray, node: np.ndarray) -> np.ndarray:
+        return (self.n[d][self.at[d][t]] - DISCOUNT) / self.n[d - 1][node[t]]
+
+    def sums(self, d: int) -> Iterator[tuple]:
+        """Ask for the contexts of ``d`` symbols, with the sums over the kept counts this chunk answers for."""
+        node = self.node(d)
+        some, t = np.unique(self.at[d], return_index=True)
+        t = t[self.owned[some]]
+        own, below, n = self._own(d, t, node), 10.0 ** (self.root[t] + self.gain[t]), self.n[d][self.at[d][t]]
+        of, size = node[t], len(self.keys[d - 1])
+        met = np.flatnonzero(np.bincount(node[node >= 0], minlength=size))
+        parts = [np.bincount(of, w, size)[met] for w in (own, below, n * np.log(own / below), n, np.ones(len(n)))]
+        return self.ask(f"sums{d}", self.keys[d - 1][met], self.n[d - 1][met].astype(float), *parts)
+
+    def grown(self, d: int) -> None:
+        """Gains of each token once the contexts of ``d`` symbols are retained or not."""
+        node = self.node(d)
+        size = len(self.keys[d - 1])
+        met = np.flatnonzero(np.bincount(node[node >= 0], minlength=size))
+        other = np.full(size + 1, np.nan)
+        other[met] = self.answer(f"sums{d}", self.keys[d - 1][met])
+        kept = ~np.isnan(other[node])
+        hit = kept & (self.n[d][self.at[d]] > 0)
+        t = np.flatnonzero(hit)
+        self.gain[kept & ~hit] += other[node[kept & ~hit]]
+        self.gain[t] = np.log10(self._own(d, t, node)) - self.root[t]
+
+
+def _total(keys: np.ndarray, n: np.ndarray, kind: str) -> tuple[np.ndarray, list[int]]:
+    u, first, back = np.unique(keys, return_index=True, return_inverse=True)
+    n = np.bincount(back, n, len(u)).astype(np.int64)
+    often = n >= LEAST_COUNT
+    sizes = [int((n > 0).sum()), int(often.sum()), int(n[often].sum())]
+    if kind == "words":
+        return n[back], sizes
+    out = np.where(often, n, 0)[back]
+    out[first] *= -1
+    return out, sizes
+
+
+def _retained(keys: np.ndarray, total: np.ndarray, used: np.ndarray, was: np.ndarray, won: np.ndarray, n: np.ndarray, cells: np.ndarray) -> np.ndarray:
+    """log10 factor of symbols without a kept count in each context, NaN where it does not diverge from its suffix."""
+    u, first, back = np.unique(keys, return_index=True, return_inverse=True)
+    used, was, won, n, cells = (np.bincount(back, w, len(u)) for w in (used, was, won, n, cells))
+    other = np.log(np.clip(1 - used, 1e-9, None) / np.clip(1 - was, 1e-9, None))
+    gained = won + (total[first] - n) * other
+    return np.where(gained > BASE_CHARGE + CHARGE * cells, other / np.log(10), np.nan)[back]
+
+
+def _round(held: DataFrame, step: Callable[[list[tuple]], Iterator[tuple]], tag: str) -> DataFrame:
+    """What the slots answer to what ``step`` lets each chunk ask."""
+
+    def ask(key: tuple, t: pa.Table) -> pa.Table:
+        rows = list(zip(t.column("kind").to_pylist(), t.column("slot").to_pylist(), t.column("data").to_pylist(), strict=True))
+        return _table([(key[0].as_py(), *r, None) for r in step(rows)])
+
+    def answer(key: tuple, t: pa.Table) -> pa.Table:
+        kind, slot = key[0].as_py(), key[1].as_py()
+        rows = sorted(zip(t.column("chunk").to_pylist(), t.column("data").to_pylist(), strict=True))
+        asked = [_load(data) for _, data in rows]
+        whole = [np.concatenate(c) for c in zip(*asked, strict=True)]
+        out, sizes = (_retained(*whole), None) if kind[0] == "s" else _total(*whole, kind)
+        parts = np.split(out, np.cumsum([len(a[0]) for a in asked])[:-1])
+        data = [_dump(p if kind[0] == "s" else _small(p)) for p in parts]
+        return _table([(c, kind, slot, d, None if k else sizes) for k, ((c, _), d) in enumerate(zip(rows, data, strict=True))])
+
+    asks = held.groupBy("chunk").applyInArrow(ask, _ROWS)
+    # no later round reads this one's exchanges: their files need not stay until the session ends
+    conf = held.sparkSession.conf
+    was = conf.get(_CLEANUP, None)
+    conf.set(_CLEANUP, "true")
+    try:
+        return materialise(asks.groupBy("kind", "slot").applyInArrow(answer, _ROWS), tag)
+    finally:
+        conf.set(_CLEANUP, was) if was is not None else conf.unset(_CLEANUP)
 
 
 def score_corpus(docs: DataFrame, held_out_mod: int = 7, held_out_rest: int = 2, depth: int = DEPTH) -> DataFrame:
@@ -286,9 +280,49 @@ def score_corpus(docs: DataFrame, held_out_mod: int = 7, held_out_rest: int = 2,
     empty result.  Rows that repeat an id are scored each for itself."""
     held = F.coalesce(crc_bucket("doc_id", held_out_mod), F.lit(-1)) == held_out_rest
     src = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), held.alias("held"), text_or_empty("text").alias("t"))
-    vocabulary = materialise(count_tokens(src.filter(~F.col("held"))), "vocabulary")
-    tree, node_total, total, distinct = root_of(vocabulary)
-    encoded = materialise(encode(src, tree).withColumn("row", F.monotonically_increasing_id()), "encoded")
-    tree = grow(tree, node_total, total, encoded.filter(~F.col("held")), depth)
-    out = score(encoded, tree, vocabulary, total, distinct)
-    return out.select("doc_id", F.col("held").alias("held_out"), "n_tokens", "n_known", F.lit(total).cast("bigint").alias("train_tokens"), "base_score", "score")
+    texts = chunks(src)
+    tokens, total = (int(x or 0) for x in texts.agg(F.sum(F.col("sizes")[0]), F.sum(F.col("sizes")[1])).first())
+    n_texts = src.filter(~F.col("held")).count()
+    slots = max(LEAST_SLOTS, -(-tokens // SLOT))
+
+    def words(rows: list[tuple]) -> Iterator[tuple]:
+        c = Chunk(rows, slots, None)
+        return c.ask("words", c.words, _small(np.bincount(c.x, c.train, len(c.words)).astype(np.int64)))
+
+    known = [texts, _round(texts, words, "words")]
+    distinct, symbols, frequent = (int(x or 0) for x in known[1].agg(*(F.sum(F.col("sizes")[k]) for k in range(3))).first())
+    root = (total, distinct, symbols, frequent, n_texts)
+
+    def to(rows: list[tuple], d: int) -> Chunk:
+        """A chunk for which the counts of ``d`` depths and the contexts of one less are answered."""
+        c = Chunk(rows, slots, root)
+        for k in range(1, d + 1):
+            c.open(k)
+            c.counted(k)
+            if k < d:
+                c.grown(k)
+        return c
+
+    def step(d: int) -> Callable[[list[tuple]], Iterator[tuple]]:
+        def run(rows: list[tuple]) -> Iterator[tuple]:
+            c = to(rows, d)
+            if d:
+                yield from c.sums(d)
+            if d < depth:
+                n = c.open(d + 1)
+                yield from c.ask(f"count{d + 1}", c.keys[d + 1], _small(n))
+
+        return run
+
+    for d in range(depth + 1 if depth else 0):
+        known.append(_round(reduce(DataFrame.unionByName, known), step(d), f"depth{d}"))
+
+    def score(key: tuple, t: pa.Table) -> pa.Table:
+        c = to(list(zip(t.column("kind").to_pylist(), t.column("slot").to_pylist(), t.column("data").to_pylist(), strict=True)), depth)
+        if depth:
+            c.grown(depth)
+        base, gain, seen = (np.add.reduceat(v, c.starts) for v in (c.base, c.gain, (c.count > 0)[c.x].astype(np.int64)))
+        return pa.table({"doc_id": pa.array(c.ids, pa.int64()), "held_out": pa.array(c.helds, pa.bool_()), "n_tokens": pa.array(c.lengths.astype(np.int64)), "n_known": pa.array(seen), "train_tokens": pa.array(np.full(len(c.ids), total, np.int64)), "base_score": pa.array(base), "score": pa.array(base + gain)})
+
+    out = reduce(DataFrame.unionByName, known).groupBy("chunk")
+    return out.applyInArrow(score, "doc_id bigint, held_out boolean, n_tokens bigint, n_known bigint, train_tokens bigint, base_score double, score double")

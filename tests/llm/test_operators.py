@@ -261,6 +261,57 @@ def test_base_scores_by_brute_force_and_tree_gains(spark, odd_docs, no_docs):
     assert suffix_lm.score_corpus(odd_docs).count() == 10 and suffix_lm.score_corpus(no_docs).count() == 0
 
 
+def _tree_scores(texts, held, depth=3):
+    """Scores by definition, with dictionaries: every word, context and count from 3 on."""
+    c = Counter(w for k, t in texts.items() if not held[k] for w in t)
+    n, v = sum(c.values()), len(c)
+    rare = 1 - sum((x + 1) / (n + v + 1) for x in c.values() if x >= 3)
+    root = {w: log10((x + 1) / (n + v + 1)) for w, x in c.items() if x >= 3} | {"rare": log10(max(rare, 1e-12))}
+    syms = {k: ["start"] + [w if c[w] >= 3 else "rare" for w in t] for k, t in texts.items()}
+    grams = Counter(tuple(s[i : i + m]) for k, s in syms.items() if not held[k] for m in range(1, depth + 2) for i in range(len(s) - m + 1))
+    gain, other = {(w,): 0.0 for w in root}, {}
+    for m in range(2, depth + 2):
+        by = {}
+        for g, x in grams.items():
+            if len(g) == m and x >= 3:
+                by.setdefault(g[:-1], []).append((g, x))
+        for ctx, cells in by.items():
+            own = {g: (x - 0.5) / grams[ctx] for g, x in cells}
+            below = {g: 10 ** (root[g[-1]] + gain[g[1:]]) for g, _ in cells}
+            rest = log10(max(1 - sum(own.values()), 1e-9) / max(1 - sum(below.values()), 1e-9))
+            won = sum(x * log10(own[g] / below[g]) for g, x in cells) + (grams[ctx] - sum(x for _, x in cells)) * rest
+            kept = won * np.log(10) > 3 + 2 * len(cells)
+            other[ctx] = rest if kept else 0.0
+            gain |= {g: log10(own[g]) - root[g[-1]] if kept else gain[g[1:]] for g, _ in cells}
+    out = {}
+    for k, s in syms.items():
+        out[k] = sum(log10((c[w] + 1) / (n + v + 1)) for w in texts[k])
+        for i in range(1, len(s)):
+            got = 0.0
+            for m in range(2, min(depth + 1, i + 1) + 1):
+                g = tuple(s[i - m + 1 : i + 1])
+                got = gain[g] if g in gain else got + other.get(g[:-1], 0.0)
+            out[k] += got
+    return out
+
+
+@pytest.mark.parametrize("chunk", [1 << 19, 2000])
+def test_tree_keeps_all_words_and_contexts_of_three_uses(spark, sf, monkeypatch, chunk):
+    """With over 200,000 tokens: a floor that rises with their number loses words, contexts and scores."""
+    from blockdex.llm.common import table
+
+    monkeypatch.setattr(suffix_lm, "CHUNK", chunk)
+    docs = table(spark, sf, "documents").select("doc_id", "text")
+    more = [(10_000 + k, "so much of the same " * 900) for k in range(45)] + [(20_000 + k, "zyx wvu tsr qpo") for k in range(5)]
+    docs = docs.unionByName(spark.createDataFrame(more, "doc_id bigint, text string"))
+    texts = {x.doc_id: (x.text or "").encode().translate(suffix_lm._LOWER).split() + [b"\n"] for x in docs.collect()}
+    held = {k: zlib.crc32(str(k).encode()) % 7 == 2 for k in texts}
+    assert sum(map(len, texts.values())) > 200_000
+    want = _tree_scores(texts, held)
+    got = {x.doc_id: x.score for x in suffix_lm.score_corpus(docs).collect()}
+    assert got == {k: pytest.approx(x, abs=1e-5) for k, x in want.items()}
+
+
 # ---- mixing, packing ----
 
 
