@@ -89,11 +89,14 @@ def search(queries: CoverTree, data: CoverTree, k: int) -> tuple[list[int], list
     nq = len(queries.points)
     if not nq or not len(data.points):
         return [], [], []
-    # k + 1 hold the k best of each query, whichever own id is left out; likewise of equal data vectors
-    keep = k + 1
-    best_s = np.full((nq, keep), -np.inf)
-    best_i = np.full((nq, keep), -1, np.int64)
-    flat_ids = [x[:keep] for x in data.ids]
+    # a row for each id of a query point, so that its own id is left out before the best are cut, however often it is repeated
+    row_ids = np.concatenate(queries.ids)
+    row_point = np.repeat(np.arange(nq), [len(x) for x in queries.ids])
+    row_lo = np.searchsorted(row_point, np.arange(nq + 1))
+    best_s = np.full((len(row_ids), k), -np.inf)
+    best_i = np.full((len(row_ids), k), -1, np.int64)
+    # of equal data vectors, k of each id and 2 k in all: without any one id the k least are left
+    flat_ids = [x[np.append(np.ones(min(k, len(x)), bool), x[k:] != x[:-k])][: 2 * k] for x in data.ids]
     width = np.array([len(x) for x in flat_ids])
     dim = max(queries.points.shape[1], data.points.shape[1])
     qp = np.pad(queries.points, ((0, 0), (0, dim - queries.points.shape[1])))
@@ -107,7 +110,11 @@ def search(queries: CoverTree, data: CoverTree, k: int) -> tuple[list[int], list
 
     def base(q: int, nodes: np.ndarray) -> None:
         """Points of a query leaf against data nodes, the most promising first."""
-        a, b = int(queries.lo[q]), int(queries.hi[q])
+        a, b = int(row_lo[queries.lo[q]]), int(row_lo[queries.hi[q]])
+        for i in range(a, b, LEAF):
+            base_rows(q, nodes, i, min(b, i + LEAF))
+
+    def base_rows(q: int, nodes: np.ndarray, a: int, b: int) -> None:
         heap = [(-u, int(n)) for u, n in zip(bounds(q, nodes), nodes, strict=True)]
         heapq.heapify(heap)
         while heap:
@@ -120,17 +127,17 @@ def search(queries: CoverTree, data: CoverTree, k: int) -> tuple[list[int], list
                 continue
             x, y = int(data.lo[n]), int(data.hi[n])
             ids = np.concatenate(flat_ids[x:y])
-            s = np.repeat(qp[a:b] @ dp[x:y].T, width[x:y], axis=1)
-            r, c = np.nonzero(s >= best_s[a:b, -1][:, None])
+            s = np.repeat(qp[row_point[a:b]] @ dp[x:y].T, width[x:y], axis=1)
+            r, c = np.nonzero((s >= best_s[a:b, -1][:, None]) & (row_ids[a:b, None] != ids))
             if not len(r):
                 continue
             rows = np.unique(r)
-            old_r = np.repeat(rows, keep)
+            old_r = np.repeat(rows, k)
             all_r, all_s, all_i = np.concatenate([old_r, r]), np.concatenate([best_s[a + rows].ravel(), s[r, c]]), np.concatenate([best_i[a + rows].ravel(), ids[c]])
             order = np.lexsort((all_i, -all_s, all_r))
             first = np.searchsorted(all_r[order], rows)
-            pick = order[(first[:, None] + np.arange(keep)).ravel()]
-            best_s[a + rows], best_i[a + rows] = all_s[pick].reshape(-1, keep), all_i[pick].reshape(-1, keep)
+            pick = order[(first[:, None] + np.arange(k)).ravel()]
+            best_s[a + rows], best_i[a + rows] = all_s[pick].reshape(-1, k), all_i[pick].reshape(-1, k)
 
     def visit(q: int, nodes: np.ndarray) -> None:
         if not len(queries.kids[q]):
@@ -138,7 +145,7 @@ def search(queries: CoverTree, data: CoverTree, k: int) -> tuple[list[int], list
             return
         # open data nodes wider than this query node, and cut off what can't matter
         while len(nodes):
-            nodes = nodes[bounds(q, nodes) >= best_s[queries.lo[q] : queries.hi[q], -1].min()]
+            nodes = nodes[bounds(q, nodes) >= best_s[row_lo[queries.lo[q]] : row_lo[queries.hi[q]], -1].min()]
             wide = np.array([len(data.kids[n]) > 0 and data.radius[n] > queries.radius[q] for n in nodes], bool)
             if not wide.any():
                 break
@@ -147,15 +154,8 @@ def search(queries: CoverTree, data: CoverTree, k: int) -> tuple[list[int], list
             visit(int(kid), nodes)
 
     visit(0, np.array([0]))
-    out_q, out_i, out_s = [], [], []
-    for row, ids in enumerate(queries.ids):
-        s, i = best_s[row], best_i[row]
-        for qid in ids.tolist():
-            ok = np.flatnonzero((i >= 0) & (i != qid))[:k]
-            out_q += [qid] * len(ok)
-            out_i += i[ok].tolist()
-            out_s += s[ok].tolist()
-    return out_q, out_i, out_s
+    found = np.isfinite(best_s)
+    return np.repeat(row_ids, found.sum(1)).tolist(), best_i[found].tolist(), best_s[found].tolist()
 
 
 def usable(vectors: DataFrame, id_col: str, vector_col: str) -> DataFrame:

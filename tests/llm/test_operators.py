@@ -209,6 +209,22 @@ def test_topk_with_ties_and_broken_vectors(spark):
     assert topk.top_k(df.limit(0), df.limit(0), 5).count() == 0
 
 
+@pytest.mark.parametrize("copies", [2, 6, 40])
+def test_topk_with_repeated_rows(spark, copies):
+    """Copies of a query's own row, of the highest score, take no neighbour's place; copies of others are candidates."""
+    r = np.random.default_rng(1)
+    rows = [(k, [float(x) for x in r.normal(size=4).round(1)]) for k in range(30)] + [(k, [9.0, 9.0, 9.0, 9.0]) for k in (40, 41)]
+    rows = rows + [x for x in rows if x[0] % 10 == 0] * (copies - 1)
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
+    got = {}
+    for x in topk.top_k(df, df.filter("vec_id % 10 = 0 or vec_id = 41"), 5).orderBy("query_id", "rank").collect():
+        got.setdefault(x.query_id, []).append((x.vec_id, x.score))
+    v = [(k, np.floor(64 * np.array(e))) for k, e in rows]
+    for q in (0, 10, 20, 40, 41):
+        own = next(e for k, e in v if k == q)
+        assert got[q] == [(k, -s) for s, k in sorted((-int(own @ e), k) for k, e in v if k != q)[:5]]
+
+
 def test_archives_read_back_and_are_found(spark):
     rows = [(3, "http://www.B.example/x?q=1#f", "héllo\r\n\r\nthere"), (1, "http://a.example/", ""), (2, None, None), (7, "http://b.example/x?q=1", "héllo\r\n\r\nthere"), (8, "bad url [", "z")]
     records, path = warc.archive(spark.createDataFrame(rows, "page_id bigint, url string, html string"))
