@@ -95,9 +95,9 @@ def expand_query(ix: BlockIndex, groups: list[list[str]]) -> DataFrame:
 
 
 def similar_words(vocab: DataFrame, word: str, distance: int | None = None) -> DataFrame:
-    """(word, cf, distance) of ASCII words within an edit distance; lengths are compared first."""
+    """(word, cf, distance) of words within an edit distance, counted in letters of any script; lengths are compared first."""
     d = distance if distance is not None else (1 if len(word) <= 5 else 2)
-    near = vocab.filter(F.length("word").between(len(word) - d, len(word) + d) & F.col("word").rlike("^[a-z0-9]+$"))
+    near = vocab.filter(F.length("word").between(len(word) - d, len(word) + d))
     return near.withColumn("distance", F.levenshtein("word", F.lit(word))).filter(F.col("distance") <= d).select("word", "cf", "distance")
 
 
@@ -119,9 +119,10 @@ def similar_words_join(vocab: DataFrame, queries: DataFrame, distance: int = 1)
     return q.join(v, "form").filter(F.levenshtein("query", "word") <= distance).select("query", "word").distinct()
 
 
-def fuzzy_query(ix: BlockIndex, word: str, distance: int | None = None) -> DataFrame:
-    """(doc_id) of documents with a word like ``word``."""
-    near = [r["word"] for r in similar_words(ix.vocabulary, word, distance).orderBy("word").collect()]
+def fuzzy_query(ix: BlockIndex, word: str, distance: int | None = None, among: Column | None = None) -> DataFrame:
+    """(doc_id) of documents with a word like ``word``, of those words that ``among`` lets through."""
+    vocab = ix.vocabulary if among is None else ix.vocabulary.filter(among)
+    near = [r["word"] for r in similar_words(vocab, word, distance).orderBy("word").collect()]
     return or_query(ix, near) if near else ix.spark.createDataFrame([], "doc_id bigint")
 
 

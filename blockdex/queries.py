@@ -828,24 +828,47 @@ def expand_query(spark, d):
     return search.expand_query(_index(spark, d), [["thing", "things", "ding"], ["license", "the", "und"]])
 
 
+#: Words whose edits DuckDB counts as we do.
+_ASCII = "^[a-z0-9]+$"
+
+
 @query(_VOCAB + " select word, cf, levenshtein(word, 'thing')::INTEGER as distance from vocab where regexp_full_match(word, '[a-z0-9]+') and length(word) between 4 and 6 and levenshtein(word, 'thing') <= 1")
 def fuzzy_words(spark, d):
+    """The part SQL can check: DuckDB counts edits in bytes, so its words are ASCII."""
+    return search.similar_words(_vocab(spark, d).filter(F.col("word").rlike(_ASCII)), "thing", 1)
+
+
+@query()
+def fuzzy_words_all(spark, d):
     return search.similar_words(_vocab(spark, d), "thing", 1)
 
 
 @query(_OCC + " select distinct doc_id from occ where regexp_full_match(word, '[a-z0-9]+') and levenshtein(word, 'license') <= 2")
 def fuzzy_query(spark, d):
+    """The part SQL can check."""
+    return search.fuzzy_query(_index(spark, d), "license", among=F.col("word").rlike(_ASCII))
+
+
+@query()
+def fuzzy_query_all(spark, d):
     return search.fuzzy_query(_index(spark, d), "license")
 
 
 @query(f"{_OCC}, bq as (select distinct unnest({_W.format('text')}) as query from benchmark), q as (select query from bq where regexp_full_match(query, '[a-z0-9]+') and length(query) between 5 and 8 order by md5(query) limit 20), v as (select distinct word from occ where regexp_full_match(word, '[a-z0-9]+')) select query, word from q, v where abs(length(query) - length(word)) <= 1 and levenshtein(query, word) <= 1")
 def fuzzy_join(spark, d):
-    """Many queries at once, by shared deletions."""
+    """Many queries at once, by shared deletions: the part SQL can check."""
     q = table(spark, d, "benchmark").select(F.explode(words(F.col("text"))).alias("query")).distinct().filter(F.col("query").rlike("^[a-z0-9]{5,8}$")).orderBy(F.md5("query")).limit(20)
     v = _vocab(spark, d).select("word").filter(F.col("word").rlike("^[a-z0-9]+$"))
     return search.similar_words_join(v, q, 1)
 
 
+@query()
+def fuzzy_join_all(spark, d):
+    """Every benchmark word against the whole vocabulary, words of all scripts and lengths."""
+    q = table(spark, d, "benchmark").select(F.explode(words(F.col("text"))).alias("query")).distinct()
+    return search.similar_words_join(_vocab(spark, d).select("word"), q, 1)
+
+
 @query("select p_partkey as row_id from part where lower(p_type) like 'promo%' intersect select p_partkey from part where p_size::BIGINT = 5")
 def select_query(spark, d):
     rel = search.relation_words(table(spark, d, "part"), "p_partkey", ["p_type", "p_size"])

@@ -80,3 +80,29 @@ def test_an_index_exported_as_one_file_reads_back(spark):
         single_file.export_single_file(ix, at + "-2", limit=10)
     with pytest.raises(Exception, match="exist"):
         single_file.export_single_file(ix, at)
+
+
+def _edits(a, b):
+    row = list(range(len(b) + 1))
+    for i, x in enumerate(a, 1):
+        last, row[0] = row[0], i
+        for j, y in enumerate(b, 1):
+            last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (x != y))
+    return row[-1]
+
+
+def test_error_tolerant_search_of_all_scripts_and_lengths(spark, tmp_path):
+    from blockdex.queries import QUERIES
+
+    texts = ["thing thíng thïng tħíng étude", "licénse licensé license lîcênse ding", "über uber a à ab verantwortung verantwörtung", "naïve naive größe grösse ΩΩ Ω"]
+    asked = ["uber thing a Ω", "naïve verantwortung größe etude"] + [f"query{k} quéry{k}" for k in range(30)]
+    spark.createDataFrame([(k, t, "x", "s", len(t)) for k, t in enumerate(texts + asked[2:])], "doc_id bigint, text string, lang string, source string, n_chars bigint").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame(list(enumerate(asked)), "item_id bigint, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    docs = [t.lower().split() for t in texts + asked[2:]]
+    vocab = {w for t in docs for w in t}
+    got = lambda name: {tuple(r) for r in QUERIES[name](spark, str(tmp_path)).collect()}
+    assert {(w, d) for w, _, d in got("fuzzy_words_all")} == {(w, _edits(w, "thing")) for w in vocab if _edits(w, "thing") <= 1}
+    assert got("fuzzy_query_all") == {(k,) for k, t in enumerate(docs) if any(_edits(w, "license") <= 2 for w in t)}
+    queries = {w for t in asked for w in t.lower().split()}
+    assert got("fuzzy_join_all") == {(q, w) for q in queries for w in vocab if _edits(q, w) <= 1}
+    assert "thíng" not in {r[0] for r in got("fuzzy_words")} and "thíng" in {r[0] for r in got("fuzzy_words_all")}
