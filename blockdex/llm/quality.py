@@ -18,7 +18,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import crc_bucket, text_or_empty
+from .common import crc_bucket, materialise, text_or_empty
+
+#: Labelled rows that a fit uses, about: a larger table of labels is thinned by a hash of the id.
+MOST_LABELS = 50_000
 
 #: Statistics of one text, all from its whole length.
 FEATURES = ("log_chars", "log_words", "word_length", "upper_share", "digit_share", "symbol_share", "blank_share", "symbol_word_share", "distinct_words", "top_word", "line_repeats", "log_line_words", "end_marks", "comma_words", "byte_entropy", "bigram_repeats")
@@ -146,17 +149,25 @@ def fit(labelled: DataFrame, pool: float = 0.2, diagonal: float = 0.1) -> Discri
     return discriminant(flat[:, 0], flat[:, 1 : 1 + d], flat[:, 1 + d :].reshape(2, d, d), pool, diagonal)
 
 
-def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", held_out_mod: int | None = 5) -> Discriminant:
-    """Fit on all labelled documents but those whose crc32(id) mod ``held_out_mod`` is 0.
+def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", held_out_mod: int | None = 5, most_labels: int = MOST_LABELS) -> Discriminant:
+    """Fit on labelled documents but those whose crc32(id) mod ``held_out_mod`` is 0.
 
+    Up to ``most_labels`` labels all take part; of more, a share of about that many, chosen by
+    a hash of the id.  They are counted once chosen, so the side that is broadcast has a
+    known size and texts never move: a text without a chosen label is dropped where it is read.
     A document labelled twice counts with its highest label; labels null or other than
     0 and 1 are left out.  Nothing but the text enters the statistics."""
-    known = labels.select(F.col(id_col).cast("bigint").alias("_id"), F.col(label_col).cast("int").alias("label")).filter("label in (0, 1)")
+    known = labels.select(F.col(id_col).cast("bigint").alias("_id"), F.col(label_col).cast("int").alias("label")).filter("label in (0, 1) and _id is not null")
     if held_out_mod:
         known = known.filter(crc_bucket("_id", held_out_mod) != 0)
-    known = known.groupBy("_id").agg(F.max("label").alias("label"))
-    rows = docs.select(id_col, text_col).join(known, F.col(id_col) == F.col("_id"))
-    return fit(features(rows, id_col, text_col, [F.col("label")]))
+    n = known.count()
+    if n > most_labels:
+        known = known.filter(F.pmod(F.xxhash64("_id", F.lit("label")), F.lit(1 << 20)) < int(most_labels / n * (1 << 20)))
+    known = materialise(known.groupBy("_id").agg(F.max("label").alias("label")), "labels")
+    # a hash that thins badly, as of one id repeated, leaves a table too large to broadcast: then texts move
+    known = F.broadcast(known) if known.count() <= 2 * most_labels else known
+    rows = docs.select(F.col(id_col).alias("_doc"), F.col(text_col).alias("_text")).join(known, F.col("_doc") == F.col("_id"))
+    return fit(features(rows, "_doc", "_text", [F.col("label")]))
 
 
 def with_score(docs: DataFrame, model: Discriminant, text_col: str = "text", score_col: str = "score") -> DataFrame:
