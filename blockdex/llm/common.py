@@ -1,13 +1,12 @@
-"""Shared pieces of the training-data operators: text rules and scratch tables."""
+"""Shared pieces of the training-data operators: text rules, names, and the scratch tables of the package."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..scratch import materialise, path as scratch_path, setting  # noqa: F401
+
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 LOWER = UPPER.lower()
 #: One word: a run of anything but blank, tab, line feed, vertical tab, form feed, carriage return.
@@ -30,30 +29,12 @@ def crc_bucket(id_col: str | Column, modulus: int) -> Column:
     return F.crc32(c.cast("string").cast("binary")) % F.lit(modulus)
 
 
-def scratch_root(spark: SparkSession) -> str:
-    """The folder all executors share.  It is ``spark.checkpoint.dir``; a folder
-    of our own is made only where the session has none (tests on one machine)."""
-    at = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext._jsc.sc().getCheckpointDir().getOrElse(None)
-    if at:
-        return at.rstrip("/")
-    at = tempfile.mkdtemp(prefix="blockdex-scratch-")
-    spark.sparkContext.setCheckpointDir(at)
-    return at
-
-
-def scratch_path(spark: SparkSession, tag: str) -> str:
-    return f"{scratch_root(spark)}/blockdex-{tag}-{uuid.uuid4().hex}"
-
-
-def materialise(df: DataFrame, tag: str) -> DataFrame:
-    """Write ``df`` as a Parquet table in the shared folder and read it back.
-
-    It cuts lineage, and a lost executor costs only the tasks it was running:
-    the table does not live on executors."""
-    spark = df.sparkSession
-    at = scratch_path(spark, tag)
-    df.write.parquet(at)
-    return spark.read.schema(df.schema).parquet(at)
+def fresh(docs: DataFrame, name: str) -> str:
+    """``name``, lengthened until ``docs`` has no such column."""
+    taken = {c.lower() for c in docs.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

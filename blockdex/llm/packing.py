@@ -29,7 +29,7 @@ CAPACITY = 2048
 GROUP_PIECES = 40_000
 MOST_ROUNDS = 3
 #: Pieces remembered by a worker, with their ids.
-REMEMBERED = 400_000
+REMEMBERED = 100_000
 
 
 #: Fixed value: the pre-token pattern of the vocabulary's byte-level scheme.
