@@ -1,8 +1,10 @@
 """A corpus from raw documents to packed sequences, one operator a stage.
 
 Every stage takes (spark, docs, sf_dir) and returns a DataFrame; all but the last
-return the columns of ``documents``.  ``run`` writes each stage's rows as Parquet in
-the shared folder and rereads them for the next.
+return the columns of ``docs``, whatever they are called beside doc_id, text and source.  ``run`` writes each
+stage's rows as Parquet in the shared folder and rereads them for the next.
+In every stage a null text counts as an empty one, an empty table gives an empty
+table, and rows that repeat an id are rows of their own unless a stage says otherwise.
 """
 
 from __future__ import annotations
@@ -10,48 +12,46 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from blockdex.llm import exact_dedup, mixing, packing, quality, simhash, similar
-from blockdex.llm.common import ascii_lower, materialise, table, text_or_empty
-from blockdex.llm.components import components
+from blockdex.llm import exact_dedup, mixing, packing, quality, similar
+from blockdex.llm.common import fresh, materialise, table
 
 
 def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the quality classifier accepts (score 0.3 or more)."""
+    """Documents that the quality classifier accepts (score 0.3 or more).
+
+    Every row is scored by its own text; without any label all scores are one half and all rows stay."""
+    score = fresh(docs, "_score")
     model = quality.train(docs, table(spark, sf_dir, "labels"))
-    return quality.with_score(docs, model, score_col="_score").filter("_score >= 0.3").select(*docs.columns)
+    return quality.with_score(docs, model, score_col=score).filter(F.col(score) >= 0.3).select(*docs.columns)
 
 
 def drop_exact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One row of each group of equal texts: the one with the largest doc_id."""
-    groups = materialise(exact_dedup.duplicate_groups(docs).select("text_sha256", "keep_id"), "groups")
-    marked = docs.withColumn("_sha", F.sha2(ascii_lower(text_or_empty("text")).cast("binary"), 256))
-    out = marked.join(groups, F.col("_sha") == F.col("text_sha256"), "left")
-    return out.filter(F.col("keep_id").isNull() | (F.col("doc_id") == F.col("keep_id"))).select(*docs.columns)
+    """One row of each group of equal texts (A-Z lower-cased): the one with the largest doc_id, null being the smallest.
+
+    Rows that repeat both id and text are one document, of which one row stays."""
+    return exact_dedup.distinct_documents(docs)
 
 
 def drop_near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate class: the one with the smallest doc_id.
 
-    Documents are linked by fingerprints (4 bits or fewer) and by a similarity of
-    0.8 or more of their five-word shingles; a class is what both kinds of links reach."""
-    edges = None
-    for classes in (simhash.near_duplicates(docs).select("doc_id", "component_id"), similar.similar_classes(docs)):
-        linked = classes.filter("doc_id <> component_id").select(F.col("doc_id").alias("a"), F.col("component_id").alias("b"))
-        edges = linked if edges is None else edges.unionByName(linked)
-    gone = components(edges).filter("node <> root").select(F.col("node").alias("doc_id"))
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    Links are similarities of 0.8 or more of five-word shingles, between texts that the pigeonhole
+    search brings together; a class is what links reach.  Texts without words are one class.
+    Rows that repeat the id that stays are told apart by their texts: one of them stays."""
+    return similar.distinct_documents(docs)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents as often as the mix takes them."""
-    sized = materialise(mixing.sizes(docs), "sizes")
-    copies = mixing.pareto_mix(sized, mixing.source_targets(sized)).filter("copies > 0").select("doc_id", "copies")
-    repeated = docs.join(copies, "doc_id").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("copies"))))
-    return repeated.select(*docs.columns)
+    """Documents as often as the mix takes them; a null source is a source like any other.
+
+    Each of the rows that repeat an id is taken as often as the others of its size and source."""
+    copies = fresh(docs, "_copies")
+    taken = mixing.with_copies(docs, copies).filter(F.col(copies) > 0)
+    return taken.withColumn(copies, F.explode(F.sequence(F.lit(1).cast("bigint"), F.col(copies)))).select(*docs.columns)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every piece of every document with its sequence and place."""
+    """Every piece of every document with its sequence and place; copies of a document are packed each for itself."""
     return packing.pack_documents(docs)
 
 
