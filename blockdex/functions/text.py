@@ -42,4 +42,6 @@ def keep_share(share: float, seed: int, *parts: Column) -> Column:
 
 
 def packed(doc: str = "doc_id", pos: str = "pos") -> Column:
-    return F.col(doc) * F.lit(1 << POS_BITS) + F.col(pos)
+    """(document, position) as one BIGINT; a position that needs more bits is an error, not a collision."""
+    fits = F.col(doc) * F.lit(1 << POS_BITS) + F.col(pos)
+    return F.when(F.col(pos) < (1 << POS_BITS), fits).otherwise(F.raise_error(F.lit(f"a position needs more than {POS_BITS} bits")).cast("bigint"))

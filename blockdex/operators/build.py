@@ -1,34 +1,54 @@
 """Building, storing and reading a block index.
 
-An index folder holds segments (one row a run and block, in folders by block group),
-the vocabulary and the boundaries.  A run is what fits the memory limit; its part of a
-block is coded once and written once.  In place, the run's segments go straight to
-their block group; with mode ``merge`` runs are written first and then concatenated by
-block in a second pass, as the baseline does.
+A build reads the texts once.  Boundaries come from passages of few documents; then every
+task tokenises its documents, gathers postings up to the memory limit, and codes them
+block by block: that is a run.  Only coded bytes move, once, to their block group's folder.  A segment (one run's
+part of one block) also carries its own vocabulary fragment in columns that queries do not
+read; the vocabulary is made from these fragments, so no second pass over texts is needed.
+
+An index folder holds, by batch (0 is the build, others are appended):
+
+* ``segments`` in folders by block group, ``vocabulary``, ``docs`` (ids only) and ``boundaries``;
+* ``commits``, one row a batch, written last.  What has no commit is not seen, and a retry overwrites it.
 """
 
 from __future__ import annotations
 
+from bisect import bisect_right
+from collections.abc import Iterator
 from dataclasses import dataclass
+from hashlib import md5
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from ..functions.codes import gamma_decode, gamma_encode
+from ..functions.codes import gamma_decode, gamma_encode, vbyte_decode, vbyte_encode
+from ..functions.formulas import plan_sample
 from ..functions.text import occurrences, words
-from ..scratch import materialise, path as scratch_path, running_total
+from ..scratch import BATCH_BYTES, materialise, path as scratch_path, running_total, setting
 from . import splitters, vocabulary
 from .accumulate import width
 
-SEGMENT = "block_group int, block_id int, run_id int, doc_lo bigint, doc_hi bigint, n_docs bigint, n_postings bigint, docs binary, freqs binary, gaps binary, ranks binary, codebook array<bigint>, doc_bits bigint, freq_bits bigint, gap_bits bigint, rank_bits bigint"
-POSTING = "block_id int, run_id int, doc_id bigint, pos int, word_id bigint"
+SEGMENT = "block_group int, block_id int, run_id bigint, doc_lo bigint, doc_hi bigint, n_docs bigint, n_postings bigint, docs binary, freqs binary, gaps binary, ranks binary, codebook array<bigint>, doc_bits bigint, freq_bits bigint, gap_bits bigint, rank_bits bigint"
+#: A segment's vocabulary fragment: its words in order, with their occurrences and documents in the run.
+FRAGMENT = "words array<string>, cfs array<bigint>, dfs array<bigint>"
+POSTING = "block_id int, run_id bigint, doc_id bigint, pos int, word_id bigint"
+#: A run's id is its batch, its task and its number in the task.
+BATCH_SHIFT, TASK_SHIFT = 40, 16
+COLUMNS = [c.split()[0] for c in SEGMENT.split(", ")]
 
 
 @dataclass(frozen=True)
 class BuildSpec:
-    """memory: postings a run may hold; levels: of accumulation; share: of occurrences sampled for boundaries."""
+    """memory: postings a task holds before it writes a run; levels: of accumulation; boundaries: from an
+    ``area`` sample, a ``random`` one (share of all occurrences) or a ``full`` pass, which reads texts twice;
+    layout: ``by_document`` codes before anything moves, ``by_block`` moves postings to their block group first;
+    grouped: documents and positions wait for the flush in variable-byte groups, not as plain numbers;
+    ids: hash60 (portable) or hash64 (Spark's own); dense ids need a dictionary and are made by ``vocabulary.dense_ids``."""
 
     k: int = 200
     memory: int = 2_000_000
@@ -37,6 +57,17 @@ class BuildSpec:
     mode: str = "inplace"
     seed: int = 42
     ids: str = "hash60"
+    boundaries: str = "area"
+    passages: int = 5000
+    keep: float = 0.1
+    slack: float = 1.5
+    layout: str = "by_document"
+    grouped: bool = False
+
+    def __post_init__(self):
+        for name, value, known in (("mode", self.mode, ("inplace", "merge")), ("ids", self.ids, ("hash60", "hash64")), ("boundaries", self.boundaries, ("area", "random", "full")), ("layout", self.layout, ("by_document", "by_block"))):
+            if value not in known:
+                raise ValueError(f"{name} is one of {known}, not {value!r}")
 
 
 def runs(docs: DataFrame, memory: int) -> DataFrame:
@@ -46,6 +77,9 @@ def runs(docs: DataFrame, memory: int) -> DataFrame:
     return cum.select("doc_id", F.floor((F.col("cum") - F.col("n")) / memory).cast("int").alias("run_id"))
 
 
+# ---- coding ------------------------------------------------------------------
+
+
 def encode_run(block: int, doc: np.ndarray, pos: np.ndarray, word: np.ndarray) -> dict:
     """Four coded streams of one block of one run; arrays sorted by (doc, pos)."""
     d, first, freq = np.unique(doc, return_index=True, return_counts=True)
@@ -74,19 +108,24 @@ def decode_run(s) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return np.repeat(d, freq), pos, np.asarray(s["codebook"], np.int64)[rank - 1]
 
 
+def group_span(k: int, levels: int) -> int:
+    """Neighbouring blocks in one group: what the first of ``levels`` levels tells apart."""
+    return width(k, levels) ** (levels - 1) if levels > 1 else 1
+
+
 def encode(postings: DataFrame, k: int, levels: int = 2) -> DataFrame:
-    """Segments of postings (block_id, run_id, doc_id, pos, word_id).
+    """Segments of postings (block_id, run_id, doc_id, pos, word_id), without vocabulary fragments.
 
     One task call codes all blocks of a group of a run, so its size is bounded by the
     memory limit however large a block grows, and many small blocks share a call."""
-    span = width(k, levels) ** (levels - 1) if levels > 1 else 1
+    span = group_span(k, levels)
 
     def run(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values(["block_id", "doc_id", "pos", "word_id"], kind="stable")
         block, doc, pos, word = (rows[c].to_numpy(np.int64) for c in ("block_id", "doc_id", "pos", "word_id"))
         cut = np.flatnonzero(np.diff(block)) + 1
         out = [encode_run(int(block[a]), doc[a:b], pos[a:b], word[a:b]) for a, b in zip(np.r_[0, cut], np.r_[cut, len(block)], strict=True)]
-        return pd.DataFrame(out).assign(block_group=int(key[1]), run_id=int(key[0]))[[x.split()[0] for x in SEGMENT.split(", ")]]
+        return pd.DataFrame(out).assign(block_group=int(key[1]), run_id=int(key[0]))[COLUMNS]
 
     grouped = postings.withColumn("block_group", F.floor(F.col("block_id") / span).cast("int"))
     return grouped.groupBy("run_id", "block_group").applyInPandas(run, SEGMENT)
@@ -101,60 +140,297 @@ def decode(segments: DataFrame) -> DataFrame:
                 d, p, w = decode_run(s)
                 yield pd.DataFrame({"block_id": s["block_id"], "run_id": s["run_id"], "doc_id": d, "pos": p, "word_id": w})
 
-    return segments.mapInPandas(run, POSTING)
+    return segments.select(*COLUMNS[1:]).mapInPandas(run, POSTING)
+
+
+def portable_id(word: str) -> int:
+    """The 60-bit word id of ``functions.text.hash60``."""
+    return int(md5(word.encode()).hexdigest()[:15], 16)
+
+
+class RunBuffer:
+    """Postings of the run a task is gathering.
+
+    Words are numbered as they come, and block and id are found once for each.  With
+    ``grouped``, documents and positions are kept as variable-byte gaps, one group for each batch of documents,
+    and are coded again, by block, at the flush; word numbers stay as they are."""
+
+    def __init__(self, lows: list[str], span: int, grouped: bool):
+        self.lows, self.span, self.grouped = lows, span, grouped
+        self.reset()
+
+    def reset(self) -> None:
+        self.number: dict[str, int] = {}
+        self.groups: list[tuple] = []
+        self.df = np.zeros(0, np.int64)
+        self.n = 0
+
+    def add(self, docs: np.ndarray, lengths: np.ndarray, flat: pa.Array, given: np.ndarray | None = None) -> None:
+        """Documents with their words in order; ``given`` are positions other than 1, 2, ..."""
+        if not len(flat):
+            return
+        d = flat.dictionary_encode()
+        number = self.number
+        here = np.fromiter((number.setdefault(w, len(number)) for w in d.dictionary.to_pylist()), np.int64)
+        num = here[d.indices.to_numpy()]
+        row = np.repeat(np.arange(len(docs)), lengths)
+        pos = np.arange(len(num)) - np.repeat(np.cumsum(lengths) - lengths, lengths) + 1 if given is None else given
+        used = np.unique(row * len(number) + num) % len(number)
+        df = np.bincount(used, minlength=len(number))
+        df[: len(self.df)] += self.df
+        self.df = df
+        if self.grouped:
+            self.groups.append((vbyte_encode(docs.astype(np.int64)), vbyte_encode(lengths), vbyte_encode(pos), num.astype(np.int32)))
+        else:
+            self.groups.append((docs, lengths, pos, num))
+        self.n += len(num)
+
+    def segments(self, run_id: int) -> pa.RecordBatch:
+        """The coded run, and an empty buffer."""
+        if self.grouped:
+            self.groups = [(vbyte_decode(a), vbyte_decode(b), vbyte_decode(c), d) for a, b, c, d in self.groups]
+        docs, lengths, pos, num = (np.concatenate([g[k] for g in self.groups]) for k in range(4))
+        out = segment_rows(np.repeat(docs, lengths), pos, num.astype(np.int64), list(self.number), self.df, self.lows, self.span, run_id)
+        self.reset()
+        return out
+
+
+_ARROW = {"int": pa.int32(), "bigint": pa.int64(), "binary": pa.binary(), "array<bigint>": pa.list_(pa.int64()), "array<string>": pa.list_(pa.string())}
+FULL = f"{SEGMENT}, {FRAGMENT}"
+_FIELDS = [tuple(c.split()) for c in FULL.split(", ")]
+
+
+def _batch(rows: list[dict]) -> pa.RecordBatch:
+    return pa.record_batch([pa.array([r[n] for r in rows], _ARROW[t]) for n, t in _FIELDS], names=[n for n, _ in _FIELDS])
+
+
+def segment_rows(doc: np.ndarray, pos: np.ndarray, num: np.ndarray, names: list[str], df: np.ndarray, lows: list[str], span: int, run_id: int) -> pa.RecordBatch:
+    """Segments, with fragments, of postings whose words are places in ``names``.
+
+    Postings are put in order of block only: within one they stay in the order of documents,
+    and words are never sorted but for the fragment."""
+    block_of = np.fromiter((bisect_right(lows, w) - 1 for w in names), np.int64, len(names))
+    id_of = np.fromiter(map(portable_id, names), np.int64, len(names))
+    cf = np.bincount(num, minlength=len(names))
+    step = np.diff(doc)
+    if ((step < 0) | ((step == 0) & (np.diff(pos) < 0))).any():
+        order = np.lexsort((pos, doc))
+        doc, pos, num = doc[order], pos[order], num[order]
+    block = block_of[num]
+    order = np.argsort(block.astype(np.uint16) if len(lows) < 1 << 16 else block, kind="stable")
+    doc, pos, num, block = doc[order], pos[order], num[order], block[order]
+    cut = np.flatnonzero(np.diff(block)) + 1
+    by_name = sorted(range(len(names)), key=names.__getitem__)
+    own: dict[int, list[int]] = {}
+    for i in by_name:
+        own.setdefault(int(block_of[i]), []).append(i)
+    rows = []
+    for a, b in zip(np.r_[0, cut], np.r_[cut, len(block)], strict=True) if len(block) else ():
+        i = int(block[a])
+        mine = own[i]
+        rows.append(encode_run(i, doc[a:b], pos[a:b], id_of[num[a:b]]) | {"block_group": i // span, "run_id": run_id, "words": [names[x] for x in mine], "cfs": cf[mine].tolist(), "dfs": df[mine].tolist()})
+    return _batch(rows)
+
+
+def spread(docs: DataFrame) -> DataFrame:
+    """``docs`` over all cores.  Input that has a split or more for each core stays as it lies; less is
+    dealt by ranges of ids."""
+    cores = docs.sparkSession.sparkContext.defaultParallelism
+    files = docs.inputFiles()
+    # a small file is read by one task, however many splits are planned
+    return docs if len(files) >= 4 * cores else docs.repartitionByRange(4 * cores, "doc_id")
+
+
+def code_documents(docs: DataFrame, boundaries: DataFrame, spec: BuildSpec, batch: int = 0, extra: DataFrame | None = None) -> DataFrame:
+    """Segments with fragments of ``docs`` (doc_id, text) and artificial words ``extra`` (doc_id, pos, word).
+
+    No shuffle: each task codes its own documents, a run at a time."""
+    lows = splitters.starts(boundaries)
+    span, memory, grouped = group_span(spec.k, spec.levels), spec.memory, spec.grouped
+    none = F.lit(None).cast("array<int>")
+    src = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), words(F.col("text")).alias("w"), none.alias("p"))
+    if extra is not None:
+        per = extra.groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("pos", "word"))).alias("e"))
+        src = src.unionByName(per.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("e.word").alias("w"), F.col("e.pos").cast("array<int>").alias("p")))
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
 
-def prepare(docs: DataFrame, spec: BuildSpec, extra: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
-    """(occurrences with run_id, boundaries).  ``extra`` are artificial words (doc_id, pos, word)."""
-    run_of = materialise(runs(docs, spec.memory), "runs")
-    occ = occurrences(docs)
+        base, seq = (batch << BATCH_SHIFT) + (TaskContext.get().partitionId() << TASK_SHIFT), 0
+        buffer = RunBuffer(lows, span, grouped)
+        for b in batches:
+            ids, w, p = b.column(0).to_numpy(), b.column(1), b.column(2)
+            lengths = np.asarray(pa.compute.list_value_length(w).to_numpy(zero_copy_only=False), np.int64)
+            plain = np.asarray(p.is_null().to_numpy(zero_copy_only=False))
+            for which in (plain, ~plain):
+                # parts of a batch that fit what is left of the memory limit
+                at = np.flatnonzero(which)
+                while len(at):
+                    room = max(1, int(np.searchsorted(np.cumsum(lengths[at]), memory - buffer.n, "right")))
+                    now, at = at[:room], at[room:]
+                    take = pa.array(now)
+                    given = None if which is plain else p.take(take).flatten().to_numpy().astype(np.int64)
+                    buffer.add(ids[now], lengths[now], w.take(take).flatten(), given)
+                    if buffer.n >= memory:
+                        yield buffer.segments(base + seq)
+                        seq += 1
+        if buffer.n:
+            yield buffer.segments(base + seq)
+
+    return src.mapInArrow(run, FULL)
+
+
+# ---- build -------------------------------------------------------------------
+
+
+def choose_boundaries(docs: DataFrame, spec: BuildSpec, extra: DataFrame | None = None) -> DataFrame:
+    """Boundaries as the spec says; artificial words are few and all take part."""
+    if spec.boundaries == "full":
+        occ = occurrences(docs)
+        occ = occ if extra is None else occ.unionByName(extra.select("doc_id", "pos", "word"))
+        return splitters.from_counts(vocabulary.frequencies(occ), spec.k)
+    if spec.boundaries == "random":
+        sample = splitters.random_sample(occurrences(docs), spec.share, spec.seed)
+    else:
+        sized = docs if "n_chars" in docs.columns else docs.withColumn("n_chars", F.length("text"))
+        s = plan_sample(1e10, max(2, spec.k), spec.slack)
+        sample = splitters.passage_sample(sized, spec.k, s, spec.passages, spec.keep, spec.seed)
+    sample = sample.select("word")
     if extra is not None:
-        occ = occ.unionByName(extra.select("doc_id", "pos", "word"))
-    bounds = materialise(splitters.from_sample(splitters.random_sample(occ, spec.share, spec.seed), spec.k), "bounds")
-    return occ.join(run_of, "doc_id"), bounds
+        sample = sample.unionByName(splitters.random_sample(extra, spec.share, spec.seed).select("word"))
+    return splitters.from_sample(sample, spec.k)
+
+
+def _schema(ddl: str, *more: tuple[str, T.DataType]) -> T.StructType:
+    """``ddl`` with the folders' columns."""
+    return T.StructType([*T.StructType.fromDDL(ddl).fields, *(T.StructField(n, t) for n, t in more)])
+
+
+def write_segments(segments: DataFrame, path: str, batch: int, mode: str = "inplace") -> None:
+    """One batch's segments in folders by block group.
+
+    In place, coded bytes go to their group once.  merge writes the runs first and
+    then reads them, puts them in order by block and writes them again, as the baseline does."""
+    spark = segments.sparkSession
+    with setting(spark, "spark.sql.execution.arrow.maxBytesPerBatch", BATCH_BYTES):
+        if mode == "merge":
+            at = scratch_path(spark, "runs")
+            segments.write.parquet(at)
+            back = spark.read.schema(segments.schema).parquet(at)
+            placed = back.repartitionByRange("block_group", "block_id").sortWithinPartitions("block_group", "block_id", "run_id")
+        else:
+            placed = segments.hint("rebalance", "block_group")
+        placed.write.mode("overwrite").option("compression", "zstd").partitionBy("block_group").parquet(f"{path}/segments/batch={batch}")
+
+
+def write_vocabulary_of(spark: SparkSession, path: str, batch: int, spec: BuildSpec) -> None:
+    """One batch's vocabulary from the fragments of its segments."""
+    stored = spark.read.schema(_schema(FULL.replace("block_group int, ", ""), ("block_group", T.IntegerType()))).parquet(f"{path}/segments/batch={batch}")
+    one = stored.select("block_id", F.explode(F.arrays_zip("words", "cfs", "dfs")).alias("e"))
+    per = one.groupBy(F.col("e.words").alias("word"), "block_id").agg(F.sum("e.cfs").alias("cf"), F.sum("e.dfs").alias("df"))
+    per = per.select("word", "cf", "df", vocabulary.word_id(spec.ids).alias("word_id"), "block_id")
+    vocabulary.write_vocabulary(per, f"{path}/vocabulary/batch={batch}")
+
+
+def commit(spark: SparkSession, path: str, batch: int, docs: int, segments: int, postings: int) -> None:
+    """Makes a batch part of the index."""
+    row = spark.createDataFrame([(docs, segments, postings)], "docs bigint, segments bigint, postings bigint")
+    row.coalesce(1).write.mode("overwrite").parquet(f"{path}/commits/batch={batch}")
 
 
-def build(docs: DataFrame, path: str, spec: BuildSpec = BuildSpec(), extra: DataFrame | None = None) -> BlockIndex:
-    """Write an index of ``docs`` (doc_id, text) to the folder ``path``."""
+def counted(spark: SparkSession, path: str, batch: int) -> tuple[int, int, int]:
+    seg = spark.read.schema(_schema(FULL.replace("block_group int, ", ""), ("block_group", T.IntegerType()))).parquet(f"{path}/segments/batch={batch}")
+    r = seg.agg(F.count(F.lit(1)), F.coalesce(F.sum("n_postings"), F.lit(0))).first()
+    return spark.read.schema("doc_id bigint").parquet(f"{path}/docs/batch={batch}").count(), r[0], r[1]
+
+
+def write_batch(docs: DataFrame, path: str, spec: BuildSpec, boundaries: DataFrame, batch: int, extra: DataFrame | None = None) -> int:
+    """Segments, vocabulary, document ids and at last the commit of one batch; returns its segments.
+
+    Every part is overwritten if it is there without a commit, so a crash and a retry leave one copy."""
     spark = docs.sparkSession
-    occ, bounds = prepare(docs, spec, extra)
-    bounds.coalesce(1).write.parquet(f"{path}/boundaries")
-    postings = splitters.assign_by_search(occ, bounds).select("block_id", "run_id", "doc_id", "pos", vocabulary.word_id(spec.ids).alias("word_id"))
-    segments = encode(postings, spec.k, spec.levels)
-    if spec.mode == "merge":
-        at = scratch_path(spark, "runs")
-        segments.write.partitionBy("run_id").parquet(at)
-        back = spark.read.parquet(at).select(*[c.split()[0] for c in SEGMENT.split(", ")])
-        segments = back.repartitionByRange("block_group", "block_id").sortWithinPartitions("block_group", "block_id", "run_id")
-    segments.write.partitionBy("block_group").parquet(f"{path}/segments")
-    words_seen = vocabulary.frequencies(occ).withColumn("word_id", vocabulary.word_id(spec.ids))
-    splitters.assign_by_search(words_seen, bounds).repartitionByRange("word").sortWithinPartitions("word").write.option("compression", "zstd").parquet(f"{path}/vocabulary")
-    return BlockIndex(spark, path)
+    if spec.layout == "by_block":
+        run_of = materialise(runs(docs, spec.memory), "runs").withColumn("run_id", F.lit(batch << BATCH_SHIFT) + F.col("run_id"))
+        occ = occurrences(docs)
+        occ = occ if extra is None else occ.unionByName(extra.select("doc_id", "pos", "word"))
+        placed = splitters.assign_by_search(occ.join(run_of, "doc_id"), boundaries)
+        coded = encode(placed.select("block_id", "run_id", "doc_id", "pos", vocabulary.word_id(spec.ids).alias("word_id")), spec.k, spec.levels)
+        per = placed.groupBy("run_id", "block_id", "word", "doc_id").agg(F.count(F.lit(1)).alias("n"))
+        per = per.groupBy("run_id", "block_id", "word").agg(F.sum("n").alias("cf"), F.count(F.lit(1)).alias("df"))
+        frag = per.groupBy("run_id", "block_id").agg(F.array_sort(F.collect_list(F.struct("word", "cf", "df"))).alias("e"))
+        frag = frag.select("run_id", "block_id", F.col("e.word").alias("words"), F.col("e.cf").alias("cfs"), F.col("e.df").alias("dfs"))
+        segments = coded.join(frag, ["run_id", "block_id"]).select(*COLUMNS, "words", "cfs", "dfs")
+    else:
+        segments = code_documents(spread(docs), boundaries, spec, batch, extra)
+        if spec.ids != "hash60":
+            raise ValueError("by_document codes portable ids; use layout by_block for hash64")
+    write_segments(segments, path, batch, spec.mode)
+    write_vocabulary_of(spark, path, batch, spec)
+    docs.select(F.col("doc_id").cast("bigint").alias("doc_id")).write.mode("overwrite").parquet(f"{path}/docs/batch={batch}")
+    found = counted(spark, path, batch)
+    commit(spark, path, batch, *found)
+    return found[1]
+
+
+def build(docs: DataFrame, path: str, spec: BuildSpec = BuildSpec(), extra: DataFrame | None = None, boundaries: DataFrame | None = None) -> BlockIndex:
+    """Write an index of ``docs`` (doc_id, text) to the folder ``path``.
+
+    Null texts have no words; an empty collection gives an index without segments."""
+    chosen = boundaries if boundaries is not None else choose_boundaries(docs, spec, extra)
+    chosen.coalesce(1).write.parquet(f"{path}/boundaries")
+    bounds = docs.sparkSession.read.schema(chosen.schema).parquet(f"{path}/boundaries")
+    write_batch(docs, path, spec, bounds, 0, extra)
+    return BlockIndex(docs.sparkSession, path)
 
 
 class BlockIndex:
-    """A stored index.  Boundaries (k rows) are held by the driver for pruning."""
+    """A stored index, as its commits stand.  Boundaries (k rows) and commits (one row a batch) are held by the driver.
+
+    ``recent`` are documents (doc_id, text) not written yet; queries see them, new words included."""
 
     def __init__(self, spark: SparkSession, path: str, recent: DataFrame | None = None):
-        self.spark, self.path = spark, path
-        self.segments = spark.read.parquet(f"{path}/segments")
-        self.vocabulary = spark.read.parquet(f"{path}/vocabulary")
-        self.boundaries = spark.read.parquet(f"{path}/boundaries")
+        self.spark, self.path, self.recent = spark, path, recent
+        self.commits = spark.read.schema("docs bigint, segments bigint, postings bigint, batch int").parquet(f"{path}/commits").collect()
+        self.batches = sorted(r["batch"] for r in self.commits)
+        read = lambda name, ddl, *more: spark.read.schema(_schema(ddl, *more, ("batch", T.IntegerType()))).parquet(f"{path}/{name}").filter(F.col("batch").isin(self.batches or [-1]))
+        self.segments = read("segments", FULL.replace("block_group int, ", ""), ("block_group", T.IntegerType()))
+        self.fragments = read("vocabulary", "word string, cf bigint, df bigint, word_id bigint, block_id int")
+        self.docs = read("docs", "doc_id bigint")
+        self.boundaries = spark.read.schema("block_id int, lo string, hi string").parquet(f"{path}/boundaries")
         self.lows = splitters.starts(self.boundaries)
-        self.groups = {r["block_id"]: r["block_group"] for r in self.segments.select("block_id", "block_group").distinct().collect()}
-        #: postings of documents not yet written, searchable at once
-        self.recent = recent
 
-    def postings(self, blocks: list[int] | None = None) -> DataFrame:
-        """Postings of some blocks: whole folders and row groups of others are not read."""
-        s = self.segments
-        if blocks is not None:
-            s = s.filter(F.col("block_group").isin(sorted({self.groups[b] for b in blocks if b in self.groups}) or [-1]) & F.col("block_id").isin(blocks or [-1]))
-        out = decode(s).select("block_id", "doc_id", "pos", "word_id")
+    @property
+    def parts(self) -> list[BlockIndex]:
+        return [self]
+
+    @property
+    def vocabulary(self) -> DataFrame:
+        """(word, word_id, cf, df) with one row a word: the batches' fragments are added up."""
+        out = self.fragments.select("word", "word_id", "cf", "df")
         if self.recent is not None:
-            more = self.recent if blocks is None else self.recent.filter(F.col("block_id").isin(blocks or [-1]))
-            out = out.unionByName(more.select(*out.columns))
-        return out
+            out = out.unionByName(vocabulary.frequencies(self.recent_occurrences()).select("word", vocabulary.word_id().alias("word_id"), "cf", "df"))
+        elif len(self.batches) < 2:
+            return out
+        return out.groupBy("word", "word_id").agg(F.sum("cf").alias("cf"), F.sum("df").alias("df"))
+
+    def recent_occurrences(self) -> DataFrame:
+        """Occurrences of recent documents that no commit has (inserts only)."""
+        return occurrences(self.recent.join(self.docs.select("doc_id"), "doc_id", "left_anti"))
+
+    def n_docs(self) -> int:
+        return sum(r["docs"] for r in self.commits) + (0 if self.recent is None else self.recent.join(self.docs.select("doc_id"), "doc_id", "left_anti").count())
+
+    def stored(self, blocks: list[int] | None = None) -> DataFrame:
+        """Segments of some blocks: whole folders and row groups of others are not read."""
+        if blocks is None:
+            return self.segments
+        mine = F.col("block_id").isin(blocks or [-1])
+        groups = [r[0] for r in self.segments.filter(mine).select("block_group").distinct().collect()] if len(blocks) <= 64 else None
+        return self.segments.filter(mine) if groups is None else self.segments.filter(F.col("block_group").isin(groups or [-1]) & mine)
+
+    def postings(self, blocks: list[int] | None = None) -> DataFrame:
+        """(block_id, doc_id, pos, word_id) as stored."""
+        return decode(self.stored(blocks)).select("block_id", "doc_id", "pos", "word_id")
 
     def manifest(self) -> DataFrame:
         """(block_group, block_id, run_id, n_postings, bits), without reading any stream."""
@@ -162,6 +438,23 @@ class BlockIndex:
         return self.segments.select("block_group", "block_id", "run_id", "n_postings", bits.alias("bits"))
 
 
+class ManyIndexes:
+    """Several indexes over shares of the documents, asked as one: each answers for its own and answers are merged."""
+
+    def __init__(self, parts: list[BlockIndex]):
+        self.parts, self.spark = parts, parts[0].spark
+
+    @property
+    def vocabulary(self) -> DataFrame:
+        out = self.parts[0].vocabulary
+        for p in self.parts[1:]:
+            out = out.unionByName(p.vocabulary)
+        return out.groupBy("word", "word_id").agg(F.sum("cf").alias("cf"), F.sum("df").alias("df"))
+
+    def n_docs(self) -> int:
+        return sum(p.n_docs() for p in self.parts)
+
+
 def ledger(manifest: DataFrame) -> DataFrame:
     """Counted work of a build: runs, segments written (one seek each), postings and bits."""
     return manifest.agg(F.countDistinct("run_id").alias("runs"), F.count(F.lit(1)).alias("seeks"), F.sum("n_postings").alias("postings"), F.sum("bits").alias("bits"))
@@ -172,21 +465,6 @@ def run_sizes(occ_blocks: DataFrame) -> DataFrame:
     return occ_blocks.groupBy("run_id", "block_id").agg(F.count(F.lit(1)).alias("postings"))
 
 
-def peak_space(sizes: DataFrame, estimate: DataFrame | None = None) -> DataFrame:
-    """(mode, peak, final): postings on disk at the worst moment and at the end, by way of building.
-
-    merge keeps all runs until the merged copy is whole; in place holds what is written and
-    what slots reserve beyond it (``estimate``: block_id, slot)."""
-    final = sizes.agg(F.sum("postings").alias("final"))
-    merge = final.select(F.lit("merge").alias("mode"), (2 * F.col("final")).alias("peak"), "final")
-    if estimate is None:
-        inplace = final.select(F.lit("inplace").alias("mode"), F.col("final").alias("peak"), "final")
-    else:
-        per = sizes.groupBy("block_id").agg(F.sum("postings").alias("used")).join(estimate, "block_id", "left")
-        inplace = per.agg(F.sum(F.greatest(F.col("used"), F.coalesce("slot", F.lit(0)))).alias("peak"), F.sum("used").alias("final")).select(F.lit("inplace").alias("mode"), "peak", "final")
-    return merge.unionByName(inplace)
-
-
 def estimated_slots(sample_sizes: DataFrame, scale: float) -> DataFrame:
     """(block_id, slot): block sizes from sampled documents, scaled to the collection, one at least."""
     return sample_sizes.select("block_id", F.greatest(F.lit(1), F.round(F.col("postings") * scale)).cast("bigint").alias("slot"))

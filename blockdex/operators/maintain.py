@@ -9,13 +9,14 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions.text import occurrences
 from ..scratch import materialise
-from . import splitters, vocabulary
-from .build import BlockIndex, BuildSpec, decode, encode
+from . import splitters
+from .build import FULL, BlockIndex, BuildSpec, commit, counted, decode_run, group_span, portable_id, segment_rows, write_batch, write_segments, write_vocabulary_of
 
 
 def _running(per: DataFrame) -> DataFrame:
@@ -111,41 +112,69 @@ def block_in_place(per: DataFrame, slack: float = 2.0, max_full: int = 10) -> Da
     return rows.select("step", F.lit(0).cast("bigint").alias("read"), F.col("added").alias("written"), "seeks", "newly_full", (F.col("newly_full") >= max_full).alias("rebuild"))
 
 
-def append_batch(spark: SparkSession, path: str, batch: DataFrame, run_id: int, spec: BuildSpec) -> int:
-    """Append documents to a stored index as one run with its present boundaries.
+def append_batch(spark: SparkSession, path: str, docs: DataFrame, batch: int, spec: BuildSpec) -> int:
+    """Append documents to a stored index as batch ``batch`` (1 or more), with its present boundaries.
 
-    Documents that the index knows are left out (inserts only), and a run that is already
-    there is not written again, so a repeated batch changes nothing.  Returns segments written."""
+    Documents that the index knows are left out (inserts only): their ids are read, no posting
+    is.  A batch that is committed is not written again, and one without a commit is
+    overwritten, so repeats and crashes change nothing.  Returns segments written."""
+    if batch < 1:
+        raise ValueError("batch 0 is the build")
     ix = BlockIndex(spark, path)
-    if ix.segments.filter(F.col("run_id") == run_id).limit(1).count():
+    if batch in ix.batches:
         return 0
-    known = ix.postings().select("doc_id").distinct()
-    # written out first: an append refreshes every plan that reads the folder
-    occ = materialise(occurrences(batch.join(known, "doc_id", "left_anti")), "batch")
-    rows = splitters.assign_by_search(occ, ix.boundaries).select("block_id", F.lit(run_id).alias("run_id"), "doc_id", "pos", vocabulary.word_id(spec.ids).alias("word_id"))
-    seg = materialise(encode(rows, spec.k, spec.levels), "segments")
-    fresh = vocabulary.frequencies(occ).withColumn("word_id", vocabulary.word_id(spec.ids))
-    fresh = materialise(splitters.assign_by_search(fresh, ix.boundaries), "words")
-    fresh.select(*ix.vocabulary.columns).write.mode("append").option("compression", "zstd").parquet(f"{path}/vocabulary")
-    # segments last: they are what marks the run as done
-    seg.write.partitionBy("block_group").mode("append").parquet(f"{path}/segments")
-    return seg.count()
+    new = materialise(docs.join(ix.docs.select("doc_id"), "doc_id", "left_anti").select("doc_id", "text"), "batch")
+    return write_batch(new, path, spec, ix.boundaries, batch)
+
+
+def recoded(segments: DataFrame, lows: list[str], span: int) -> DataFrame:
+    """Segments with fragments, cut at other boundaries.  A run is one task call, as large as the memory limit let it grow;
+    its words come with it, so nothing is joined."""
+
+    def run(key: tuple, t: pa.Table) -> pa.Table:
+        rows = t.to_pylist()
+        df: dict[str, int] = {}
+        for r in rows:
+            for w, n in zip(r["words"], r["dfs"], strict=True):
+                df[w] = df.get(w, 0) + n
+        names = list(df)
+        ids = np.fromiter(map(portable_id, names), np.int64, len(names))
+        order = np.argsort(ids)
+        doc, pos, word = (np.concatenate(x) for x in zip(*(decode_run(r) for r in rows), strict=True))
+        num = order[np.searchsorted(ids[order], word)]
+        return pa.Table.from_batches([segment_rows(doc, pos, num, names, np.array(list(df.values())), lows, span, key[0].as_py())])
+
+    return segments.select(*[c for c in segments.columns if c != "batch"]).groupBy("run_id").applyInArrow(run, FULL)
 
 
 def rebuild(spark: SparkSession, path: str, to: str, spec: BuildSpec) -> BlockIndex:
-    """A new generation with boundaries recomputed from merged word counts; texts are not read."""
+    """A new generation in the folder ``to``, all batches in one, with boundaries recomputed from
+    merged word counts; texts are not read."""
     ix = BlockIndex(spark, path)
-    vocab = ix.vocabulary.groupBy("word", "word_id").agg(F.sum("cf").alias("cf"), F.sum("df").alias("df"))
-    bounds = splitters.from_counts(vocab, spec.k)
+    bounds = splitters.from_counts(ix.vocabulary, spec.k)
     bounds.coalesce(1).write.parquet(f"{to}/boundaries")
-    placed = splitters.assign_by_search(vocab, spark.read.parquet(f"{to}/boundaries"))
-    placed.repartitionByRange("word").sortWithinPartitions("word").write.option("compression", "zstd").parquet(f"{to}/vocabulary")
-    now = spark.read.parquet(f"{to}/vocabulary").select("word_id", F.col("block_id").alias("new_block"))
-    rows = decode(ix.segments).join(now, "word_id").select(F.col("new_block").alias("block_id"), "run_id", "doc_id", "pos", "word_id")
-    encode(rows, spec.k, spec.levels).write.partitionBy("block_group").parquet(f"{to}/segments")
+    lows = splitters.starts(spark.read.schema("block_id int, lo string, hi string").parquet(f"{to}/boundaries"))
+    write_segments(recoded(ix.segments, lows, group_span(spec.k, spec.levels)), to, 0)
+    write_vocabulary_of(spark, to, 0, spec)
+    ix.docs.select("doc_id").write.mode("overwrite").parquet(f"{to}/docs/batch=0")
+    commit(spark, to, 0, *counted(spark, to, 0))
     return BlockIndex(spark, to)
 
 
+def append_or_rebuild(spark: SparkSession, path: str, to: str, docs: DataFrame, batch: int, spec: BuildSpec, slack: float = 2.0, max_full: int = 10, growth: float = 1.5) -> str:
+    """Append a batch; then, if ``rebuild_due`` says so, rebuild into ``to``.  Returns the folder in use."""
+    append_batch(spark, path, docs, batch, spec)
+    ix = BlockIndex(spark, path)
+    base = next(r["postings"] for r in ix.commits if r["batch"] == 0)
+    now = sum(r["postings"] for r in ix.commits)
+    sizes = ix.segments.groupBy("block_id").agg(F.sum(F.when(F.col("batch") == 0, F.col("n_postings")).otherwise(0)).alias("base"), F.sum("n_postings").alias("size"))
+    full = sizes.filter(F.col("size") > slack * F.col("base")).count()
+    if not rebuild_due(base, now, full, growth, max_full):
+        return path
+    rebuild(spark, path, to, spec)
+    return to
+
+
 def rebuild_due(indexed_at_last: int, now: int, full_blocks: int, growth: float = 1.5, max_full: int = 10) -> bool:
     return full_blocks >= max_full or now >= math.ceil(growth * indexed_at_last)
 

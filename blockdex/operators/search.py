@@ -9,7 +9,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.text import words
-from .build import BlockIndex
+from .build import BlockIndex, ManyIndexes
 from .vocabulary import word_id
 
 TOP = "\U0010ffff"
@@ -21,7 +21,7 @@ def parse(term: str) -> tuple[str, bool]:
 
 
 def blocks_of(ix: BlockIndex, term: str) -> list[int]:
-    """Blocks whose word range meets a term, by two binary searches on the driver."""
+    """Blocks of one index whose word range meets a term, by two binary searches on the driver."""
     word, prefix = parse(term)
     a = bisect_right(ix.lows, word) - 1
     b = bisect_right(ix.lows, word + TOP) - 1 if prefix else a
@@ -33,19 +33,36 @@ def _matches(term: str) -> Column:
     return F.col("word").startswith(word) if prefix else F.col("word") == word
 
 
-def hits(ix: BlockIndex, terms: list[str]) -> DataFrame:
+def _any(terms: list[str]) -> Column:
+    return reduce(lambda a, b: a | b, (_matches(t) for t in terms))
+
+
+def hits(ix: BlockIndex | ManyIndexes, terms: list[str]) -> DataFrame:
     """(word, doc_id, pos) of every occurrence of any term.  Only the terms' blocks are read,
-    and of the vocabulary only the rows that the word ranges let through."""
-    blocks = sorted({b for t in terms for b in blocks_of(ix, t)})
-    vocab = ix.vocabulary.filter(reduce(lambda a, b: a | b, (_matches(t) for t in terms))).select("word", "word_id")
-    return ix.postings(blocks).join(vocab, "word_id").select("word", "doc_id", "pos")
+    and of the vocabulary only the rows that the word ranges let through; documents not
+    written yet are searched as they are.  Several indexes answer each for its own documents."""
+    out = None
+    for p in ix.parts:
+        blocks = sorted({b for t in terms for b in blocks_of(p, t)})
+        # a word known from several batches has a row for each: one is enough
+        vocab = p.fragments.filter(_any(terms)).select("word", "word_id").distinct()
+        found = p.postings(blocks).join(vocab, "word_id").select("word", "doc_id", "pos")
+        if p.recent is not None:
+            found = found.unionByName(p.recent_occurrences().filter(_any(terms)).select("word", "doc_id", "pos"))
+        out = found if out is None else out.unionByName(found)
+    return out
 
 
-def word_query(ix: BlockIndex, word: str) -> DataFrame:
-    """(doc_id, tf) of documents with a word; the id is a hash, so the vocabulary is not read."""
+def word_query(ix: BlockIndex | ManyIndexes, word: str) -> DataFrame:
+    """(doc_id, tf) of documents with a word; its id is a hash, so the vocabulary is not read."""
+    out = None
     ids = ix.spark.range(1).select(word_id(word=F.lit(word.lower())).alias("i"))
-    rows = ix.postings(blocks_of(ix, word)).join(F.broadcast(ids), F.col("word_id") == F.col("i"))
-    return rows.groupBy("doc_id").agg(F.count(F.lit(1)).alias("tf"))
+    for p in ix.parts:
+        rows = p.postings(blocks_of(p, word)).join(F.broadcast(ids), F.col("word_id") == F.col("i")).select("doc_id")
+        if p.recent is not None:
+            rows = rows.unionByName(p.recent_occurrences().filter(_matches(word)).select("doc_id"))
+        out = rows if out is None else out.unionByName(rows)
+    return out.groupBy("doc_id").agg(F.count(F.lit(1)).alias("tf"))
 
 
 def prefix_query(ix: BlockIndex, prefix: str) -> DataFrame:
@@ -94,11 +111,11 @@ def expand_query(ix: BlockIndex, groups: list[list[str]]) -> DataFrame:
     return and_query(ix, groups)
 
 
-def similar_words(vocab: DataFrame, word: str, distance: int | None = None) -> DataFrame:
-    """(word, cf, distance) of words within an edit distance, counted in letters of any script; lengths are compared first."""
+def similar_words(vocab: DataFrame, word: str, distance: int | None = None, *more: str) -> DataFrame:
+    """(word, cf, distance, more columns...) of words within an edit distance, counted in letters of any script; lengths are compared first."""
     d = distance if distance is not None else (1 if len(word) <= 5 else 2)
     near = vocab.filter(F.length("word").between(len(word) - d, len(word) + d))
-    return near.withColumn("distance", F.levenshtein("word", F.lit(word))).filter(F.col("distance") <= d).select("word", "cf", "distance")
+    return near.withColumn("distance", F.levenshtein("word", F.lit(word))).filter(F.col("distance") <= d).select("word", "cf", "distance", *more)
 
 
 def deletions(word: Column, most: int = 1) -> Column:
@@ -119,11 +136,21 @@ def similar_words_join(vocab: DataFrame, queries: DataFrame, distance: int = 1)
     return q.join(v, "form").filter(F.levenshtein("query", "word") <= distance).select("query", "word").distinct()
 
 
-def fuzzy_query(ix: BlockIndex, word: str, distance: int | None = None, among: Column | None = None) -> DataFrame:
-    """(doc_id) of documents with a word like ``word``, of those words that ``among`` lets through."""
-    vocab = ix.vocabulary if among is None else ix.vocabulary.filter(among)
-    near = [r["word"] for r in similar_words(vocab, word, distance).orderBy("word").collect()]
-    return or_query(ix, near) if near else ix.spark.createDataFrame([], "doc_id bigint")
+def fuzzy_query(ix: BlockIndex | ManyIndexes, word: str, distance: int | None = None, among: Column | None = None) -> DataFrame:
+    """(doc_id) of documents with a word like ``word``, of those words that ``among`` lets through.
+
+    The like words stay a table, however many; the driver learns only which blocks (k at most) hold them."""
+    out = None
+    for p in ix.parts:
+        words_ = p.fragments if among is None else p.fragments.filter(among)
+        near = similar_words(words_, word, distance, "word_id", "block_id").distinct()
+        blocks = [r[0] for r in near.select("block_id").distinct().collect()]
+        rows = p.postings(blocks).join(near.select("word_id").distinct(), "word_id", "left_semi").select("doc_id")
+        if p.recent is not None:
+            new = p.recent_occurrences().withColumn("cf", F.lit(1))
+            rows = rows.unionByName(similar_words(new if among is None else new.filter(among), word, distance, "doc_id").select("doc_id"))
+        out = rows if out is None else out.unionByName(rows)
+    return out.distinct()
 
 
 def phrase_query(ix: BlockIndex, phrase: str) -> DataFrame:
@@ -166,14 +193,12 @@ def snippet(docs: DataFrame, word: str, around: int = 3) -> DataFrame:
 
 def query_cost(ix: BlockIndex, terms: list[str]) -> DataFrame:
     """(term, blocks, scanned, list_postings): postings read in blocks, and of the terms' own lists."""
-    out = None
-    for t in terms:
-        bl = blocks_of(ix, t)
-        scanned = ix.manifest().filter(F.col("block_id").isin(bl)).agg(F.coalesce(F.sum("n_postings"), F.lit(0)).alias("scanned"))
-        own = ix.vocabulary.filter(_matches(t)).agg(F.coalesce(F.sum("cf"), F.lit(0)).alias("list_postings"))
-        row = scanned.crossJoin(F.broadcast(own)).select(F.lit(t).alias("term"), F.lit(len(bl)).alias("blocks"), "scanned", "list_postings")
-        out = row if out is None else out.unionByName(row)
-    return out
+    asked = ix.spark.createDataFrame([(t, b) for t in terms for b in blocks_of(ix, t)], "term string, block_id int")
+    per = ix.manifest().groupBy("block_id").agg(F.sum("n_postings").alias("n"))
+    scanned = asked.join(per, "block_id", "left").groupBy("term").agg(F.count(F.lit(1)).alias("blocks"), F.coalesce(F.sum("n"), F.lit(0)).alias("scanned"))
+    lists = F.array(*[F.when(_matches(t), F.lit(t)) for t in terms])
+    own = ix.fragments.filter(_any(terms)).select(F.explode(F.filter(lists, lambda x: x.isNotNull())).alias("term"), "cf").groupBy("term").agg(F.sum("cf").alias("list_postings"))
+    return scanned.join(own, "term", "left").select("term", "blocks", "scanned", F.coalesce("list_postings", F.lit(0)).alias("list_postings"))
 
 
 # ---- relations and triples as words --------------------------------------------
@@ -199,15 +224,26 @@ def join_rows(left: DataFrame, left_attribute: str, right: DataFrame, right_attr
 
 
 def match_patterns(triples: DataFrame, patterns: list[tuple[str, str, str]]) -> DataFrame:
-    """Bindings of variables (names that begin with ?) for which all patterns are triples."""
-    out: DataFrame | None = None
-    for s, p, o in patterns:
-        rows = triples
-        for col, term in (("s", s), ("p", p), ("o", o)):
-            if not term.startswith("?"):
-                rows = rows.filter(F.col(col) == term)
-        names = {t: F.col(c).alias(t[1:]) for c, t in (("s", s), ("p", p), ("o", o)) if t.startswith("?")}
-        rows = rows.select(*names.values())
-        shared = [n[1:] for n in names if out is not None and n[1:] in out.columns]
-        out = rows if out is None else out.join(rows, shared)
+    """Bindings of variables (names that begin with ?) for which all patterns are triples.
+
+    Patterns are joined from the one with fewest triples on, each next one sharing a variable if
+    any does; their counts are taken in one pass."""
+    def tests(pattern: tuple[str, str, str]) -> Column:
+        return reduce(lambda a, b: a & b, (F.col(c) == t for c, t in zip("spo", pattern, strict=True) if not t.startswith("?")), F.lit(True))
+
+    size = triples.agg(*[F.count_if(tests(p)).alias(f"n{k}") for k, p in enumerate(patterns)]).first()
+    names = [{t[1:] for t in p if t.startswith("?")} for p in patterns]
+    left, known, out = set(range(len(patterns))), set(), None
+    while left:
+        now = min(left, key=lambda k: (not names[k] & known if known else False, size[k], k))
+        left.remove(now)
+        terms: dict[str, str] = {}
+        rows = triples.filter(tests(patterns[now]))
+        for c, t in zip("spo", patterns[now], strict=True):
+            if t.startswith("?"):
+                rows = rows.filter(F.col(c) == F.col(terms[t])) if t in terms else rows
+                terms.setdefault(t, c)
+        rows = rows.select(*[F.col(c).alias(t[1:]) for t, c in terms.items()])
+        out = rows if out is None else out.join(rows, sorted(names[now] & known)) if names[now] & known else out.crossJoin(rows)
+        known |= names[now]
     return out.distinct()

@@ -53,10 +53,25 @@ def _open_first(cuts: DataFrame) -> DataFrame:
     return cuts.crossJoin(F.broadcast(low)).select(F.when(F.col("lo") == F.col("_low"), "").otherwise(F.col("lo")).alias("lo"))
 
 
-def from_sample(sample: DataFrame, k: int) -> DataFrame:
+#: Distinct sampled words that the driver cuts by itself; a larger sample is cut in a distributed way, with the same result.
+DRIVER_WORDS = 1_000_000
+
+
+def from_sample(sample: DataFrame, k: int, driver_words: int = DRIVER_WORDS) -> DataFrame:
     """Boundaries from sampled occurrences (column word): every s-th word of the sorted sample
     opens a block, s = sampled / k.  Works on the sample's word counts, not on its rows."""
-    cum = materialise(cumulative(sample.groupBy("word").agg(F.count(F.lit(1)).alias("cf"))), "sample")
+    spark = sample.sparkSession
+    counts = sample.groupBy("word").agg(F.count(F.lit(1)).alias("cf"))
+    few = counts.limit(driver_words + 1).collect()
+    if len(few) <= driver_words:
+        s, cum, lows = sum(r["cf"] for r in few) // k, 0, {""}
+        for r in sorted(few, key=lambda r: r["word"]):
+            before, cum = cum, cum + r["cf"]
+            if not s or min(cum // s, k - 1) > min(before // s, k - 1):
+                lows.add(r["word"])
+        lows = sorted(lows)
+        return spark.createDataFrame([(i, lo, hi) for i, (lo, hi) in enumerate(zip(lows, [*lows[1:], None]))], "block_id int, lo string, hi string")
+    cum = materialise(cumulative(counts), "sample")
     m = cum.agg(F.coalesce(F.max("cum"), F.lit(0))).first()[0]
     s = m // k
     if not s:
@@ -65,7 +80,7 @@ def from_sample(sample: DataFrame, k: int) -> DataFrame:
         # the word at sorted place j (from 1) is a cut if j is a multiple of s, but not the k-th
         reached = lambda c: F.least(F.floor(c / s), F.lit(k - 1))
         cuts = cum.filter(reached(F.col("cum")) > reached(F.col("cum") - F.col("cf"))).select(F.col("word").alias("lo"))
-    return _table(cuts.unionByName(cum.sparkSession.createDataFrame([("",)], "lo string")))
+    return _table(cuts.unionByName(spark.createDataFrame([("",)], "lo string")))
 
 
 def random_sample(occ: DataFrame, share: float, seed: int = 42) -> DataFrame:
@@ -102,6 +117,23 @@ def area_sample(docs: DataFrame, k: int, s: int, passages: int = 5000, keep: flo
     return occ.filter(keep_share(keep, seed, F.col("passage"), F.col("pos")))
 
 
+def passage_sample(docs: DataFrame, k: int, s: int, passages: int = 5000, keep: float = 0.1, seed: int = 42, weight: str = "n_chars") -> DataFrame:
+    """(doc_id, pos, word) like ``area_sample``, with about ``passages`` passages, in one scan without a join.
+
+    A document draws its own number of passages, on average in proportion to ``weight``;
+    those that draw none are dropped before they are tokenised."""
+    length = max(1, round(s * k / (passages * keep)))
+    w = F.greatest(F.col(weight).cast("bigint"), F.lit(0))
+    total = docs.agg(F.coalesce(F.sum(w), F.lit(0))).first()[0]
+    u = F.pmod(hash60(str(seed), F.lit("area"), F.col("doc_id")), F.lit(1 << 40)) / float(1 << 40)
+    drawn = docs.select("doc_id", "text", F.floor(w * (passages / max(1, total)) + u).cast("int").alias("n")).filter("n > 0")
+    texts = drawn.select("doc_id", words(F.col("text")).alias("w"), F.explode(F.sequence(F.lit(1), F.col("n"))).alias("passage")).filter(F.size("w") > 0)
+    first = F.pmod(hash60(str(seed), F.lit("start"), F.col("doc_id"), F.col("passage")), F.size("w")).cast("int")
+    cut = texts.select("doc_id", "passage", first.alias("first"), F.slice("w", first + 1, F.lit(length)).alias("w"))
+    occ = cut.select("doc_id", "passage", "first", F.posexplode("w").alias("p", "word")).select("doc_id", "passage", (F.col("first") + F.col("p") + 1).alias("pos"), "word")
+    return occ.filter(keep_share(keep, seed, F.col("doc_id"), F.col("passage"), F.col("pos"))).select("doc_id", "pos", "word")
+
+
 def sample_documents(docs: DataFrame, share: float, seed: int = 42) -> DataFrame:
     return docs.filter(keep_share(share, seed, F.col("doc_id")))
 

@@ -59,7 +59,8 @@ def split_ratio(occ: DataFrame, parts: int) -> DataFrame:
 
 
 def write_vocabulary(vocab: DataFrame, path: str, codec: str = "zstd") -> None:
-    vocab.repartitionByRange("word").sortWithinPartitions("word").write.option("compression", codec).parquet(path)
+    """A vocabulary file of its own, in word order, compressed: zstd, or gzip."""
+    vocab.repartitionByRange("word").sortWithinPartitions("word").write.mode("overwrite").option("compression", codec).parquet(path)
 
 
 def bounded(per_run: DataFrame, runs: int, limit: int, spill_share: float = 0.1) -> tuple[DataFrame, list[dict]]:

@@ -69,17 +69,23 @@ def _docs(spark, d) -> DataFrame:
 
 
 def _occs(spark, d) -> DataFrame:
-    return occurrences(collection(spark, d))
+    return occurrences(build.spread(collection(spark, d)))
 
 
 def _vocab(spark, d) -> DataFrame:
     return vocabulary.frequencies(_occs(spark, d))
 
 
+_COUNTED: dict[tuple, tuple[DataFrame, DataFrame]] = {}
+
+
 def _full(spark, d, k=K) -> tuple[DataFrame, DataFrame]:
-    """(vocabulary, full-pass boundaries)."""
-    v = materialise(_vocab(spark, d), "vocab")
-    return v, materialise(splitters.from_counts(v, k), "bounds")
+    """(vocabulary, full-pass boundaries), made once a session for a folder."""
+    key = (spark.sparkContext.applicationId, d, k)
+    if key not in _COUNTED:
+        v = materialise(_vocab(spark, d), "vocab")
+        _COUNTED[key] = v, materialise(splitters.from_counts(v, k), "bounds")
+    return _COUNTED[key]
 
 
 def _postings(spark, d, k=K) -> DataFrame:
@@ -660,10 +666,24 @@ def seek_model(spark, d):
     return _rows(spark, [{"size_mb": s, "random_ms": formulas.seek_ms(s), "equidistant_ms": formulas.seek_ms(s, 1)} for s in formulas.SEEK_MS])
 
 
-def _index(spark, d, mode="inplace", extra=None, k=K) -> build.BlockIndex:
-    docs = _docs(spark, d)
-    n = measures.token_counts(docs).agg(F.sum("n")).first()[0] or 0
-    return build.build(docs, scratch_path(spark, "index"), BuildSpec(k=k, memory=max(1, -(-n // 4)), mode=mode), extra)
+_BUILT: dict[tuple, build.BlockIndex] = {}
+
+
+def _build(spark, d, extra=None, k=K, **spec) -> build.BlockIndex:
+    docs = table(spark, d, "documents").select("doc_id", "text", "n_chars")
+    return build.build(docs, scratch_path(spark, "index"), BuildSpec(k=k, passages=500, **spec), extra)
+
+
+def _index(spark, d, faceted: bool = False, **spec) -> build.BlockIndex:
+    """One index of a folder's documents for all queries of a session."""
+    key = (spark.sparkContext.applicationId, d, faceted, *sorted(spec.items()))
+    if key not in _BUILT:
+        extra = None
+        if faceted:
+            docs = table(spark, d, "documents").join(table(spark, d, "labels").groupBy("doc_id").agg(F.max("quality").alias("quality")), "doc_id", "left")
+            extra = search.facet_words(docs, ["lang", "source", "quality"])
+        _BUILT[key] = _build(spark, d, extra, **spec)
+    return _BUILT[key]
 
 
 _INDEXED = f"{_VOCAB} select {_h60('word')} as word_id, cf as n, first as first from (select word, count(*) as cf, min(doc_id * 1048576 + pos) as first from occ group by word)"
@@ -675,12 +695,35 @@ def _indexed(ix: build.BlockIndex) -> DataFrame:
 
 @query(_INDEXED)
 def build_inplace(spark, d):
-    return _indexed(_index(spark, d))
+    return _indexed(_build(spark, d))
 
 
 @query(_INDEXED)
 def build_merge(spark, d):
-    return _indexed(_index(spark, d, "merge"))
+    return _indexed(_build(spark, d, mode="merge"))
+
+
+@query(_INDEXED)
+def build_by_block(spark, d):
+    """Postings move to their block group before they are coded."""
+    return _indexed(_build(spark, d, layout="by_block", memory=100_000))
+
+
+@query(_INDEXED)
+def build_grouped(spark, d):
+    """Small runs whose documents and positions wait in variable-byte groups and are coded again at the flush."""
+    return _indexed(_build(spark, d, grouped=True, memory=20_000))
+
+
+@query(_INDEXED)
+def build_two_pass(spark, d):
+    """Boundaries from a full pass, then the build."""
+    return _indexed(_build(spark, d, boundaries="full"))
+
+
+@query(f"{_CUM}, {_bounds(K)} select * from b")
+def build_two_pass_boundaries(spark, d):
+    return _index(spark, d, boundaries="full").boundaries
 
 
 @query(f"{_RUNSIZES} select 'merge' as mode, (2 * sum(postings))::BIGINT as peak, sum(postings)::BIGINT as final from rs union all select 'inplace', sum(postings)::BIGINT, sum(postings)::BIGINT from rs")
@@ -769,14 +812,95 @@ def index_after_updates(spark, d):
     """An index of the first half, the rest appended in two batches, one of them delivered twice, then rebuilt."""
     docs = measures.steps_of(_docs(spark, d), 0.5, 2)
     docs = materialise(docs, "steps")
-    spec = BuildSpec(k=K, memory=1 << 40)
+    spec = BuildSpec(k=K, passages=500)
     path = scratch_path(spark, "index")
     build.build(docs.filter("step = 0"), path, spec)
     for s in (1, 2, 2):
-        maintain.append_batch(spark, path, docs.filter(F.col("step") == s).select("doc_id", "text"), 1000 + s, spec)
+        maintain.append_batch(spark, path, docs.filter(F.col("step") == s).select("doc_id", "text"), s, spec)
     return _indexed(maintain.rebuild(spark, path, scratch_path(spark, "index"), spec))
 
 
+_UPDATED: dict[tuple, str] = {}
+
+
+def _updated(spark, d) -> str:
+    """A folder with an index of half the documents and the rest appended in two batches, one of them delivered twice."""
+    key = (spark.sparkContext.applicationId, d)
+    if key not in _UPDATED:
+        docs = materialise(measures.steps_of(_docs(spark, d), 0.5, 2), "steps")
+        spec, at = BuildSpec(k=K, passages=500), scratch_path(spark, "index")
+        build.build(docs.filter("step = 0").select("doc_id", "text"), at, spec)
+        for s in (1, 2, 2):
+            maintain.append_batch(spark, at, docs.filter(F.col("step") == s).select("doc_id", "text"), s, spec)
+        _UPDATED[key] = at
+    return _UPDATED[key]
+
+
+_PREFIX = _OCC + " select word, doc_id, count(*) as tf from occ where word like 'thing%' group by all"
+_TOP = _VOCAB + ", t as (select word, doc_id, count(*) as tf from occ where word in ('license', 'thing') group by all), s as (select doc_id, round(sum(tf * ln(1 + (select count(*) from documents)::DOUBLE / df)), 6) as score from t join vocab using (word) group by doc_id) select doc_id, score, (row_number() over (order by score desc, doc_id))::INTEGER as place from s order by place limit 10"
+
+
+@query(_PREFIX)
+def prefix_after_append(spark, d):
+    return search.prefix_query(build.BlockIndex(spark, _updated(spark, d)), "thing")
+
+
+@query(_TOP)
+def top_hits_after_append(spark, d):
+    ix = build.BlockIndex(spark, _updated(spark, d))
+    return search.top_hits(ix, ["license", "thing"], ix.n_docs(), 10)
+
+
+@query(_VOCAB + f" select word, {_h60('word')} as word_id, cf, df from vocab")
+def vocabulary_after_append(spark, d):
+    return build.BlockIndex(spark, _updated(spark, d)).vocabulary
+
+
+def _with_recent(spark, d) -> build.BlockIndex:
+    """Half the documents stored, all of them in memory: those that are stored count once."""
+    docs = materialise(measures.steps_of(_docs(spark, d), 0.5, 1), "steps")
+    key = (spark.sparkContext.applicationId, d, "half")
+    if key not in _UPDATED:
+        _UPDATED[key] = scratch_path(spark, "index")
+        build.build(docs.filter("step = 0").select("doc_id", "text"), _UPDATED[key], BuildSpec(k=K, passages=500))
+    return build.BlockIndex(spark, _UPDATED[key], recent=docs.select("doc_id", "text"))
+
+
+@query(_PREFIX)
+def recent_query(spark, d):
+    """Documents not yet written are found at once, new words included."""
+    return search.prefix_query(_with_recent(spark, d), "thing")
+
+
+@query(_TOP)
+def recent_top_hits(spark, d):
+    ix = _with_recent(spark, d)
+    return search.top_hits(ix, ["license", "thing"], ix.n_docs(), 10)
+
+
+def _sharded(spark, d) -> build.ManyIndexes:
+    key = (spark.sparkContext.applicationId, d, "shards")
+    if key not in _UPDATED:
+        docs = _docs(spark, d)
+        paths = [scratch_path(spark, "shard") for _ in range(3)]
+        for k, at in enumerate(paths):
+            build.build(docs.filter(F.pmod("doc_id", F.lit(3)) == k), at, BuildSpec(k=K_SMALL, passages=200))
+        _UPDATED[key] = paths
+    return build.ManyIndexes([build.BlockIndex(spark, at) for at in _UPDATED[key]])
+
+
+@query(_PREFIX)
+def shards_prefix_query(spark, d):
+    """Three indexes over shares of the documents, with boundaries of their own, asked as one."""
+    return search.prefix_query(_sharded(spark, d), "thing")
+
+
+@query(_TOP)
+def shards_top_hits(spark, d):
+    ix = _sharded(spark, d)
+    return search.top_hits(ix, ["license", "thing"], ix.n_docs(), 10)
+
+
 # ---- search ---------------------------------------------------------------------------
 
 
@@ -806,8 +930,7 @@ def autocomplete(spark, d):
 
 
 def _faceted(spark, d) -> build.BlockIndex:
-    docs = table(spark, d, "documents").join(table(spark, d, "labels").groupBy("doc_id").agg(F.max("quality").alias("quality")), "doc_id", "left")
-    return _index(spark, d, extra=search.facet_words(docs, ["lang", "source", "quality"]))
+    return _index(spark, d, faceted=True)
 
 
 _FACETS = _OCC + ", h as (select distinct doc_id from occ where word = 'and'), l as (select doc_id, max(quality) as quality from labels group by doc_id), f as (select doc_id, unnest(['lang', 'source', 'quality']) as field, unnest([lower(lang), lower(source), l.quality::VARCHAR]) as value from documents left join l using (doc_id)), c as (select field, value, count(distinct doc_id) as docs from f where value is not null and doc_id in (select doc_id from h) group by all)"
@@ -915,9 +1038,10 @@ def scan_query(spark, d):
     return inverted.scan(_docs(spark, d).select("doc_id", words(F.col("text")).alias("w")), "thing")
 
 
-@query()
+@query(f"{_SIZES}, q as (select unnest(['thing', 'th*', 'license', 'zu']) as term), p as (select term, rtrim(term, '*') as lo, case when term like '%*' then rtrim(term, '*') || chr(1114111) else term end as hi from q), m as (select term, block_id from p, b where (b.hi is null or b.hi > p.lo) and b.lo <= p.hi), s as (select term, count(*) as blocks, coalesce(sum(size), 0)::BIGINT as scanned from m left join sizes using (block_id) group by term), l as (select term, coalesce(sum(cf), 0)::BIGINT as list_postings from p left join vocab on word = lo or (term like '%*' and starts_with(word, lo)) group by term) select term, blocks, scanned, list_postings from s join l using (term)")
 def query_cost(spark, d):
-    return search.query_cost(_index(spark, d), ["thing", "th*", "license", "zu"])
+    """Postings read to answer a term against the postings of its own lists, with full-pass boundaries."""
+    return search.query_cost(_index(spark, d, boundaries="full"), ["thing", "th*", "license", "zu"])
 
 
 # ---- feeds -----------------------------------------------------------------------------
@@ -945,7 +1069,7 @@ def events_session(spark, d):
 def stream_index_update(spark, d):
     """An index of half the documents, the rest fed as files through a stream."""
     docs = materialise(measures.steps_of(table(spark, d, "documents"), 0.5, 3), "steps")
-    spec, path, feed = BuildSpec(k=K_SMALL, memory=1 << 40), scratch_path(spark, "index"), scratch_path(spark, "feed")
+    spec, path, feed = BuildSpec(k=K_SMALL, passages=500), scratch_path(spark, "index"), scratch_path(spark, "feed")
     build.build(docs.filter("step = 0").select("doc_id", "text"), path, spec)
     docs.filter("step > 0").drop("step").repartition(3, "doc_id").write.parquet(feed)
     q = updates.start_updates(spark, feed, path, scratch_path(spark, "progress"), spec)

@@ -17,13 +17,13 @@ from ..sources.collections import stream_collection
 
 
 def start_updates(spark: SparkSession, source: str, index: str, checkpoint: str, spec: BuildSpec, files_per_trigger: int = 1) -> StreamingQuery:
-    """Append what arrives in ``source`` to the index, one run a micro-batch.
+    """Append what arrives in ``source`` to the index, one index batch a micro-batch.
 
-    The run id is the batch id, and a run that is there already is skipped: a batch
+    The index batch is the feed's batch, and one that is committed already is skipped: a batch
     delivered again after a failure changes nothing."""
 
     def write(batch: DataFrame, batch_id: int) -> None:
-        append_batch(batch.sparkSession, index, batch.select("doc_id", "text"), 1_000_000 + batch_id, spec)
+        append_batch(batch.sparkSession, index, batch.select("doc_id", "text"), 1 + batch_id, spec)
 
     feed = stream_collection(spark, source, files_per_trigger=files_per_trigger)
     return feed.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
