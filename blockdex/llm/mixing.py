@@ -13,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialise, text_or_empty
+from .common import fresh, materialise, text_or_empty
 
 #: Documents of one source are cut through 3 levels of 2^12 rank bins, then one by one.
 LEVEL_BITS, LEVELS = 12, 3
@@ -138,10 +138,12 @@ def with_copies(docs: DataFrame, copies_col: str, id_col: str = "doc_id", text_c
     plan = t.join(cut.withColumnRenamed("source", "s"), F.col("source").eqNullSafe(F.col("s")), "left").drop("s")
     plan = materialise(plan.select(F.struct(*[c for c in plan.columns if c != "source"]).alias(copies_col), F.col("source").alias(f"{copies_col}_of")), "plan")
     p = lambda c: F.col(copies_col)[c]
-    doc_id, size = F.col(id_col).cast("bigint"), word_count(F.col(text_col))
+    # counted once, in a column of its own, below the join: the expressions above use it many times
+    size_col = fresh(docs, f"{copies_col}_size")
+    doc_id, size = F.col(id_col).cast("bigint"), F.col(size_col)
     rank = _rank(doc_id, size, p("ratio"), p("sure_size"), seed, size_power)
     copies = _copies(rank, doc_id, p("whole"), p("left"), p("cut_rank"), p("cut_id"))
-    rows = docs.join(plan, F.col(source_col).cast("string").eqNullSafe(F.col(f"{copies_col}_of")))
+    rows = docs.withColumn(size_col, word_count(F.col(text_col))).join(plan, F.col(source_col).cast("string").eqNullSafe(F.col(f"{copies_col}_of")))
     return rows.select(*[F.col(c) for c in docs.columns], copies.alias(copies_col))
 
 
