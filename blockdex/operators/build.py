@@ -238,7 +238,7 @@ def spread(docs: DataFrame) -> DataFrame:
     cores = docs.sparkSession.sparkContext.defaultParallelism
     files = docs.inputFiles()
     # a small file is read by one task, however many splits are planned
-    return docs if len(files) >= 4 * cores else docs.repartitionByRange(4 * cores, "doc_id")
+    return docs if len(files) >= 2 * cores else docs.repartitionByRange(2 * cores, "doc_id")
 
 
 def code_documents(docs: DataFrame, boundaries: DataFrame, spec: BuildSpec, batch: int = 0, extra: DataFrame | None = None) -> DataFrame:

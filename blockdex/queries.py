@@ -4,13 +4,17 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from . import workloads
 from .functions import codes, formulas
 from .functions.text import hash60, keep_share, occurrences, packed, words
-from .operators import accumulate, build, inverted, maintain, measures, ranks, search, splitters, vocabulary
+from .operators import accumulate, build, inverted, maintain, measures, ranks, search, splitters, store, vocabulary
 from .operators.build import BuildSpec
+from .operators.lists import STRATEGIES, ListIndex
+from .operators.store import SlotStore, StorePolicy
 from .scratch import materialise, path as scratch_path, running_total
 from .sources.collections import collection, table
 from .streaming import updates
@@ -726,9 +730,216 @@ def build_two_pass_boundaries(spark, d):
     return _index(spark, d, boundaries="full").boundaries
 
 
-@query(f"{_RUNSIZES} select 'merge' as mode, (2 * sum(postings))::BIGINT as peak, sum(postings)::BIGINT as final from rs union all select 'inplace', sum(postings)::BIGINT, sum(postings)::BIGINT from rs")
+# ---- the paged store ----------------------------------------------------------------
+
+POLICIES = {
+    "slack": StorePolicy("slack", "relocate", 2.0, 1000),
+    "propagated": StorePolicy("propagate", "relocate", 1.3),
+    "relocated": StorePolicy("slack", "relocate", 0.9, 1 << 30),
+    "split": StorePolicy("slack", "split", 0.95),
+    "file_per_block": StorePolicy("file_per_block"),
+}
+_STORES: dict[tuple, SlotStore] = {}
+
+
+def _store(spark, d, name: str) -> SlotStore:
+    key = (spark.sparkContext.applicationId, d, name)
+    if key not in _STORES:
+        ix = _index(spark, d)
+        sized = (*key[:2], "bytes")
+        if sized not in _STORES:
+            _STORES[sized] = store.estimated_bytes(_docs(spark, d), ix.boundaries, BuildSpec(k=K), 0.2, len(ix.lows))
+        _STORES[key] = store.build_store(ix.segments, scratch_path(spark, "store"), _STORES[sized], POLICIES[name])
+    return _STORES[key]
+
+
+def _stored(s: SlotStore) -> DataFrame:
+    return build.decode(s.segments()).groupBy("word_id").agg(F.count(F.lit(1)).alias("n"), F.min(packed()).alias("first"))
+
+
+@query(_INDEXED)
+def store_slack(spark, d):
+    """Slots twice the estimate."""
+    return _stored(_store(spark, d, "slack"))
+
+
+@query(_INDEXED)
+def store_inplace(spark, d):
+    """Reserved slots whose borders move as sizes show."""
+    return _stored(_store(spark, d, "propagated"))
+
+
+@query(_INDEXED)
+def store_relocated(spark, d):
+    """Slots too small: blocks move to the end of the file."""
+    return _stored(_store(spark, d, "relocated"))
+
+
+@query(_INDEXED)
+def store_split(spark, d):
+    """Slots too small: what is left of a block goes to another's slot."""
+    return _stored(_store(spark, d, "split"))
+
+
+@query(_INDEXED)
+def store_file_per_block(spark, d):
+    return _stored(_store(spark, d, "file_per_block"))
+
+
+@query(_INDEXED)
+def store_after_updates(spark, d):
+    """A store of half the documents, in slots twice their size, with the rest written in two generations."""
+    ix = build.BlockIndex(spark, _updated(spark, d))
+    size = sum((F.length(x) for x in ("docs", "freqs", "gaps", "ranks")), F.size("codebook") * 8)
+    have = np.zeros(len(ix.lows))
+    for r in ix.segments.filter("batch = 0").groupBy("block_id").agg(F.sum(size).alias("n")).collect():
+        have[r["block_id"]] = r["n"]
+    s = store.build_store(ix.segments.filter("batch = 0"), scratch_path(spark, "store"), have, StorePolicy("slack", "relocate", 2.0, 1000))
+    for batch in (1, 2):
+        s = s.append(ix.segments.filter(F.col("batch") == batch))
+    return _stored(s)
+
+
+@query()
+def store_report(spark, d):
+    """Measured space and work of each way of overflow."""
+    return _rows(spark, [{"policy": n, **store.report(_store(spark, d, n))} for n in POLICIES])
+
+
+@query()
 def peak_space(spark, d):
-    return build.peak_space(_run_sizes(spark, d))
+    """Bytes of coded segments on disk at the worst moment, over those at the end, by way of building.
+
+    merge: runs stay until the merged copy is whole; both are measured as files.  In place: the store's file at its longest."""
+    ix = _index(spark, d)
+    runs_, merged = scratch_path(spark, "runs"), scratch_path(spark, "merged")
+    ix.segments.select(*build.COLUMNS).sortWithinPartitions("run_id").write.option("compression", "none").parquet(runs_)
+    spark.read.schema(build.SEGMENT).parquet(runs_).repartitionByRange("block_group", "block_id").sortWithinPartitions("block_id", "run_id").write.option("compression", "none").parquet(merged)
+    jvm = spark._jvm
+    def size(at):
+        p = jvm.org.apache.hadoop.fs.Path(at)
+        return p.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(p).getLength()
+    a, b = size(runs_), size(merged)
+    rep = store.report(_store(spark, d, "propagated"))
+    return _rows(spark, [{"mode": "merge", "peak": a + b, "final": b, "ratio": round((a + b) / b, 4)}, {"mode": "inplace", "peak": rep["peak"], "final": rep["used"], "ratio": rep["peak_ratio"]}])
+
+
+@query()
+def touch_shares(spark, d):
+    """Shares of postings touched on disk once, again by sampling and again by relocation."""
+    docs, spec = table(spark, d, "documents").select("doc_id", "text", "n_chars"), BuildSpec(k=K, passages=500)
+    sampled = splitters.passage_sample(docs, spec.k, formulas.plan_sample(1e10, spec.k, spec.slack), spec.passages, spec.keep, spec.seed).count()
+    return workloads.touch_shares(_index(spark, d), sampled, store.report(_store(spark, d, "propagated"))["relocated_share"])
+
+
+# ---- stored lists, updated in four ways -------------------------------------------------
+
+
+_LISTED = _OCC + ", l as (select word, doc_id, count(*) as tf from occ group by all) select word, count(*) as docs, sum(tf)::BIGINT as cf, sum(doc_id * tf)::BIGINT as digest from l group by word"
+_LEDGERS: dict[tuple, list[dict]] = {}
+
+
+def _listed(spark, d, strategy: str) -> DataFrame:
+    """Half the documents, then the rest in three updates."""
+    docs = materialise(measures.steps_of(_docs(spark, d), 0.5, 3), "steps")
+    ix = ListIndex(spark, scratch_path(spark, "lists"), strategy, threshold=100)
+    _LEDGERS[(d, strategy)] = [{"strategy": strategy, "step": k, **{c: int(v) for c, v in ix.update(docs.filter(F.col("step") == k).select("doc_id", "text")).items()}} for k in range(4)]
+    return ix.load().lists().groupBy("word").agg(F.count(F.lit(1)).alias("docs"), F.sum("tf").alias("cf"), F.sum(F.col("doc_id") * F.col("tf")).alias("digest"))
+
+
+@query(_LISTED)
+def lists_remerge(spark, d):
+    return _listed(spark, d, "remerge")
+
+
+@query(_LISTED)
+def lists_inplace(spark, d):
+    return _listed(spark, d, "inplace")
+
+
+@query(_LISTED)
+def lists_hybrid(spark, d):
+    return _listed(spark, d, "hybrid")
+
+
+@query(_LISTED)
+def lists_geometric(spark, d):
+    return _listed(spark, d, "geometric")
+
+
+@query()
+def lists_ledgers(spark, d):
+    """Postings read and written and seeks of each update of the stored lists."""
+    for s in STRATEGIES:
+        if (d, s) not in _LEDGERS:
+            _listed(spark, d, s)
+    return _rows(spark, [r for s in STRATEGIES for r in _LEDGERS[(d, s)]])
+
+
+# ---- experiments --------------------------------------------------------------------------
+
+
+_SPLITS = f"{_CUM}, a as (select r::DOUBLE as rate, s::INTEGER as seed from (values (0.006), (0.012), (0.12)) x(r), range(20) y(s)), smp as (select rate, seed, word, count(*) as cf from occ, a where ('0x' || substr(md5(seed || '/' || doc_id || '/' || pos), 1, 15))::BIGINT % 1000000 < round(rate * 1000000) group by all), run as (select *, (sum(cf) over (partition by rate, seed order by word))::BIGINT as rcum, (sum(cf) over (partition by rate, seed))::BIGINT // 64 as sz from smp), cuts as (select rate, seed, word from run where sz = 0 or least(rcum // greatest(sz, 1), 63) > least((rcum - cf) // greatest(sz, 1), 63)), ends as (select distinct rate, seed, 0::BIGINT as before from smp union all select rate, seed, cum - cf from cuts join cum using (word) where cum - cf > 0), sz as (select rate, seed, coalesce(lead(before) over (partition by rate, seed order by before), (select max(n) from cum)) - before as size from ends), i as (select max(n) / 64.0::DOUBLE as ideal from cum) select rate, seed, count(*) as blocks, round(100 * sqrt(avg(pow(size - ideal, 2))) / first(ideal), 4) as deviation_pct, round(max(size) / first(ideal), 4) as max_ratio, count(*) filter (where size > 1.5 * ideal) as over from sz, i group by rate, seed"
+
+
+@query(_SPLITS)
+def w03_random_splits(spark, d):
+    return workloads.random_splits(spark, d)
+
+
+@query()
+def w03_passage_splits(spark, d):
+    return workloads.passage_splits(spark, d, rates=(0.006, 0.012, 0.12), seeds=5)
+
+
+@query(f"{_POST}, tc as (select doc_id, len(w)::BIGINT as n from w0), cumd as (select doc_id, ((sum(n) over (order by doc_id)) - n)::BIGINT as before from tc), m as (select unnest([10000, 20000, 50000, 100000])::BIGINT as memory), seg as (select memory, before // memory as run, block_id, count(*) as n from post join cumd using (doc_id), m group by all) select memory, count(distinct run) as runs, count(*) as seeks, sum(n)::BIGINT as postings from seg group by memory")
+def w13_memory_sweep(spark, d):
+    return workloads.memory_sweep(spark, d)
+
+
+def _dev_sql(name: str, occ: str) -> str:
+    n_docs = f"(select count(*) from {name})"
+    cum = f"with {occ}, v as (select word, count(*)::BIGINT as cf from occ group by word), c as (select cf, (sum(cf) over (order by word))::BIGINT as cum, (sum(cf) over ())::BIGINT as n from v), k as (select rule, case when rule = 0 then greatest(1, round_even(max(n) * 5 / {n_docs}, 0)) else rule end::BIGINT as k, max(n) as n from c, (values (64), (200), (2000), (0)) r(rule) group by rule)"
+    return f"(select * from ({cum}, s as (select rule, k, k.n, sum(cf)::BIGINT as size from c, k group by rule, k, k.n, ((cum - cf) * k) // k.n) select '{name}' as collection, rule, k, count(*) as blocks, round(100 * sqrt(avg(pow(size - n::DOUBLE / k, 2))) / (first(n)::DOUBLE / k), 6) as deviation_pct, round(max(size) / (first(n)::DOUBLE / k), 6) as max_ratio from s group by rule, k))"
+
+
+@query("select * from " + " union all select * from ".join([_dev_sql("documents", _OCC), _dev_sql("pages", _occ("pages", "page_id", _STRIP)), _dev_sql("conversations", _occ("conversations", "conv_id * 1000 + turn"))]))
+def w01_deviations(spark, d):
+    return workloads.deviations(spark, d)
+
+
+def _miss_sql(sets: int) -> str:
+    def misses(lst: str, order: str) -> str:
+        return f"(select count(*) from (select *, lag(l, 2) over (partition by l % {sets} order by o) as q from (select l, o from (select {lst} as l, {order} as o, lag({lst}) over (partition by ({lst}) % {sets} order by {order}) as p from tr) where p is null or p <> l)) where q is null or q <> l)"
+    group = "list_id // 15"
+    return f"select {sets} as sets, (select count(*) from tr) as accesses, {misses('list_id', 'seq')} as one_level, {misses(group, 'seq')} as group_level, {misses('list_id', f'({group}) * 1125899906842624 + seq')} as block_level"
+
+
+@query(_POST + ", tr as (select doc_id * 1048576 + pos as seq, block_id as list_id from post) " + " union all ".join(_miss_sql(s) for s in (4, 16, 64)))
+def w04_miss_sweep(spark, d):
+    return workloads.miss_sweep(spark, _postings(spark, d), K)
+
+
+def _bits_sql(k: int) -> str:
+    return f"(with {_CUM}, {_bounds(k)}, vb as (select v.word, b.block_id, {_h60('v.word')} as word_id from vocab v asof join b on v.word >= b.lo), post as (select vb.block_id, o.doc_id, o.pos, vb.word_id from occ o join vb on o.word = vb.word), cnt as (select block_id, word_id, count(*)::BIGINT as n, max(doc_id * 1048576 + pos) as last from post group by all){_REFINED}, e as ({_EXACT}), t as ({_MTF}) select {k}::BIGINT as k, (select sum(n) from e)::BIGINT as n, (select sum(n * {_GAMMA.format('rank')}) from e)::BIGINT as exact_bits, (select sum(n * {_GAMMA.format('rank')}) from t)::BIGINT as mtf_bits, (select sum(n * {_GAMMA.format('rank')}) from refined)::BIGINT as refined_bits)"
+
+
+@query(" select * from " + " union all select * from ".join(_bits_sql(k) for k in (64, 200, 1000)))
+def w07_bits_by_k(spark, d):
+    return workloads.bits_by_k(spark, d)
+
+
+def _workload(name: str):
+    def f(spark, d):
+        return workloads.run(name, spark, d)
+
+    f.__name__ = f"{name}_timed"
+    f.__doc__ = workloads.RUNNERS[name].__doc__
+    return query()(f)
+
+
+for _name in ("w02", "w05", "w06", "w11", "w12", "w13", "w14"):
+    _workload(_name)
 
 
 # ---- maintenance ------------------------------------------------------------------
