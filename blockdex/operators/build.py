@@ -70,9 +70,11 @@ class BuildSpec:
                 raise ValueError(f"{name} is one of {known}, not {value!r}")
 
 
-def runs(docs: DataFrame, memory: int) -> DataFrame:
-    """(doc_id, run_id): documents in order, cut where the postings before one pass a multiple of ``memory``."""
-    counts = docs.select("doc_id", F.size(words(F.col("text"))).cast("bigint").alias("n"))
+def runs(docs: DataFrame, memory: int, counts: DataFrame | None = None) -> DataFrame:
+    """(doc_id, run_id): documents in order, cut where the postings before one pass a multiple of ``memory``.
+
+    ``counts`` (doc_id, n) spares the counting of words."""
+    counts = counts if counts is not None else docs.select("doc_id", F.size(words(F.col("text"))).cast("bigint").alias("n"))
     cum = running_total(counts, ["doc_id"], "n")
     return cum.select("doc_id", F.floor((F.col("cum") - F.col("n")) / memory).cast("int").alias("run_id"))
 

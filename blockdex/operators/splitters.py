@@ -128,10 +128,13 @@ def passage_sample(docs: DataFrame, k: int, s: int, passages: int = 5000, keep:
     u = F.pmod(hash60(str(seed), F.lit("area"), F.col("doc_id")), F.lit(1 << 40)) / float(1 << 40)
     drawn = docs.select("doc_id", "text", F.floor(w * (passages / max(1, total)) + u).cast("int").alias("n")).filter("n > 0")
     texts = drawn.select("doc_id", words(F.col("text")).alias("w"), F.explode(F.sequence(F.lit(1), F.col("n"))).alias("passage")).filter(F.size("w") > 0)
-    first = F.pmod(hash60(str(seed), F.lit("start"), F.col("doc_id"), F.col("passage")), F.size("w")).cast("int")
+    # a passage lies inside its document; one cut short by a short document keeps more of its occurrences instead
+    first = F.pmod(hash60(str(seed), F.lit("start"), F.col("doc_id"), F.col("passage")), F.greatest(F.lit(1), F.size("w") - length + 1)).cast("int")
     cut = texts.select("doc_id", "passage", first.alias("first"), F.slice("w", first + 1, F.lit(length)).alias("w"))
-    occ = cut.select("doc_id", "passage", "first", F.posexplode("w").alias("p", "word")).select("doc_id", "passage", (F.col("first") + F.col("p") + 1).alias("pos"), "word")
-    return occ.filter(keep_share(keep, seed, F.col("doc_id"), F.col("passage"), F.col("pos"))).select("doc_id", "pos", "word")
+    share = F.least(F.lit(1.0), F.lit(keep * length) / F.size("w"))
+    occ = cut.select("doc_id", "passage", "first", share.alias("share"), F.posexplode("w").alias("p", "word"))
+    u = F.pmod(hash60(str(seed), F.col("doc_id"), F.col("passage"), F.col("first") + F.col("p")), F.lit(1_000_000))
+    return occ.filter(u < F.col("share") * 1_000_000).select("doc_id", (F.col("first") + F.col("p") + 1).alias("pos"), "word")
 
 
 def sample_documents(docs: DataFrame, share: float, seed: int = 42) -> DataFrame:

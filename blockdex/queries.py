@@ -80,7 +80,7 @@ def _vocab(spark, d) -> DataFrame:
     return vocabulary.frequencies(_occs(spark, d))
 
 
-_COUNTED: dict[tuple, tuple[DataFrame, DataFrame]] = {}
+_COUNTED: dict[tuple, tuple] = {}
 
 
 def _full(spark, d, k=K) -> tuple[DataFrame, DataFrame]:
@@ -174,10 +174,14 @@ def vocab_merge_fragments(spark, d):
 
 
 def _with_runs(spark, d, n_runs: int = 4) -> tuple[DataFrame, int]:
-    docs = _docs(spark, d)
-    n = measures.token_counts(docs).agg(F.sum("n")).first()[0] or 0
-    memory = max(1, -(-n // n_runs))
-    run_of = materialise(build.runs(docs, memory), "runs")
+    """Occurrences with run_id; documents' word counts are taken once a session."""
+    docs = build.spread(_docs(spark, d))
+    key = (spark.sparkContext.applicationId, d, n_runs, "runs")
+    if key not in _COUNTED:
+        counts = materialise(measures.token_counts(docs), "counts")
+        memory = max(1, -(-(counts.agg(F.sum("n")).first()[0] or 0) // n_runs))
+        _COUNTED[key] = materialise(build.runs(docs, memory, counts), "runs"), memory
+    run_of, memory = _COUNTED[key]
     return occurrences(docs).join(run_of, "doc_id"), memory
 
 
@@ -840,10 +844,11 @@ _LEDGERS: dict[tuple, list[dict]] = {}
 
 
 def _listed(spark, d, strategy: str) -> DataFrame:
-    """Half the documents, then the rest in three updates."""
-    docs = materialise(measures.steps_of(_docs(spark, d), 0.5, 3), "steps")
-    ix = ListIndex(spark, scratch_path(spark, "lists"), strategy, threshold=100)
-    _LEDGERS[(d, strategy)] = [{"strategy": strategy, "step": k, **{c: int(v) for c, v in ix.update(docs.filter(F.col("step") == k).select("doc_id", "text")).items()}} for k in range(4)]
+    """Half the documents, then the rest in three updates; geometric starts from a seventh, with levels of ratio 2."""
+    base, steps = (1 / 7, 6) if strategy == "geometric" else (0.5, 3)
+    docs = materialise(measures.steps_of(_docs(spark, d), base, steps), "steps")
+    ix = ListIndex(spark, scratch_path(spark, "lists"), strategy, threshold=100, ratio=2)
+    _LEDGERS[(d, strategy)] = [{"strategy": strategy, "step": k, **{c: int(v) for c, v in ix.update(docs.filter(F.col("step") == k).select("doc_id", "text")).items()}} for k in range(steps + 1)]
     return ix.load().lists().groupBy("word").agg(F.count(F.lit(1)).alias("docs"), F.sum("tf").alias("cf"), F.sum(F.col("doc_id") * F.col("tf")).alias("digest"))
 
 
