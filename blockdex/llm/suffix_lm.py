@@ -64,6 +64,11 @@ def _small(a: np.ndarray) -> np.ndarray:
     return a.astype(np.min_scalar_type(-int(np.abs(a).max(initial=0)) - 1))
 
 
+def _short(a: np.ndarray) -> np.ndarray:
+    """Sums without the last 16 of 52 bits: what is left is exact to 1e-11 and takes less room."""
+    return (a.astype(np.float64).view(np.uint64) & np.uint64(0xFFFFFFFFFFFF0000)).view(np.float64)
+
+
 def _dump(*values: np.ndarray | list) -> bytes:
     """Arrays byte plane by byte plane, and lists, compressed."""
     planes = [v if isinstance(v, list) else (v.dtype.str, np.ascontiguousarray(v).view(np.uint8).reshape(-1, v.dtype.itemsize).T.tobytes()) for v in values]
@@ -207,8 +212,9 @@ class Chunk:
         own, below, n = self._own(d, t, node), 10.0 ** (self.root[t] + self.gain[t]), self.n[d][self.at[d][t]]
         of, size = node[t], len(self.keys[d - 1])
         met = np.flatnonzero(np.bincount(node[node >= 0], minlength=size))
-        parts = [np.bincount(of, w, size)[met] for w in (own, below, n * np.log(own / below), n, np.ones(len(n)))]
-        return self.ask(f"sums{d}", self.keys[d - 1][met], self.n[d - 1][met].astype(float), *parts)
+        sums = (_short(np.bincount(of, w, size)[met]) for w in (below, n * np.log(own / below)))
+        counts = (_small(np.bincount(of, w, size)[met].astype(np.int64)) for w in (n, np.ones(len(n))))
+        return self.ask(f"sums{d}", self.keys[d - 1][met], _small(self.n[d - 1][met]), *sums, *counts)
 
     def grown(self, d: int) -> None:
         """Gains of each token once the contexts of ``d`` symbols are retained or not."""
@@ -236,12 +242,16 @@ def _total(keys: np.ndarray, n: np.ndarray, kind: str) -> tuple[np.ndarray, list
     return out, sizes
 
 
-def _retained(keys: np.ndarray, total: np.ndarray, used: np.ndarray, was: np.ndarray, won: np.ndarray, n: np.ndarray, cells: np.ndarray) -> np.ndarray:
-    """log10 factor of symbols without a kept count in each context, NaN where it does not diverge from its suffix."""
+def _retained(keys: np.ndarray, total: np.ndarray, was: np.ndarray, won: np.ndarray, n: np.ndarray, cells: np.ndarray) -> np.ndarray:
+    """log10 factor of symbols without a kept count in each context, NaN where it does not diverge from its suffix.
+
+    What kept counts use of a context follows from their sum and number."""
     u, first, back = np.unique(keys, return_index=True, return_inverse=True)
-    used, was, won, n, cells = (np.bincount(back, w, len(u)) for w in (used, was, won, n, cells))
+    was, won, n, cells = (np.bincount(back, w, len(u)) for w in (was, won, n, cells))
+    total = total[first].astype(np.float64)
+    used = (n - DISCOUNT * cells) / total
     other = np.log(np.clip(1 - used, 1e-9, None) / np.clip(1 - was, 1e-9, None))
-    gained = won + (total[first] - n) * other
+    gained = won + (total - n) * other
     return np.where(gained > BASE_CHARGE + CHARGE * cells, other / np.log(10), np.nan)[back]
 
 
@@ -259,7 +269,7 @@ def _round(held: DataFrame, step: Callable[[list[tuple]], Iterator[tuple]], tag:
         whole = [np.concatenate(c) for c in zip(*asked, strict=True)]
         out, sizes = (_retained(*whole), None) if kind[0] == "s" else _total(*whole, kind)
         parts = np.split(out, np.cumsum([len(a[0]) for a in asked])[:-1])
-        data = [_dump(p if kind[0] == "s" else _small(p)) for p in parts]
+        data = [_dump(_short(p) if kind[0] == "s" else _small(p)) for p in parts]
         return _table([(c, kind, slot, d, None if k else sizes) for k, ((c, _), d) in enumerate(zip(rows, data, strict=True))])
 
     asks = held.groupBy("chunk").applyInArrow(ask, _ROWS)
