@@ -13,20 +13,22 @@ No floor rises with the input, so the tree grows with it and is never in one pla
 held in chunks of bounded size.  A chunk asks for the words, contexts and counts it meets, each
 once and by hash; a slot of hashes, one of as many as the input needs, adds up what all chunks
 say of its keys and answers each.  Hence a frequent key costs a row a chunk, however often it occurs.
+Texts and answers lie in buckets by chunk, so only questions and answers move between rounds.
 """
 
 from __future__ import annotations
 
 import pickle
+import uuid
 from collections.abc import Callable, Iterator
-from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER, UPPER, crc_bucket, materialise, text_or_empty
+from ..scratch import BATCH_BYTES
+from .common import LOWER, UPPER, crc_bucket, scratch_path, setting, text_or_empty
 
 #: What occurs more rarely is no symbol, no context and no kept count, whatever the size of the input.
 LEAST_COUNT = 3
@@ -118,7 +120,36 @@ def chunks(docs: DataFrame) -> DataFrame:
             yield cut()
 
     rows = docs.select("doc_id", "held", "t").mapInArrow(run, _ROWS)
-    return materialise(rows.withColumn("chunk", F.monotonically_increasing_id()), "chunks")
+    return _by_chunk(rows.withColumn("chunk", F.monotonically_increasing_id()), "chunks")
+
+
+def _by_chunk(df: DataFrame, tag: str) -> DataFrame:
+    """``df`` written in buckets by chunk, in the shared folder: tables of one round are joined to those of another
+    where they lie.  The name that Spark's writer wants for that is dropped at once; the files stay."""
+    spark = df.sparkSession
+    n = max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    name = f"blockdex_{tag}_{uuid.uuid4().hex}"
+    with setting(spark, "spark.sql.execution.arrow.maxBytesPerBatch", BATCH_BYTES):
+        df.repartition(n, "chunk").write.bucketBy(n, "chunk").option("path", scratch_path(spark, tag)).saveAsTable(name)
+    out = spark.table(name)
+    spark.sql(f"drop table {name}")
+    return out
+
+
+def _held(texts: DataFrame, answers: list[DataFrame]) -> DataFrame:
+    """One row a chunk: its texts and, in r0, r1, ..., what each round answered."""
+    out = texts.select("chunk", "data")
+    for k, a in enumerate(answers):
+        out = out.join(a.select("chunk", F.col("answers").alias(f"r{k}")), "chunk", "left")
+    return out
+
+
+def _rows_of(b: pa.RecordBatch) -> Iterator[tuple[int, list[tuple[str, int, bytes]]]]:
+    for r in range(b.num_rows):
+        rows = [("texts", -1, b.column(1)[r].as_py())]
+        for c in b.columns[2:]:
+            rows += [(x["kind"], x["slot"], x["data"]) for x in c[r].as_py() or ()]
+        yield b.column(0)[r].as_py(), rows
 
 
 class Chunk:
@@ -256,11 +287,12 @@ def _retained(keys: np.ndarray, total: np.ndarray, was: np.ndarray, won: np.ndar
 
 
 def _round(held: DataFrame, step: Callable[[list[tuple]], Iterator[tuple]], tag: str) -> DataFrame:
-    """What the slots answer to what ``step`` lets each chunk ask."""
+    """(chunk, answers, sizes): what the slots answer to what ``step`` lets each chunk ask, one row a chunk."""
 
-    def ask(key: tuple, t: pa.Table) -> pa.Table:
-        rows = list(zip(t.column("kind").to_pylist(), t.column("slot").to_pylist(), t.column("data").to_pylist(), strict=True))
-        return _table([(key[0].as_py(), *r, None) for r in step(rows)])
+    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for chunk, rows in _rows_of(b):
+                yield from _table([(chunk, *r, None) for r in step(rows)]).to_batches()
 
     def answer(key: tuple, t: pa.Table) -> pa.Table:
         kind, slot = key[0].as_py(), key[1].as_py()
@@ -272,15 +304,14 @@ def _round(held: DataFrame, step: Callable[[list[tuple]], Iterator[tuple]], tag:
         data = [_dump(_short(p) if kind[0] == "s" else _small(p)) for p in parts]
         return _table([(c, kind, slot, d, None if k else sizes) for k, ((c, _), d) in enumerate(zip(rows, data, strict=True))])
 
-    asks = held.groupBy("chunk").applyInArrow(ask, _ROWS)
     # no later round reads this one's exchanges: their files need not stay until the session ends
-    conf = held.sparkSession.conf
-    was = conf.get(_CLEANUP, None)
-    conf.set(_CLEANUP, "true")
-    try:
-        return materialise(asks.groupBy("kind", "slot").applyInArrow(answer, _ROWS), tag)
-    finally:
-        conf.set(_CLEANUP, was) if was is not None else conf.unset(_CLEANUP)
+    spark = held.sparkSession
+    answers = held.mapInArrow(ask, _ROWS).groupBy("kind", "slot").applyInArrow(answer, _ROWS)
+    n = max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    sums = F.array(*[F.sum(F.col("sizes")[k]) for k in range(3)]).alias("sizes")
+    one = answers.repartition(n, "chunk").groupBy("chunk").agg(F.collect_list(F.struct("kind", "slot", "data")).alias("answers"), sums)
+    with setting(spark, _CLEANUP, "true"):
+        return _by_chunk(one, tag)
 
 
 def score_corpus(docs: DataFrame, held_out_mod: int = 7, held_out_rest: int = 2, depth: int = DEPTH) -> DataFrame:
@@ -299,8 +330,8 @@ def score_corpus(docs: DataFrame, held_out_mod: int = 7, held_out_rest: int = 2,
         c = Chunk(rows, slots, None)
         return c.ask("words", c.words, _small(np.bincount(c.x, c.train, len(c.words)).astype(np.int64)))
 
-    known = [texts, _round(texts, words, "words")]
-    distinct, symbols, frequent = (int(x or 0) for x in known[1].agg(*(F.sum(F.col("sizes")[k]) for k in range(3))).first())
+    known = [_round(_held(texts, []), words, "words")]
+    distinct, symbols, frequent = (int(x or 0) for x in known[0].agg(*(F.sum(F.col("sizes")[k]) for k in range(3))).first())
     root = (total, distinct, symbols, frequent, n_texts)
 
     def to(rows: list[tuple], d: int) -> Chunk:
@@ -325,14 +356,16 @@ def score_corpus(docs: DataFrame, held_out_mod: int = 7, held_out_rest: int = 2,
         return run
 
     for d in range(depth + 1 if depth else 0):
-        known.append(_round(reduce(DataFrame.unionByName, known), step(d), f"depth{d}"))
+        known.append(_round(_held(texts, known), step(d), f"depth{d}"))
 
-    def score(key: tuple, t: pa.Table) -> pa.Table:
-        c = to(list(zip(t.column("kind").to_pylist(), t.column("slot").to_pylist(), t.column("data").to_pylist(), strict=True)), depth)
-        if depth:
-            c.grown(depth)
-        base, gain, seen = (np.add.reduceat(v, c.starts) for v in (c.base, c.gain, (c.count > 0)[c.x].astype(np.int64)))
-        return pa.table({"doc_id": pa.array(c.ids, pa.int64()), "held_out": pa.array(c.helds, pa.bool_()), "n_tokens": pa.array(c.lengths.astype(np.int64)), "n_known": pa.array(seen), "train_tokens": pa.array(np.full(len(c.ids), total, np.int64)), "base_score": pa.array(base), "score": pa.array(base + gain)})
-
-    out = reduce(DataFrame.unionByName, known).groupBy("chunk")
-    return out.applyInArrow(score, "doc_id bigint, held_out boolean, n_tokens bigint, n_known bigint, train_tokens bigint, base_score double, score double")
+    def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for _, rows in _rows_of(b):
+                c = to(rows, depth)
+                if depth:
+                    c.grown(depth)
+                base, gain, seen = (np.add.reduceat(v, c.starts) for v in (c.base, c.gain, (c.count > 0)[c.x].astype(np.int64)))
+                out = {"doc_id": pa.array(c.ids, pa.int64()), "held_out": pa.array(c.helds, pa.bool_()), "n_tokens": pa.array(c.lengths.astype(np.int64)), "n_known": pa.array(seen), "train_tokens": pa.array(np.full(len(c.ids), total, np.int64)), "base_score": pa.array(base), "score": pa.array(base + gain)}
+                yield pa.record_batch(list(out.values()), names=list(out))
+
+    return _held(texts, known).mapInArrow(score, "doc_id bigint, held_out boolean, n_tokens bigint, n_known bigint, train_tokens bigint, base_score double, score double")
