@@ -2,9 +2,9 @@
 
 Pieces are packed by best-fit decreasing within partitions of bounded size.
 Dual feasible functions give each partition a lower bound on its number of bins;
-a partition that meets its bound is done.  The others keep their full bins, pool
-the documents of the bins with gaps, and the pool is dealt anew and packed again,
-for as long as that saves bins.
+a partition that meets its bound keeps all bins but those with much room.  The others keep their full bins.
+The documents of all other bins are pooled, dealt anew to partitions and packed again, for as
+long as that saves bins and the bound of all pieces together is not met.
 """
 
 from __future__ import annotations
@@ -27,7 +27,8 @@ from .common import materialise, text_or_empty
 CAPACITY = 2048
 #: Pieces one task packs at a time.
 GROUP_PIECES = 40_000
-MOST_ROUNDS = 3
+#: A bin of a certified partition with more than this share of room is pooled too.
+MUCH_ROOM = 0.02
 #: Pieces remembered by a worker, with their ids.
 REMEMBERED = 100_000
 
@@ -204,28 +205,44 @@ def _pack_group(capacity: int, base: int):
     return run
 
 
-def pack(items: DataFrame, capacity: int = CAPACITY, group_pieces: int = GROUP_PIECES, rounds: int = MOST_ROUNDS) -> DataFrame:
+def _histogram(items: DataFrame, capacity: int) -> np.ndarray:
+    out = np.zeros(capacity + 1, np.int64)
+    for r in items.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect():
+        out[r["length"]] = r["n"]
+    return out
+
+
+def pack(items: DataFrame, capacity: int = CAPACITY, group_pieces: int = GROUP_PIECES) -> DataFrame:
     """(key, length, sequence_id, offset, certified) for items (key BIGINT unique, length 1..capacity).
 
-    Whole-bin items are their own sequences at once.  ``certified`` tells whether the
-    partition that packed the item last met its lower bound.  An empty table gives an
+    ``certified`` tells whether the partition that packed the item last met its lower bound.  Rounds go on
+    while they save bins: one that saves none is not taken, and the one before it stands.  An empty table gives an
     empty result."""
-    todo, done = items.select("key", "length"), None
-    for r in range(rounds):
-        todo = materialise(todo, "topack")
+    todo = materialise(items.select("key", "length"), "topack")
+    bound = lower_bound(_histogram(todo, capacity), capacity)
+    done = before = None
+    kept = best = r = 0
+    while True:
         n = todo.count()
         if not n:
             break
         groups = max(1, -(-n // group_pieces))
         dealt = todo.withColumn("g", F.pmod(F.xxhash64("key", F.lit(r)), F.lit(groups)))
         packed = materialise(dealt.groupBy("g").applyInPandas(_pack_group(capacity, r << 56), PACKED), "packed")
-        gap = (F.col("fill") < capacity) & ~F.col("certified")
-        last = r == rounds - 1 or groups == 1
-        own = packed if last else packed.filter(~gap)
-        done = own if done is None else done.unionByName(own)
-        if last:
+        bins = packed.agg(F.count_if(F.col("offset") == 0)).first()[0]
+        if before is not None and kept + bins >= best:
+            done = before if done is None else done.unionByName(before)
             break
-        todo = packed.filter(gap)
+        best = kept + bins
+        room = (F.col("fill") < capacity) & (~F.col("certified") | (F.col("fill") < int(capacity * (1 - MUCH_ROOM))))
+        own = packed.filter(~room)
+        if best <= bound or groups == 1:
+            done = packed if done is None else done.unionByName(packed)
+            break
+        done = own if done is None else done.unionByName(own)
+        kept += own.agg(F.count_if(F.col("offset") == 0)).first()[0]
+        before = packed.filter(room)
+        todo, r = before.select("key", "length"), r + 1
     if done is None:
         return items.sparkSession.createDataFrame([], "key bigint, length bigint, sequence_id bigint, offset bigint, certified boolean")
     return done.select("key", "length", "sequence_id", "offset", "certified")

@@ -298,15 +298,26 @@ def neighbourhoods(text: str, spans: list[tuple[str, int, int]], most: int = 3)
 
 
 def train(docs: DataFrame | None = None, text_col: str = "text", sample_texts: int = SAMPLE_TEXTS) -> Tagger:
-    """Fit on synthetic sentences and on rule-labelled windows of at most ``sample_texts`` texts.
+    """Fit on synthetic sentences and on rule-labelled windows, three at most of each, of about ``sample_texts`` texts.
 
-    The sample is the texts with a digit or at sign of least hash, so reruns agree."""
+    Texts are chosen by a hash of the whole text, so reruns agree and copies count once; windows are
+    cut from whole texts where they are read, and only those, of bounded number and length, reach the driver."""
     examples = synthetic()
     if docs is not None:
-        t = F.col(text_col)
-        rows = docs.select(F.substring(t, 1, 4000).alias("t"), F.xxhash64(t).alias("o")).filter(F.col("t").rlike("[0-9@]")).orderBy("o", "t").limit(sample_texts).collect()
-        for row in rows:
-            examples += neighbourhoods(row["t"], base_spans(row["t"]))
+        share = min(1.0, 8 * sample_texts / max(1, docs.count()))
+        t = text_or_empty(text_col)
+        some = docs.select(t.alias("t"), F.xxhash64(t).alias("o")).filter(F.pmod(F.xxhash64("o", F.lit("sample")), F.lit(1 << 20)) < int(share * (1 << 20)) + 1).filter(F.col("t").rlike("[0-9@]"))
+
+        def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                rows = [(o, k, w, joined(spans)) for t, o in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True) for k, (w, spans) in enumerate(neighbourhoods(t, base_spans(t)))]
+                o, k, w, spans = zip(*rows) if rows else ((), (), (), ())
+                yield pa.record_batch([pa.array(o, pa.int64()), pa.array(k, pa.int32()), pa.array(w, pa.string()), pa.array(spans, pa.string())], names=["o", "k", "w", "spans"])
+
+        windows = some.mapInArrow(cut, "o bigint, k int, w string, spans string").distinct()
+        for r in windows.orderBy("o", "k", "w").limit(3 * sample_texts).collect():
+            spans = [(kind, int(a), int(b)) for kind, a, b in (x.split(":") for x in r["spans"].split(",") if x)]
+            examples.append((r["w"], spans))
     return fit(examples)
 
 

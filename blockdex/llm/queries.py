@@ -44,13 +44,17 @@ def op5_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Archives of all ``pages``, with their capture index, read back."""
+    """Archives of all ``pages``, read back through their capture index.
+
+    Every row comes from an index line and the record at the place it names.  Null html is empty, a null
+    page_id stays null, and of pages that repeat an id each is a record."""
     records, path = warc.archive(table(spark, sf_dir, "pages"))
     records = materialise(records, "records")
     warc.build_index(records, f"{path}-index")
-    broken = F.raise_error(F.concat(F.lit("record differs from its digest: page "), F.col("page_id").cast("string")))
+    found = warc.through_index(records, f"{path}-index")
+    broken = F.raise_error(F.concat(F.lit("record differs from its digest: page "), F.coalesce(F.col("page_id").cast("string"), F.lit("-"))))
     kind = F.when(F.col("intact"), F.col("record_type")).otherwise(broken)
-    return records.select("page_id", "payload_bytes", "payload_digest", kind.alias("record_type"), "refers_to")
+    return found.select("page_id", "payload_bytes", "payload_digest", kind.alias("record_type"), "refers_to")
 
 
 def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
