@@ -23,6 +23,7 @@ import uuid
 from collections.abc import Callable, Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -66,6 +67,12 @@ def _small(a: np.ndarray) -> np.ndarray:
     return a.astype(np.min_scalar_type(-int(np.abs(a).max(initial=0)) - 1))
 
 
+def _firsts(codes: np.ndarray) -> np.ndarray:
+    """Where each of the codes 0, 1, ..., which are numbered as they come, is met first; -1 is none."""
+    top = np.maximum.accumulate(codes) if len(codes) else codes
+    return np.flatnonzero(np.diff(top, prepend=-1) > 0)
+
+
 def _short(a: np.ndarray) -> np.ndarray:
     """Sums without the last 16 of 52 bits: what is left is exact to 1e-11 and takes less room."""
     return (a.astype(np.float64).view(np.uint64) & np.uint64(0xFFFFFFFFFFFF0000)).view(np.float64)
@@ -99,7 +106,8 @@ def chunks(docs: DataFrame) -> DataFrame:
 
         def cut() -> pa.RecordBatch:
             lengths = np.array([len(h) for h in texts])
-            words, x, n = np.unique(np.concatenate(texts), return_inverse=True, return_counts=True)
+            x, words = pd.factorize(np.concatenate(texts))
+            n = np.bincount(x)
             # the most frequent words get the least numbers, whose upper bytes need no room
             order = np.argsort(-n, kind="stable")
             x = np.argsort(order)[x]
@@ -219,7 +227,7 @@ class Chunk:
         if d > 1:
             asked &= self.n[d - 1][self.at[d - 1]] > 0
         width = len(self.keys0)
-        pair, back = np.unique(node[asked] * width + self.at[0][asked], return_inverse=True)
+        back, pair = pd.factorize(node[asked] * width + self.at[0][asked])
         at = np.full(len(node), -1)
         at[asked] = back
         self.at.append(at)
@@ -238,8 +246,7 @@ class Chunk:
     def sums(self, d: int) -> Iterator[tuple]:
         """Ask for the contexts of ``d`` symbols, with the sums over the kept counts this chunk answers for."""
         node = self.node(d)
-        some, t = np.unique(self.at[d], return_index=True)
-        t = t[self.owned[some]]
+        t = _firsts(self.at[d])[self.owned[:-1]]
         own, below, n = self._own(d, t, node), 10.0 ** (self.root[t] + self.gain[t]), self.n[d][self.at[d][t]]
         of, size = node[t], len(self.keys[d - 1])
         met = np.flatnonzero(np.bincount(node[node >= 0], minlength=size))
@@ -262,7 +269,8 @@ class Chunk:
 
 
 def _total(keys: np.ndarray, n: np.ndarray, kind: str) -> tuple[np.ndarray, list[int]]:
-    u, first, back = np.unique(keys, return_index=True, return_inverse=True)
+    back, u = pd.factorize(keys)
+    first = _firsts(back)
     n = np.bincount(back, n, len(u)).astype(np.int64)
     often = n >= LEAST_COUNT
     sizes = [int((n > 0).sum()), int(often.sum()), int(n[often].sum())]
@@ -277,7 +285,8 @@ def _retained(keys: np.ndarray, total: np.ndarray, was: np.ndarray, won: np.ndar
     """log10 factor of symbols without a kept count in each context, NaN where it does not diverge from its suffix.
 
     What kept counts use of a context follows from their sum and number."""
-    u, first, back = np.unique(keys, return_index=True, return_inverse=True)
+    back, u = pd.factorize(keys)
+    first = _firsts(back)
     was, won, n, cells = (np.bincount(back, w, len(u)) for w in (was, won, n, cells))
     total = total[first].astype(np.float64)
     used = (n - DISCOUNT * cells) / total
