@@ -21,25 +21,26 @@ def width(k: int, levels: int) -> int:
     return w
 
 
-def accumulate(postings: DataFrame, k: int, levels: int = 2, partitions: int | None = None) -> DataFrame:
+def accumulate(postings: DataFrame, k: int, levels: int = 2, partitions: int | None = None, docs_per_shard: int = 1_000_000) -> DataFrame:
     """Postings gathered by block and in document order within each block.
 
     levels = 1 shuffles by block; more levels shuffle by the group of a block's leading
     digits and leave the rest to the sort within the task, so a mapper fills about
     k^(1/levels) buffers, not k.  The sort key holds no word: blocks are never in word order.
-    A block larger than a task is spread over document ranges by its first digits of doc_id
-    (sort order within a block is then by shard)."""
+    Each group is dealt by ranges of ``docs_per_shard`` documents too, so a block with a very frequent
+    word is several tasks, each with its own stretch of documents."""
     key = F.col("block_id") if levels == 1 else F.floor(F.col("block_id") / width(k, levels) ** (levels - 1)).cast("int")
-    shuffled = postings.withColumn("group_id", key)
-    shuffled = shuffled.repartition(partitions, "group_id") if partitions else shuffled.repartition("group_id")
-    return shuffled.sortWithinPartitions("block_id", "doc_id", "pos")
+    shuffled = postings.withColumn("group_id", key).withColumn("shard", F.floor(F.col("doc_id") / docs_per_shard).cast("int"))
+    shuffled = shuffled.repartition(partitions, "group_id", "shard") if partitions else shuffled.repartition("group_id", "shard")
+    return shuffled.sortWithinPartitions("block_id", "shard", "doc_id", "pos").drop("shard")
 
 
-def accumulate_inverted(occ: DataFrame, buckets: int = 1024, levels: int = 2) -> DataFrame:
+def accumulate_inverted(occ: DataFrame, buckets: int = 1024, levels: int = 2, docs_per_shard: int = 1_000_000) -> DataFrame:
     """(word, doc_id, pos) gathered by word.  Words are not known beforehand, so with two
-    levels the first key is a hash bucket."""
+    levels the first key is a hash bucket.  A list is dealt by ranges of documents too: a very frequent word is several tasks."""
     key = F.pmod(F.xxhash64("word"), F.lit(buckets)) if levels > 1 else F.col("word")
-    return occ.withColumn("bucket", key.cast("string")).repartition("bucket").sortWithinPartitions("word", "doc_id", "pos").drop("bucket")
+    shard = F.floor(F.col("doc_id") / docs_per_shard)
+    return occ.withColumn("bucket", key.cast("string")).withColumn("shard", shard).repartition("bucket", "shard").sortWithinPartitions("word", "shard", "doc_id", "pos").drop("bucket", "shard")
 
 
 def invert_by_sort(occ: DataFrame) -> DataFrame:

@@ -473,8 +473,9 @@ def estimated_slots(sample_sizes: DataFrame, scale: float) -> DataFrame:
 
 
 def estimation_error(estimate: DataFrame, actual: DataFrame) -> DataFrame:
-    """(block_id, slot, used, error): (estimate - actual) / actual."""
-    return actual.join(estimate, "block_id", "left").select("block_id", F.coalesce("slot", F.lit(0)).alias("slot"), "used", ((F.coalesce("slot", F.lit(0)) - F.col("used")) / F.col("used")).alias("error"))
+    """(block_id, slot, used, error): (estimate - actual) / actual; a block that no sampled document has is taken for one posting."""
+    slot = F.coalesce("slot", F.lit(1))
+    return actual.join(estimate, "block_id", "left").select("block_id", slot.alias("slot"), "used", ((slot - F.col("used")) / F.col("used")).alias("error"))
 
 
 def sigma_shares(errors: DataFrame) -> DataFrame:

@@ -5,6 +5,7 @@ Postings are (block_id, doc_id, pos, word_id).
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -39,20 +40,69 @@ def by_sample_then_use(postings: DataFrame, sample: int = 64, seed: int = 42) ->
     return both.select("block_id", "word_id", "n", F.row_number().over(order).alias("rank"))
 
 
-def adaptive(postings: DataFrame) -> DataFrame:
+class _Recency:
+    """Places of words in a move-to-front list, by a Fenwick tree over the times of their last uses."""
+
+    def __init__(self, size: int):
+        self.tree, self.size = [0] * (size + 1), size
+
+    def add(self, at: int, n: int) -> None:
+        at += 1
+        while at <= self.size:
+            self.tree[at] += n
+            at += at & -at
+
+    def upto(self, at: int) -> int:
+        """Uses at times 0..at."""
+        at, n = at + 1, 0
+        while at:
+            n += self.tree[at]
+            at -= at & -at
+        return n
+
+
+def _scan(words: list[int], before: list[int]) -> list[int]:
+    """Rank of each use in ``words``; ``before`` are the words used earlier, the last one last."""
+    last = {w: k for k, w in enumerate(before)}
+    tree = _Recency(len(before) + len(words))
+    for k in range(len(before)):
+        tree.add(k, 1)
+    out, at = [], len(before)
+    for w in words:
+        seen = last.get(w)
+        if seen is None:
+            out.append(len(last) + 1)
+        else:
+            out.append(len(last) - tree.upto(seen) + 1)
+            tree.add(seen, -1)
+        last[w] = at
+        tree.add(at, 1)
+        at += 1
+    return out
+
+
+def adaptive(postings: DataFrame, docs_per_stretch: int = 100_000) -> DataFrame:
     """(block_id, doc_id, pos, word_id, rank): place of each occurrence's word when it is used; new words
-    take the next place.  The textbook form; for small collections: it joins a block with itself
-    on the stretch between two uses."""
-    w = Window.partitionBy("block_id", "word_id").orderBy("seq")
-    p = postings.withColumn("seq", packed())
-    p = p.withColumn("prev", F.lag("seq").over(w)).withColumn("next", F.lead("seq").over(w))
-    firsts = Window.partitionBy("block_id").orderBy("seq").rowsBetween(Window.unboundedPreceding, -1)
-    p = p.withColumn("known", F.coalesce(F.sum(F.when(F.col("prev").isNull(), 1).otherwise(0)).over(firsts), F.lit(0)))
-    between = p.select(F.col("block_id").alias("b"), F.col("seq").alias("s2"), F.col("next").alias("n2"))
-    hit = p.filter("prev is not null").join(between, (F.col("block_id") == F.col("b")) & (F.col("s2") > F.col("prev")) & (F.col("s2") < F.col("seq")) & (F.col("n2").isNull() | (F.col("n2") > F.col("seq"))), "left")
-    ranked = hit.groupBy("block_id", "doc_id", "pos", "word_id").agg((F.count("s2") + 1).alias("rank"))
-    new = p.filter("prev is null").select("block_id", "doc_id", "pos", "word_id", (F.col("known") + 1).cast("bigint").alias("rank"))
-    return ranked.unionByName(new)
+    take the next place.
+
+    A block is read in stretches of documents, each by one task: what a stretch must know of those before it is
+    when each word was last used, which is one row a word and comes from a combinable maximum.  Within a
+    stretch a tree over last uses gives each rank in logarithmic time."""
+    p = postings.select("block_id", "doc_id", "pos", "word_id", packed().alias("seq"), F.floor(F.col("doc_id") / docs_per_stretch).alias("stretch"))
+    ends = p.groupBy(F.col("block_id").alias("b"), F.col("stretch").alias("of"), F.col("word_id").alias("w")).agg(F.max("seq").alias("last"))
+    stretches = p.select(F.col("block_id").alias("sb"), F.col("stretch").alias("s")).distinct()
+    state = ends.join(stretches, (F.col("b") == F.col("sb")) & (F.col("of") < F.col("s"))).groupBy("b", "s", "w").agg(F.max("last").alias("last"))
+    kind = dict(postings.dtypes)["word_id"]
+
+    def run(key: tuple, rows: pa.Table, known: pa.Table) -> pa.Table:
+        rows = rows.sort_by("seq")
+        number: dict = {}
+        give = lambda col: [number.setdefault(w, len(number)) for w in col.to_pylist()]
+        before = give(known.sort_by("last").column("w"))
+        rank = _scan(give(rows.column("word_id")), before)
+        return rows.select(["block_id", "doc_id", "pos", "word_id"]).append_column("rank", pa.array(rank, pa.int64()))
+
+    return p.groupBy("block_id", "stretch").cogroup(state.groupBy("b", "s")).applyInArrow(run, f"block_id int, doc_id bigint, pos int, word_id {kind}, rank bigint")
 
 
 def codebook(ranks: DataFrame) -> DataFrame:

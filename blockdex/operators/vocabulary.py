@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -63,29 +65,42 @@ def write_vocabulary(vocab: DataFrame, path: str, codec: str = "zstd") -> None:
     vocab.repartitionByRange("word").sortWithinPartitions("word").write.mode("overwrite").option("compression", codec).parquet(path)
 
 
-def bounded(per_run: DataFrame, runs: int, limit: int, spill_share: float = 0.1) -> tuple[DataFrame, list[dict]]:
+def bounded(per_run: DataFrame, runs: int, limit: int, spill_share: float = 0.1) -> tuple[DataFrame, DataFrame, list[dict]]:
     """A vocabulary that holds at most ``limit`` words in memory between runs.
 
     ``per_run`` has (run_id, word, cf).  A run gives each word it does not hold a new id;
     after it, if too many words are held, the rarest are spilled down to (1 - spill_share)
     of the limit.  A spilled word seen again gets a fresh id, which the read of the spill at the
-    end of the run sets back to the first.  Returns (word, word_id) and a ledger of one
+    end of the run sets back to the first.  Returns (word, word_id), the ids as the runs gave them
+    (run_id, word, given_id, word_id) - ``repaired`` sets postings right with them - and a ledger of one
     row a run.  The loop runs over runs; its tables are written each time."""
     spark = per_run.sparkSession
     known = spark.createDataFrame([], "word string, word_id bigint, cf bigint, held boolean")
-    ledger, next_id = [], 0
+    given, ledger, next_id = None, [], 0
     for run in range(runs):
+        began = time.perf_counter()
         now = per_run.filter(F.col("run_id") == run).groupBy("word").agg(F.sum("cf").alias("new_cf"))
         both = materialise(known.join(now, "word", "full_outer"), "bounded")
-        fresh = running_total(both.filter("word_id is null").select("word", F.lit(1).cast("bigint").alias("one")), ["word"], "one", "place").select("word", F.col("place").alias("place"))
+        unknown = F.expr("new_cf is not null and not coalesce(held, false)")
+        fresh = running_total(both.filter(unknown).select("word", F.lit(1).cast("bigint").alias("one")), ["word"], "one", "place").select("word", (F.lit(next_id) + F.col("place") - 1).alias("fresh_id"))
         counts = both.agg(F.count_if(F.expr("word_id is null")).alias("new"), F.count_if(F.expr("not held and new_cf is not null")).alias("repaired"), F.count_if(F.expr("not held")).alias("reread")).first()
-        merged = both.join(fresh, "word", "left").select("word", F.coalesce("word_id", F.lit(next_id) + F.col("place") - 1).alias("word_id"), (F.coalesce("cf", F.lit(0)) + F.coalesce("new_cf", F.lit(0))).alias("cf"), (F.col("new_cf").isNotNull() | F.coalesce("held", F.lit(False))).alias("held"))
+        merged = both.join(fresh, "word", "left").select("word", F.coalesce("word_id", "fresh_id").alias("word_id"), F.coalesce("fresh_id", "word_id").alias("given_id"), F.col("new_cf").isNotNull().alias("seen"), (F.coalesce("cf", F.lit(0)) + F.coalesce("new_cf", F.lit(0))).alias("cf"), (F.col("new_cf").isNotNull() | F.coalesce("held", F.lit(False))).alias("held"))
         merged = materialise(merged, "bounded")
-        next_id += counts["new"]
+        mine = merged.filter("seen").select(F.lit(run).alias("run_id"), "word", "given_id", "word_id")
+        given = mine if given is None else given.unionByName(mine)
+        next_id += counts["new"] + counts["repaired"]
+        merged = merged.select("word", "word_id", "cf", "held")
         held = merged.filter("held").count()
         if held > limit:
             keep = merged.filter("held").orderBy(F.desc("cf"), "word").limit(int(limit * (1 - spill_share))).select(F.col("word").alias("kept_word"))
             merged = materialise(merged.join(keep, merged.word == keep.kept_word, "left").select("word", "word_id", "cf", F.col("kept_word").isNotNull().alias("held")), "bounded")
-        ledger.append({"run_id": run, "new_ids": counts["new"], "repaired_ids": counts["repaired"], "reread_words": counts["reread"], "held_before_spill": held})
+        ledger.append({"run_id": run, "new_ids": counts["new"], "repaired_ids": counts["repaired"], "reread_words": counts["reread"], "held_before_spill": held, "seconds": round(time.perf_counter() - began, 3)})
         known = merged
-    return known.select("word", "word_id"), ledger
+    return known.select("word", "word_id"), given, ledger
+
+
+def repaired(postings: DataFrame, given: DataFrame) -> DataFrame:
+    """Postings (run_id, word_id as given in the run, other columns) with each word's first id."""
+    wrong = given.filter("given_id <> word_id").select("run_id", F.col("given_id").alias("_given"), F.col("word_id").alias("_first"))
+    rows = postings.join(wrong, (postings.run_id == wrong.run_id) & (postings.word_id == wrong["_given"]), "left").drop(wrong.run_id)
+    return rows.withColumn("word_id", F.coalesce("_first", "word_id")).drop("_given", "_first")

@@ -188,24 +188,31 @@ def _with_runs(spark, d, n_runs: int = 4) -> tuple[DataFrame, int]:
 _RUNS = _OCC + ", tc as (select doc_id, len(w)::BIGINT as n from w0), m as (select greatest(1, ((sum(n) + 3) // 4))::BIGINT as memory from tc), runs as (select doc_id, (((sum(n) over (order by doc_id)) - n) // (select memory from m))::INTEGER as run_id from tc)"
 
 
-@query(_RUNS + " select count(distinct word) as words, count(distinct word) as ids from occ")
-def vocab_bounded(spark, d):
-    """A vocabulary held to a third of its size: every word still has one id of its own."""
+def _per_run(spark, d) -> tuple[DataFrame, DataFrame]:
     occ, _ = _with_runs(spark, d)
-    per = materialise(occ.groupBy("run_id", "word").agg(F.count(F.lit(1)).alias("cf")), "per_run")
+    return occ, materialise(occ.groupBy("run_id", "word").agg(F.count(F.lit(1)).alias("cf")), "per_run")
+
+
+@query(_VOCAB + " select word, cf, 1::BIGINT as ids, cf as postings from vocab")
+def vocab_bounded(spark, d):
+    """A vocabulary held to a third of its size: postings carry the ids their run gave, which are set
+    right, and every word's postings then have one id, its own."""
+    occ, per = _per_run(spark, d)
     limit = max(10, per.select("word").distinct().count() // 3)
-    ids, _ = vocabulary.bounded(per, 4, limit)
-    return ids.agg(F.countDistinct("word").alias("words"), F.countDistinct("word_id").alias("ids"))
+    ids, given, _ = vocabulary.bounded(per, 4, limit)
+    written = occ.join(given.select("run_id", "word", F.col("given_id").alias("word_id")), ["run_id", "word"]).select("run_id", "doc_id", "pos", "word", "word_id")
+    fixed = vocabulary.repaired(written, given).join(ids.withColumnRenamed("word_id", "own"), "word")
+    return fixed.groupBy("word").agg(F.count(F.lit(1)).alias("cf"), F.countDistinct("word_id").alias("ids"), F.count_if(F.col("word_id") == F.col("own")).alias("postings"))
 
 
 @query()
 def vocab_bounded_ledger(spark, d):
-    occ, _ = _with_runs(spark, d)
-    per = materialise(occ.groupBy("run_id", "word").agg(F.count(F.lit(1)).alias("cf")), "per_run")
+    """Ids repaired, words read again and seconds, by limit."""
+    _, per = _per_run(spark, d)
     total = per.select("word").distinct().count()
     rows = []
     for share in (0.5, 0.33, 0.25, 0.2):
-        _, led = vocabulary.bounded(per, 4, max(10, int(total * share)))
+        _, _, led = vocabulary.bounded(per, 4, max(10, int(total * share)))
         rows += [{"share": share, **r} for r in led]
     return _rows(spark, rows)
 
@@ -419,6 +426,17 @@ def growth_waste(spark, d):
     return accumulate.growth_waste(_vocab(spark, d)).agg(F.count(F.lit(1)).alias("lists"), F.sum("size").alias("used"), F.sum("capacity").alias("capacity"), F.sum("copied").alias("copied"))
 
 
+@query(_VOCAB + ", l as (with recursive r(c) as (select 1::BIGINT union all select greatest(c + 1, ceil(c * 1.5)::BIGINT) from r where c < 1000000000) select c from r), g as (select cf, (select min(c) from l where c >= cf) as cap, (select coalesce(sum(c), 0) from l where c < cf) as copied from vocab) select 'factor' as policy, count(*) as lists, sum(cf)::BIGINT as used, sum(cap)::BIGINT as capacity, sum(copied)::BIGINT as copied from g union all select 'exact', count(*), sum(cf)::BIGINT, sum(cf)::BIGINT, 0::BIGINT from vocab")
+def growth_policies(spark, d):
+    """Room and copying of arrays that grow by half, and of arrays of known size."""
+    out = None
+    v = _vocab(spark, d)
+    for policy in ("factor", "exact"):
+        row = accumulate.growth_waste(v, policy).agg(F.lit(policy).alias("policy"), F.count(F.lit(1)).alias("lists"), F.sum("size").alias("used"), F.sum("capacity").alias("capacity"), F.sum("copied").cast("bigint").alias("copied"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 @query("select k::BIGINT as k, round(greatest(0, 1 - 128.0 / k), 6) as one_level, round(2 * greatest(0, 1 - 128.0 / sqrt(k)), 6) as two_level, round(2 - 128.0 / k * 1.5, 6) as speedup from (values (500), (1000), (2000), (10000), (100000)) v(k)")
 def cache_model(spark, d):
     return _rows(spark, [{"k": k, "one_level": round(formulas.cache_misses(1, k, 128), 6), "two_level": round(formulas.cache_misses(1, k, 128, 2), 6), "speedup": round(formulas.two_level_speedup(k, 128, 4), 6)} for k in (500, 1000, 2000, 10000, 100000)])
@@ -490,12 +508,21 @@ def ranks_mtf_refined(spark, d):
     return ranks.by_sample_then_use(_postings(spark, d)).select("block_id", "word_id", "n", F.col("rank").cast("bigint").alias("rank"))
 
 
-@query(f"{_occ('benchmark', 'item_id')}, p as (select doc_id, pos, word, doc_id * 1048576 + pos as seq from occ), q as (select *, lag(seq) over (partition by word order by seq) as prev, lead(seq) over (partition by word order by seq) as next from p), r as (select *, coalesce(sum(case when prev is null then 1 else 0 end) over (order by seq rows between unbounded preceding and 1 preceding), 0)::BIGINT as known from q) select doc_id, pos, word, case when prev is null then known + 1 else 1 + (select count(*) from r x where x.seq > r.prev and x.seq < r.seq and (x.next is null or x.next > r.seq)) end as rank from r")
+@query()
 def ranks_mtf_adaptive(spark, d):
-    """On the small collection, as one block."""
+    """Bits of the ranks that words have when they are used, by block, beside the number of postings."""
+    from .functions.codes import gamma_bits
+
+    r = ranks.adaptive(_postings(spark, d))
+    return r.groupBy("block_id").agg(F.count(F.lit(1)).alias("n"), F.sum(gamma_bits(F.col("rank"))).alias("bits"), F.max("rank").alias("top"))
+
+
+@query(f"{_occ('benchmark', 'item_id')}, p as (select doc_id, pos, word, doc_id * 1048576 + pos as seq from occ), q as (select *, lag(seq) over (partition by word order by seq) as prev, lead(seq) over (partition by word order by seq) as next from p), r as (select *, coalesce(sum(case when prev is null then 1 else 0 end) over (order by seq rows between unbounded preceding and 1 preceding), 0)::BIGINT as known from q) select doc_id, pos, word, case when prev is null then known + 1 else 1 + (select count(*) from r x where x.seq > r.prev and x.seq < r.seq and (x.next is null or x.next > r.seq)) end as rank from r")
+def ranks_mtf_adaptive_small(spark, d):
+    """The small collection as one block, in stretches of 7 documents: what SQL can check."""
     occ = occurrences(collection(spark, d, "benchmark"))
     p = occ.select(F.lit(0).alias("block_id"), "doc_id", "pos", F.col("word").alias("word_id"))
-    return ranks.adaptive(p).select("doc_id", "pos", F.col("word_id").alias("word"), "rank")
+    return ranks.adaptive(p, 7).select("doc_id", "pos", F.col("word_id").alias("word"), "rank")
 
 
 @query(f"{_COUNTS}, e as ({_EXACT}) select block_id, string_agg(word_id, ',' order by rank) as words from e group by block_id")
@@ -589,6 +616,9 @@ def seeks_inplace(spark, d):
 _EST = f"{_POST}, smp as (select block_id, count(*) as postings from post where {_keep(0.2, chr(39) + '7/' + chr(39) + ' || doc_id')} group by block_id), sc as (select (select count(*) from post)::DOUBLE / (select sum(postings) from smp) as scale), act as (select block_id, count(*)::BIGINT as used from post group by block_id), est as (select a.block_id, coalesce(greatest(1, round(s.postings * (select scale from sc))), 0)::BIGINT as slot, used from act a left join smp s using (block_id)), er as (select *, (slot - used) / used as error from est)"
 
 
+_EST5 = _EST.replace("< 200000", "< 50000")
+
+
 def _estimates(spark, d) -> tuple[DataFrame, DataFrame]:
     p = materialise(_postings(spark, d), "postings")
     s = p.filter(keep_share(0.2, 7, F.col("doc_id")))
@@ -615,25 +645,38 @@ def large_blocks(spark, d):
     return sizes.withColumn("large", build.top_share("size", 0.5)).filter("large")
 
 
-@query()
-def partial_flush(spark, d):
-    """Seeks with and without partial flushing, memory a twentieth of all postings."""
-    import numpy as np
+def _flush_table(spark, d, k: int, chunks: int = 120):
+    """Postings by chunk of the documents and block: a fixed number of chunks, whatever the collection."""
+    top = (_docs(spark, d).agg(F.max("doc_id")).first()[0] or 0) + 1
+    p = _postings(spark, d, k)
+    per = p.groupBy(F.floor(F.col("doc_id") * chunks / top).alias("chunk"), "block_id").agg(F.count(F.lit(1)).alias("n")).toPandas()
+    return per.pivot_table(index="chunk", columns="block_id", values="n", fill_value=0).to_numpy(float)
+
 
+def _flushes(spark, d, k: int) -> list[dict]:
     from .operators.layout import simulate_flush
 
-    p = _postings(spark, d)
-    per = p.groupBy(F.floor(F.col("doc_id") / 10).alias("chunk"), "block_id").agg(F.count(F.lit(1)).alias("n")).toPandas()
-    m = per.pivot_table(index="chunk", columns="block_id", values="n", fill_value=0).to_numpy(float)
+    m = _flush_table(spark, d, k)
     size = m.sum(0)
-    order = np.argsort(-size)
-    rows = []
-    for share, wait in ((0.3, 0.9), (0.5, 0.7), (0.5, 0.9)):
+    order, rows = np.argsort(-size), []
+    for share, wait in ((0.3, 0.9), (0.5, 0.7), (0.5, 0.9), (0.7, 0.9)):
         large = np.zeros(len(size), bool)
         large[order[: int(np.searchsorted(np.cumsum(size[order]), share * size.sum())) + 1]] = True
         a, b = simulate_flush(m, m.sum() / 20), simulate_flush(m, m.sum() / 20, large, wait)
-        rows.append({"large_share": share, "wait": wait, "f": round(b.f, 4), "seeks_full": a.seeks, "seeks_partial": b.seeks, "flushed": b.flushed})
-    return _rows(spark, rows)
+        rows.append({"k": k, "large_share": share, "wait": wait, "f": round(b.f, 4), "seeks_full": a.seeks, "seeks_partial": b.seeks, "flushed": b.flushed})
+    return rows
+
+
+@query()
+def partial_flush(spark, d):
+    """Seeks with and without partial flushing, memory a twentieth of all postings."""
+    return _rows(spark, _flushes(spark, d, K))
+
+
+@query()
+def w10_partial_flush(spark, d):
+    """The same over numbers of blocks."""
+    return _rows(spark, [r for k in (200, 500, 1000) for r in _flushes(spark, d, k)])
 
 
 @query()
@@ -1036,6 +1079,26 @@ def index_after_updates(spark, d):
     return _indexed(maintain.rebuild(spark, path, scratch_path(spark, "index"), spec))
 
 
+@query(_INDEXED)
+def rebuild_when_due(spark, d):
+    """Appends until growth by half makes a rebuild due: the folder in use changes, the postings do not."""
+    docs = materialise(measures.steps_of(_docs(spark, d), 0.5, 2), "steps")
+    spec, at = BuildSpec(k=K_SMALL, passages=500), scratch_path(spark, "index")
+    build.build(docs.filter("step = 0").select("doc_id", "text"), at, spec)
+    for s in (1, 2):
+        at = maintain.append_or_rebuild(spark, at, scratch_path(spark, "index"), docs.filter(F.col("step") == s).select("doc_id", "text"), s, spec)
+    return _indexed(build.BlockIndex(spark, at))
+
+
+@query(f"{_EST5}, m as (select avg(error) as mean, stddev_pop(error) as sd from er) select round(first(mean), 6) as mean, round(first(sd), 6) as sd, round(avg((abs(error - mean) <= sd)::INT), 6) as within_1, round(avg((abs(error - mean) <= 2 * sd)::INT), 6) as within_2, round(avg((abs(error - mean) <= 3 * sd)::INT), 6) as within_3 from er, m")
+def w20_error_at_5_percent(spark, d):
+    """Shares of estimation errors within one, two and three standard deviations, from 5 % of the documents."""
+    p = materialise(_postings(spark, d), "postings")
+    s = p.filter(keep_share(0.05, 7, F.col("doc_id")))
+    est = build.estimated_slots(s.groupBy("block_id").agg(F.count(F.lit(1)).alias("postings")), p.count() / max(1, s.count()))
+    return build.sigma_shares(build.estimation_error(est, p.groupBy("block_id").agg(F.count(F.lit(1)).alias("used"))))
+
+
 _UPDATED: dict[tuple, str] = {}
 
 
@@ -1214,19 +1277,19 @@ def select_query(spark, d):
     return search.select_rows(rel, ["p_type:promo*", "p_size:5"])
 
 
-@query("select s_suppkey as left_id, c_custkey as right_id from supplier join customer on s_nationkey = c_nationkey")
+@query("select o_orderkey as left_id, c_custkey as right_id from orders join customer on o_custkey = c_custkey")
 def join_query(spark, d):
-    left = search.relation_words(table(spark, d, "supplier"), "s_suppkey", ["s_nationkey"])
-    right = search.relation_words(table(spark, d, "customer"), "c_custkey", ["c_nationkey"])
-    return search.join_rows(left, "s_nationkey", right, "c_nationkey")
+    left = search.relation_words(table(spark, d, "orders"), "o_orderkey", ["o_custkey"])
+    right = search.relation_words(table(spark, d, "customer"), "c_custkey", ["c_custkey"])
+    return search.join_rows(left, "o_custkey", right, "c_custkey")
 
 
-@query("select 'c' || c_custkey as c, 'n' || n_nationkey as n, 's' || s_suppkey as s from customer join nation on c_nationkey = n_nationkey join supplier on s_nationkey = n_nationkey where n_regionkey = 1")
+@query("select 'o' || o_orderkey as o, 'c' || c_custkey as c, 'n' || n_nationkey as n from orders join customer on o_custkey = c_custkey join nation on c_nationkey = n_nationkey where n_regionkey = 1")
 def graph_pattern(spark, d):
-    """Customers and suppliers of one nation of region 1, as a pattern over triples."""
+    """Orders of customers who live in a nation of region 1, as a pattern over triples."""
     t = lambda name, s, p, o, a, b: table(spark, d, name).select(F.concat(F.lit(a), F.col(s)).alias("s"), F.lit(p).alias("p"), F.concat(F.lit(b), F.col(o)).alias("o"))
-    triples = t("nation", "n_nationkey", "in", "n_regionkey", "n", "r").unionByName(t("customer", "c_custkey", "lives", "c_nationkey", "c", "n")).unionByName(t("supplier", "s_suppkey", "sells", "s_nationkey", "s", "n"))
-    return search.match_patterns(triples, [("?n", "in", "r1"), ("?c", "lives", "?n"), ("?s", "sells", "?n")]).select("c", "n", "s")
+    triples = t("nation", "n_nationkey", "in", "n_regionkey", "n", "r").unionByName(t("customer", "c_custkey", "lives", "c_nationkey", "c", "n")).unionByName(t("orders", "o_orderkey", "by", "o_custkey", "o", "c"))
+    return search.match_patterns(triples, [("?n", "in", "r1"), ("?c", "lives", "?n"), ("?o", "by", "?c")]).select("o", "c", "n")
 
 
 @query(_OCC + " select a.doc_id, a.pos from occ a join occ b on a.doc_id = b.doc_id and b.pos = a.pos + 1 join occ c on c.doc_id = a.doc_id and c.pos = a.pos + 2 where a.word = 'the' and b.word = 'apache' and c.word = 'license'")

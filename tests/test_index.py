@@ -106,3 +106,65 @@ def test_error_tolerant_search_of_all_scripts_and_lengths(spark, tmp_path):
     queries = {w for t in asked for w in t.lower().split()}
     assert got("fuzzy_join_all") == {(q, w) for q in queries for w in vocab if _edits(q, w) <= 1}
     assert "thíng" not in {r[0] for r in got("fuzzy_words")} and "thíng" in {r[0] for r in got("fuzzy_words_all")}
+
+
+def test_adaptive_ranks_are_those_of_the_list(spark):
+    """Every use against a list that is kept by hand, whatever the stretches."""
+    rows = [(b, d, o, (d * 7 + o * o + b) % 11) for b in (0, 3) for d in range(30) for o in range(1, 6)]
+    p = spark.createDataFrame(rows, "block_id int, doc_id bigint, pos int, word_id bigint")
+    want = {}
+    for b in (0, 3):
+        front = []
+        for _, d, o, w in sorted(r for r in rows if r[0] == b):
+            want[(b, d, o)] = front.index(w) + 1 if w in front else len(front) + 1
+            front = [w] + [x for x in front if x != w]
+    for width in (1, 4, 1000):
+        assert {(r.block_id, r.doc_id, r.pos): r["rank"] for r in ranks.adaptive(p, width).collect()} == want
+
+
+def test_a_crash_before_the_commit_leaves_no_trace(spark):
+    from blockdex.operators import maintain
+
+    at, spec = path(spark, "t"), build.BuildSpec(k=3, memory=5)
+    docs = lambda rows: spark.createDataFrame(rows, "doc_id bigint, text string")
+    build.build(docs([(1, "the quick fox"), (2, "the dog")]), at, spec)
+    more = docs([(3, "the the fox newword"), (2, "known already")])
+    maintain.append_batch(spark, at, more, 1, spec)
+    jvm = spark._jvm
+    commit = jvm.org.apache.hadoop.fs.Path(f"{at}/commits/batch=1")
+    commit.getFileSystem(spark._jsc.hadoopConfiguration()).delete(commit, True)
+    ix = build.BlockIndex(spark, at)
+    assert {(r.word, r.cf, r.df) for r in ix.vocabulary.collect()} == {("the", 2, 2), ("quick", 1, 1), ("fox", 1, 1), ("dog", 1, 1)}
+    assert search.word_query(ix, "newword").count() == 0
+    for _ in range(2):
+        maintain.append_batch(spark, at, more, 1, spec)
+    ix = build.BlockIndex(spark, at)
+    assert {(r.word, r.cf, r.df) for r in ix.vocabulary.collect()} == {("the", 4, 3), ("quick", 1, 1), ("fox", 2, 2), ("dog", 1, 1), ("newword", 1, 1)}
+    assert {(r.doc_id, r.tf) for r in search.prefix_query(ix, "the").collect()} == {(1, 1), (2, 1), (3, 2)}
+    ix = build.BlockIndex(spark, at, recent=docs([(3, "not seen again"), (4, "brandnew fox")]))
+    assert [r.doc_id for r in search.word_query(ix, "brandnew").collect()] == [4] and search.word_query(ix, "again").count() == 0
+
+
+@pytest.mark.parametrize("texts", [[], [""], [None]])
+def test_an_index_of_nothing(spark, texts):
+    ix = build.build(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string"), path(spark, "t"), build.BuildSpec(k=3))
+    assert ix.postings().count() == 0 and ix.vocabulary.count() == 0 and search.word_query(ix, "a").count() == 0
+
+
+@pytest.mark.parametrize("overflow, on_failure, reserve", [("slack", "relocate", 0.4), ("slack", "split", 0.5), ("propagate", "relocate", 1.1), ("propagate", "split", 0.8), ("file_per_block", "split", 1.0)])
+def test_layouts_never_overlap(overflow, on_failure, reserve):
+    from blockdex.operators.store import Layout, StorePolicy
+
+    r = np.random.default_rng(4)
+    true = r.integers(50, 500, 40)
+    lay = Layout.reserve(true * r.normal(1, 0.1, 40), StorePolicy(overflow, on_failure, reserve, 1000))
+    written = np.zeros(40, np.int64)
+    for part in range(8):
+        sizes = r.poisson(true / 8)
+        lay.write(part, sizes, (part + 1) / 8)
+        lay.check()
+        written += sizes
+    got = np.zeros(40, np.int64)
+    for p in lay.pieces:
+        got[p[4]] += p[3]
+    assert (got == written).all()
