@@ -36,7 +36,7 @@ LEAST_COUNT = 3
 DISCOUNT, CHARGE, BASE_CHARGE = 0.5, 2.0, 3.0
 DEPTH = 3
 #: Tokens of a chunk (a longer text is a chunk by itself) and, at most about, keys asked of a slot.
-CHUNK, SLOT, LEAST_SLOTS = 1 << 19, 1 << 20, 32
+CHUNK, SLOT, LEAST_SLOTS = 1 << 19, 1 << 19, 32
 _LOWER = bytes.maketrans(UPPER.encode(), LOWER.encode())
 #: Symbols that no text holds.
 _RARE, _START = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD1B54A32D192ED03)
@@ -158,6 +158,9 @@ def _rows_of(b: pa.RecordBatch) -> Iterator[tuple[int, list[tuple[str, int, byte
         for c in b.columns[2:]:
             rows += [(x["kind"], x["slot"], x["data"]) for x in c[r].as_py() or ()]
         yield b.column(0)[r].as_py(), rows
+        # what was held for this chunk goes back before the next one is read
+        del rows
+        pa.default_memory_pool().release_unused()
 
 
 class Chunk:
