@@ -9,12 +9,10 @@ long as that saves bins and the bound of all pieces together is not met.
 
 from __future__ import annotations
 
-import re
 import zlib
 from array import array
 from collections.abc import Iterator
 from functools import cache
-from itertools import islice
 
 import numpy as np
 import pandas as pd
@@ -29,13 +27,10 @@ CAPACITY = 2048
 GROUP_PIECES = 40_000
 #: A bin of a certified partition with more than this share of room is pooled too.
 MUCH_ROOM = 0.02
-#: Pieces remembered by a worker, with their ids.
-REMEMBERED = 100_000
 
 
 #: Fixed value: the pre-token pattern of the vocabulary's byte-level scheme.
 PRE_TOKEN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-_RARE_BLANK = re.compile(r"[^\S \n]")
 
 
 def _byte_of() -> dict[str, int]:
@@ -45,31 +40,12 @@ def _byte_of() -> dict[str, int]:
     return {chr(b): b for b in plain} | {chr(256 + k): b for k, b in enumerate(rest)}
 
 
-class _Remembered(dict):
-    """Piece to packed ids; at its limit the older half is dropped."""
-
-    def __init__(self, encode):
-        super().__init__()
-        self.encode = encode
-
-    def __missing__(self, piece: str) -> bytes:
-        got = self.encode(piece)
-        if len(piece) < 64:
-            if len(self) >= REMEMBERED:
-                for k in list(islice(self, REMEMBERED // 2)):
-                    del self[k]
-            self[piece] = got
-        return got
-
-
 class Encoder:
     """Ids of a byte-level BPE vocabulary file, as ``tokenizers`` gives them.
 
     The merge order of such a file is the order of its ids, so a rank table read from
-    it gives the same ids (tested against the library) several times faster.  Pre-tokens
-    never cross a single blank between two non-blanks, so a text is the chain of its
-    blank-separated pieces, each with its blank in front; pieces are remembered, in
-    bounded number.  Texts with special tokens' own strings go to the library whole."""
+    it gives the same ids (tested against the library) several times faster.  Texts with special
+    tokens' own strings go to the library."""
 
     def __init__(self, path: str):
         import tiktoken
@@ -81,18 +57,12 @@ class Encoder:
         ranks = {bytes(byte_of[c] for c in t): i for t, i in self.whole.get_vocab(with_added_tokens=False).items() if t not in self.specials}
         bpe = tiktoken.Encoding("from_file", pat_str=PRE_TOKEN, mergeable_ranks=ranks, special_tokens={})
         self.bpe = lambda text: array("I", bpe.encode_ordinary(text)).tobytes()
-        self.memory = _Remembered(self.bpe)
 
     def encode(self, text: str) -> bytes:
         """32-bit ids of ``text``, in one string of native (little-endian) byte order."""
         if any(s in text for s in self.specials):
             return np.asarray(self.whole.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
-        if "  " in text or " \n" in text or "\n " in text or text[:1] == " " or text[-1:] == " " or _RARE_BLANK.search(text):
-            return self.bpe(text)
-        get = self.memory.__getitem__
-        pieces = text.split(" ")
-        pieces[1:] = [" " + p for p in pieces[1:]]
-        return b"".join(map(get, pieces))
+        return self.bpe(text)
 
 
 @cache
