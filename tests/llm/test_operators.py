@@ -225,6 +225,42 @@ def test_topk_with_repeated_rows(spark, copies):
         assert got[q] == [(k, -s) for s, k in sorted((-int(own @ e), k) for k, e in v if k != q)[:5]]
 
 
+def test_cover_tree_keeps_its_levels_and_finds_the_best():
+    r = np.random.default_rng(3)
+    x = np.floor(64 * np.concatenate([c + 0.05 * r.normal(size=(300, 6)) for c in 3 * r.normal(size=(8, 6))]))
+    ids = np.arange(len(x))
+    tree = topk.build(ids, x, leaf=64)
+    assert sorted(i for own in tree.ids for i in own) == ids.tolist() and any(len(k) > 2 for k in tree.kids)
+    for n, kids in enumerate(tree.kids):
+        own = tree.points[tree.lo[n] : tree.hi[n]]
+        assert np.sqrt(((own - tree.points[tree.centre[n]]) ** 2).sum(1)).max() <= tree.radius[n] + 1e-9
+        if len(kids):
+            reach = topk.BASE ** (np.ceil(np.log(tree.radius[n]) / np.log(topk.BASE)) - 1)
+            held = [c for c in kids if tree.centre[c] != tree.centre[n]]
+            assert sorted((int(tree.lo[c]), int(tree.hi[c])) for c in kids)[0][0] == tree.lo[n] and all(tree.radius[c] <= reach for c in held)
+            for a in held:
+                assert all(a == b or np.sqrt(((tree.points[tree.centre[a]] - tree.points[tree.centre[b]]) ** 2).sum()) > reach for b in held)
+    some = topk.build(ids[::40], x[::40], leaf=8)
+    qs, vs, s, floors = topk.search(some, tree, 5)
+    got = {}
+    for q, v, p in zip(qs, vs, s):
+        got.setdefault(q, []).append((-p, v))
+    assert all(sorted(got[q]) == sorted((-float(x[q] @ x[v]), v) for v in ids if v != q)[:5] for q in ids[::40])
+    assert sorted(zip(*topk.search(some, tree, 5, np.array(floors))[:2])) == sorted(zip(qs, vs))
+
+
+def test_topk_over_many_blocks_of_clusters(spark):
+    """Far clusters: pairs of blocks are left out by their bound, and no neighbour is lost."""
+    r = np.random.default_rng(4)
+    x = np.concatenate([c + 0.02 * r.normal(size=(60, 5)) for c in 4 * r.normal(size=(10, 5))])
+    df = spark.createDataFrame([(k, [float(y) for y in v]) for k, v in enumerate(x)], "vec_id bigint, embedding array<double>")
+    got = {}
+    for row in topk.top_k(df, df.filter("vec_id % 7 = 0"), 4, data_block=40, query_block=9).orderBy("query_id", "rank").collect():
+        got.setdefault(row.query_id, []).append((-row.score, row.vec_id))
+    v = np.floor(64 * x)
+    assert got == {q: sorted((-int(v[q] @ v[k]), k) for k in range(len(v)) if k != q)[:4] for q in range(0, len(v), 7)}
+
+
 def test_archives_read_back_and_are_found(spark):
     rows = [(3, "http://www.B.example/x?q=1#f", "héllo\r\n\r\nthere"), (1, "http://a.example/", ""), (2, None, None), (7, "http://b.example/x?q=1", "héllo\r\n\r\nthere"), (8, "bad url [", "z")]
     records, path = warc.archive(spark.createDataFrame(rows, "page_id bigint, url string, html string"))
