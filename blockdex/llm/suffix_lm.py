@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..scratch import BATCH_BYTES
-from .common import LOWER, UPPER, crc_bucket, scratch_path, setting, text_or_empty
+from .common import LOWER, UPPER, crc_bucket, materialise, scratch_path, setting, text_or_empty
 
 #: What occurs more rarely is no symbol, no context and no kept count, whatever the size of the input.
 LEAST_COUNT = 3
@@ -171,9 +171,9 @@ class Chunk:
     def __init__(self, rows: list[tuple[str, int, bytes]], slots: int, root: tuple[int, int, int, int, int] | None):
         own = {}
         for kind, slot, data in sorted(rows, key=lambda r: r[:2]):
-            own.setdefault(kind, []).append(_load(data))
+            own.setdefault(kind, []).append(data)
         self.answers, self.slots = own, slots
-        self.ids, self.helds, self.lengths, self.words, self.x = own["texts"][0]
+        self.ids, self.helds, self.lengths, self.words, self.x = _load(own.pop("texts")[0])
         self.first = np.zeros(len(self.x), bool)
         self.starts = np.cumsum(self.lengths.astype(np.int64)) - self.lengths
         self.first[self.starts] = True
@@ -205,7 +205,7 @@ class Chunk:
             yield kind, int(slot[own[0]]), _dump(keys[own], *(v[own] for v in values))
 
     def answer(self, kind: str, keys: np.ndarray) -> np.ndarray:
-        got = [a[0] for a in self.answers.get(kind, [])]
+        got = [_load(a)[0] for a in self.answers.pop(kind, [])]
         out = np.zeros(len(keys), np.int64 if kind[0] != "s" else float)
         if len(keys):
             out[self._dealt(keys)[1]] = np.concatenate(got)
@@ -269,6 +269,9 @@ class Chunk:
         t = np.flatnonzero(hit)
         self.gain[kept & ~hit] += other[node[kept & ~hit]]
         self.gain[t] = np.log10(self._own(d, t, node)) - self.root[t]
+        if d > 1:
+            # deeper contexts go on from this depth alone
+            self.keys[d - 1] = self.at[d - 1] = self.n[d - 1] = None
 
 
 def _total(keys: np.ndarray, n: np.ndarray, kind: str) -> tuple[np.ndarray, list[int]]:
@@ -380,4 +383,5 @@ def score_corpus(docs: DataFrame, held_out_mod: int = 7, held_out_rest: int = 2,
                 out = {"doc_id": pa.array(c.ids, pa.int64()), "held_out": pa.array(c.helds, pa.bool_()), "n_tokens": pa.array(c.lengths.astype(np.int64)), "n_known": pa.array(seen), "train_tokens": pa.array(np.full(len(c.ids), total, np.int64)), "base_score": pa.array(base), "score": pa.array(base + gain)}
                 yield pa.record_batch(list(out.values()), names=list(out))
 
-    return _held(texts, known).mapInArrow(score, "doc_id bigint, held_out boolean, n_tokens bigint, n_known bigint, train_tokens bigint, base_score double, score double")
+    # written here, where the size of Arrow batches is bounded
+    return materialise(_held(texts, known).mapInArrow(score, "doc_id bigint, held_out boolean, n_tokens bigint, n_known bigint, train_tokens bigint, base_score double, score double"), "scores")
