@@ -190,11 +190,16 @@ class Chunk:
         all_p = total + distinct + 1
         root_p = (n + 1) / all_p
         root_p[back[-2]] = max(1 - (frequent + symbols) / all_p, 1e-12)
-        self.base = np.log10((self.count + 1) / all_p)[self.x]
+        self.all_p = all_p
         self.keys, self.at, self.n = [self.keys0], [back[self.x]], [np.append(n, 0)]
         self.root = np.log10(root_p)[self.at[0]]
         self.gain = np.zeros(len(self.x))
         self.start = int(back[-1])
+        self.nodes = (0, None)
+
+    def base(self) -> np.ndarray:
+        """log10 of each token's add-one probability."""
+        return np.log10((self.count + 1) / self.all_p)[self.x]
 
     def ask(self, kind: str, keys: np.ndarray, *values: np.ndarray) -> Iterator[tuple]:
         """(kind, slot, data) of each slot with a key; ``answer`` puts the replies back in the order of ``keys``."""
@@ -217,25 +222,41 @@ class Chunk:
 
     def node(self, d: int) -> np.ndarray:
         """Place in keys[d - 1] of the context of ``d`` symbols before each token; -1: no candidate."""
-        before = np.append(-1, self.at[d - 1][:-1])
-        if d == 1:
-            return np.where(self.first, self.start, before)
-        return np.where(self.first | (self.n[d - 1][before] == 0), -1, before)
-
-    def open(self, d: int) -> np.ndarray:
-        """Number the contexts of ``d`` symbols with their next symbol; returns how often each occurs in training here.
+        if self.nodes[0] != d:
+            node = np.append(-1, self.at[d - 1][:-1])
+            if d == 1:
+                node[self.first] = self.start
+            else:
+                node[self.first | (self.n[d - 1] == 0)[node]] = -1
+            self.nodes = (d, node)
+        return self.nodes[1]
+
+    def met(self, d: int) -> np.ndarray:
+        """Places of the contexts of ``d`` symbols that come before some token."""
+        here = np.zeros(len(self.keys[d - 1]) + 1, bool)
+        here[self.node(d)] = True
+        return np.flatnonzero(here[:-1])
+
+    def open(self, d: int) -> None:
+        """Number the contexts of ``d`` symbols with their next symbol.
         Only what can occur often enough is asked: context and suffix both do."""
         node = self.node(d)
         asked = node >= 0
         if d > 1:
-            asked &= self.n[d - 1][self.at[d - 1]] > 0
+            asked &= (self.n[d - 1] > 0)[self.at[d - 1]]
+        asked = np.flatnonzero(asked)
         width = len(self.keys0)
         back, pair = pd.factorize(node[asked] * width + self.at[0][asked])
         at = np.full(len(node), -1)
         at[asked] = back
         self.at.append(at)
-        self.keys.append(_mix(self.keys[d - 1][pair // width], self.keys0[pair % width]))
-        return np.bincount(back, self.train[asked], len(pair)).astype(np.int64)
+        of, symbol = np.divmod(pair, width)
+        self.keys.append(_mix(self.keys[d - 1][of], self.keys0[symbol]))
+
+    def trained(self, d: int) -> np.ndarray:
+        """How often each of what ``open`` numbered occurs in training here."""
+        at = self.at[d][self.train]
+        return np.bincount(at[at >= 0], minlength=len(self.keys[d]))
 
     def counted(self, d: int) -> None:
         """Take the totals of what ``open`` numbered; negative ones tell that this chunk answers for the key."""
@@ -251,8 +272,7 @@ class Chunk:
         node = self.node(d)
         t = _firsts(self.at[d])[self.owned[:-1]]
         own, below, n = self._own(d, t, node), 10.0 ** (self.root[t] + self.gain[t]), self.n[d][self.at[d][t]]
-        of, size = node[t], len(self.keys[d - 1])
-        met = np.flatnonzero(np.bincount(node[node >= 0], minlength=size))
+        of, size, met = node[t], len(self.keys[d - 1]), self.met(d)
         sums = (_short(np.bincount(of, w, size)[met]) for w in (below, n * np.log(own / below)))
         counts = (_small(np.bincount(of, w, size)[met].astype(np.int64)) for w in (n, np.ones(len(n))))
         return self.ask(f"sums{d}", self.keys[d - 1][met], _small(self.n[d - 1][met]), *sums, *counts)
@@ -260,14 +280,13 @@ class Chunk:
     def grown(self, d: int) -> None:
         """Gains of each token once the contexts of ``d`` symbols are retained or not."""
         node = self.node(d)
-        size = len(self.keys[d - 1])
-        met = np.flatnonzero(np.bincount(node[node >= 0], minlength=size))
-        other = np.full(size + 1, np.nan)
+        met = self.met(d)
+        other = np.full(len(self.keys[d - 1]) + 1, np.nan)
         other[met] = self.answer(f"sums{d}", self.keys[d - 1][met])
-        kept = ~np.isnan(other[node])
-        hit = kept & (self.n[d][self.at[d]] > 0)
-        t = np.flatnonzero(hit)
-        self.gain[kept & ~hit] += other[node[kept & ~hit]]
+        kept = (~np.isnan(other))[node]
+        hit = kept & (self.n[d] > 0)[self.at[d]]
+        t, rest = np.flatnonzero(hit), np.flatnonzero(kept & ~hit)
+        self.gain[rest] += other[node[rest]]
         self.gain[t] = np.log10(self._own(d, t, node)) - self.root[t]
         if d > 1:
             # deeper contexts go on from this depth alone
@@ -365,8 +384,8 @@ def score_corpus(docs: DataFrame, held_out_mod: int = 7, held_out_rest: int = 2,
             if d:
                 yield from c.sums(d)
             if d < depth:
-                n = c.open(d + 1)
-                yield from c.ask(f"count{d + 1}", c.keys[d + 1], _small(n))
+                c.open(d + 1)
+                yield from c.ask(f"count{d + 1}", c.keys[d + 1], _small(c.trained(d + 1)))
 
         return run
 
@@ -379,7 +398,7 @@ def score_corpus(docs: DataFrame, held_out_mod: int = 7, held_out_rest: int = 2,
                 c = to(rows, depth)
                 if depth:
                     c.grown(depth)
-                base, gain, seen = (np.add.reduceat(v, c.starts) for v in (c.base, c.gain, (c.count > 0)[c.x].astype(np.int64)))
+                base, gain, seen = (np.add.reduceat(v, c.starts) for v in (c.base(), c.gain, (c.count > 0)[c.x].astype(np.int64)))
                 out = {"doc_id": pa.array(c.ids, pa.int64()), "held_out": pa.array(c.helds, pa.bool_()), "n_tokens": pa.array(c.lengths.astype(np.int64)), "n_known": pa.array(seen), "train_tokens": pa.array(np.full(len(c.ids), total, np.int64)), "base_score": pa.array(base), "score": pa.array(base + gain)}
                 yield pa.record_batch(list(out.values()), names=list(out))
 
