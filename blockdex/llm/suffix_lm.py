@@ -35,8 +35,9 @@ from .common import LOWER, UPPER, crc_bucket, materialise, scratch_path, setting
 LEAST_COUNT = 3
 DISCOUNT, CHARGE, BASE_CHARGE = 0.5, 2.0, 3.0
 DEPTH = 3
-#: Tokens of a chunk (a longer text is a chunk by itself) and, at most about, keys asked of a slot.
-CHUNK, SLOT, LEAST_SLOTS = 1 << 19, 1 << 19, 32
+#: Tokens of a chunk (a longer text is a chunk by itself) and, at most about, keys asked of a slot.  A chunk sends a
+#: message to each slot, so slots are few and large, and a slot adds up its keys in 2^PART_BITS parts.
+CHUNK, SLOT, LEAST_SLOTS, PART_BITS = 1 << 19, 1 << 21, 32, 3
 _LOWER = bytes.maketrans(UPPER.encode(), LOWER.encode())
 #: Symbols that no text holds.
 _RARE, _START = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD1B54A32D192ED03)
@@ -320,6 +321,20 @@ def _retained(keys: np.ndarray, total: np.ndarray, was: np.ndarray, won: np.ndar
     return np.where(gained > BASE_CHARGE + CHARGE * cells, other / np.log(10), np.nan)[back]
 
 
+def _added_up(kind: str, whole: list[np.ndarray]) -> tuple[np.ndarray, list[int] | None]:
+    """What a slot answers to each of the keys ``whole[0]``, and its sizes.  Keys are independent, so parts of them are taken in turn."""
+    part = (whole[0] >> np.uint64(64 - PART_BITS)).astype(np.uint8)
+    out, sizes = np.zeros(len(part), float if kind[0] == "s" else np.int64), [0, 0, 0]
+    for p in range(1 << PART_BITS):
+        own = np.flatnonzero(part == p)
+        if kind[0] == "s":
+            out[own] = _retained(*(w[own] for w in whole))
+        else:
+            out[own], more = _total(*(w[own] for w in whole), kind)
+            sizes = [x + y for x, y in zip(sizes, more, strict=True)]
+    return out, None if kind[0] == "s" else sizes
+
+
 def _round(held: DataFrame, step: Callable[[list[tuple]], Iterator[tuple]], tag: str) -> DataFrame:
     """(chunk, answers, sizes): what the slots answer to what ``step`` lets each chunk ask, one row a chunk."""
 
@@ -331,12 +346,15 @@ def _round(held: DataFrame, step: Callable[[list[tuple]], Iterator[tuple]], tag:
     def answer(key: tuple, t: pa.Table) -> pa.Table:
         kind, slot = key[0].as_py(), key[1].as_py()
         rows = sorted(zip(t.column("chunk").to_pylist(), t.column("data").to_pylist(), strict=True))
+        del t
         asked = [_load(data) for _, data in rows]
+        chunk, ends = [c for c, _ in rows], np.cumsum([len(a[0]) for a in asked])
+        del rows
         whole = [np.concatenate(c) for c in zip(*asked, strict=True)]
-        out, sizes = (_retained(*whole), None) if kind[0] == "s" else _total(*whole, kind)
-        parts = np.split(out, np.cumsum([len(a[0]) for a in asked])[:-1])
-        data = [_dump(_short(p) if kind[0] == "s" else _small(p)) for p in parts]
-        return _table([(c, kind, slot, d, None if k else sizes) for k, ((c, _), d) in enumerate(zip(rows, data, strict=True))])
+        del asked
+        out, sizes = _added_up(kind, whole)
+        data = [_dump(_short(p) if kind[0] == "s" else _small(p)) for p in np.split(out, ends[:-1])]
+        return _table([(c, kind, slot, d, None if k else sizes) for k, (c, d) in enumerate(zip(chunk, data, strict=True))])
 
     # no later round reads this one's exchanges: their files need not stay until the session ends
     spark = held.sparkSession
