@@ -120,26 +120,26 @@ def discriminant(n: np.ndarray, total: np.ndarray, square: np.ndarray, pool: flo
     return Discriminant(mean, np.array(whiten), np.array(logdet), np.log((n + 1) / (whole + 2)))
 
 
-def fit(labelled: DataFrame, pool: float = 0.2, diagonal: float = 0.1) -> Discriminant:
-    """Fit on columns x and label (0 or 1); rows with a null label are left out."""
+def _sums(parts: Iterator[tuple[np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
+    """One row a class of its count, sum and sum of outer products over (x, label) parts."""
     d = len(FEATURES)
+    n, total, square = np.zeros(2), np.zeros((2, d)), np.zeros((2, d, d))
+    for x, y in parts:
+        for c in (0, 1):
+            own = x[y == c]
+            n[c] += len(own)
+            total[c] += own.sum(0)
+            square[c] += own.T @ own
+    flat = np.concatenate([n[:, None], total, square.reshape(2, -1)], 1)
+    if n.sum():
+        yield pa.record_batch([pa.array([0, 1], pa.int32()), pa.array(flat.tolist(), pa.list_(pa.float64()))], names=["label", "s"])
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        n, total, square = np.zeros(2), np.zeros((2, d)), np.zeros((2, d, d))
-        for b in batches:
-            if not b.num_rows:
-                continue
-            x, y = np.array(b.column(0).to_pylist(), float), b.column(1).to_numpy(zero_copy_only=False)
-            for c in (0, 1):
-                own = x[y == c]
-                n[c] += len(own)
-                total[c] += own.sum(0)
-                square[c] += own.T @ own
-        flat = np.concatenate([n[:, None], total, square.reshape(2, -1)], 1)
-        if n.sum():
-            yield pa.record_batch([pa.array([0, 1], pa.int32()), pa.array(flat.tolist(), pa.list_(pa.float64()))], names=["label", "s"])
-
-    part = labelled.filter("label in (0, 1)").select("x", F.col("label").cast("int").alias("label")).mapInArrow(run, "label int, s array<double>")
+
+_SUMS = "label int, s array<double>"
+
+
+def _from_sums(part: DataFrame, pool: float, diagonal: float) -> Discriminant:
+    d = len(FEATURES)
     rows = part.select("label", F.posexplode("s").alias("k", "v")).groupBy("label", "k").agg(F.sum("v").alias("v")).collect()
     flat = np.zeros((2, 1 + d + d * d))
     for r in rows:
@@ -149,6 +149,27 @@ def fit(labelled: DataFrame, pool: float = 0.2, diagonal: float = 0.1) -> Discri
     return discriminant(flat[:, 0], flat[:, 1 : 1 + d], flat[:, 1 + d :].reshape(2, d, d), pool, diagonal)
 
 
+def fit(labelled: DataFrame, pool: float = 0.2, diagonal: float = 0.1) -> Discriminant:
+    """Fit on columns x and label (0 or 1); rows with a null label are left out."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from _sums((np.array(b.column(0).to_pylist(), float), b.column(1).to_numpy(zero_copy_only=False)) for b in batches if b.num_rows)
+
+    part = labelled.filter("label in (0, 1)").select("x", F.col("label").cast("int").alias("label")).mapInArrow(run, _SUMS)
+    return _from_sums(part, pool, diagonal)
+
+
+def fit_texts(labelled: DataFrame, pool: float = 0.2, diagonal: float = 0.1) -> Discriminant:
+    """Fit on columns text and label (0 or 1).  Features and sums are made in one step of Python: two in a row would hold two
+    worker processes a task, and workers stay for later queries."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from _sums((np.array([features_of(t.as_buffer().to_pybytes()) for t in b.column(0).cast(pa.large_binary())], float), b.column(1).to_numpy(zero_copy_only=False)) for b in batches if b.num_rows)
+
+    part = labelled.filter("label in (0, 1)").select(text_or_empty("text").alias("t"), F.col("label").cast("int").alias("label")).mapInArrow(run, _SUMS)
+    return _from_sums(part, pool, diagonal)
+
+
 def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", held_out_mod: int | None = 5, most_labels: int = MOST_LABELS) -> Discriminant:
     """Fit on labelled documents but those whose crc32(id) mod ``held_out_mod`` is 0.
 
@@ -166,8 +187,8 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     known = materialise(known.groupBy("_id").agg(F.max("label").alias("label")), "labels")
     # a hash that thins badly, as of one id repeated, leaves a table too large to broadcast: then texts move
     known = F.broadcast(known) if known.count() <= 2 * most_labels else known
-    rows = docs.select(F.col(id_col).alias("_doc"), F.col(text_col).alias("_text")).join(known, F.col("_doc") == F.col("_id"))
-    return fit(features(rows, "_doc", "_text", [F.col("label")]))
+    rows = docs.select(F.col(id_col).alias("_doc"), F.col(text_col).alias("text")).join(known, F.col("_doc") == F.col("_id"))
+    return fit_texts(rows)
 
 
 def with_score(docs: DataFrame, model: Discriminant, text_col: str = "text", score_col: str = "score") -> DataFrame:

@@ -19,10 +19,11 @@ from blockdex.llm.common import fresh, materialise, table
 def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the quality classifier accepts (score 0.3 or more).
 
-    Every row is scored by its own text; without any label all scores are one half and all rows stay."""
+    Every row is scored by its own text; without any label all scores are one half and all rows stay.
+    Whole rows go through Python, so they are written here, where batches are held to few bytes, whoever reads them."""
     score = fresh(docs, "_score")
     model = quality.train(docs, table(spark, sf_dir, "labels"))
-    return quality.with_score(docs, model, score_col=score).filter(F.col(score) >= 0.3).select(*docs.columns)
+    return materialise(quality.with_score(docs, model, score_col=score).filter(F.col(score) >= 0.3).select(*docs.columns), "accepted")
 
 
 def drop_exact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

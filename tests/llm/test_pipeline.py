@@ -106,3 +106,14 @@ def test_certain_documents_are_taken_and_the_rest_is_scaled(spark):
     plan = mixing._sampled_part(sized, t, 0.5).first()
     # by hand: both large ones are certain, the others share 6000 - 5500 words
     assert plan.sure_size == 2500 and plan.ratio == pytest.approx(500 / (400 * 10 * 10**0.5))
+
+
+def test_quality_stage_holds_little_python(spark, sf, monkeypatch):
+    """Training is one step of Python, and whole rows pass Python only where batches are bounded, so what the caller writes has none."""
+    kind, plans = type(spark.range(0)), []
+    collect = kind.collect
+    monkeypatch.setattr(kind, "collect", lambda self: (plans.append(self._jdf.queryExecution().executedPlan().toString()), collect(self))[1])
+    out = p.keep_quality(spark, spark.read.parquet(f"{sf}/documents.parquet"), sf)
+    steps = [x.count("MapInArrow") for x in plans]
+    assert max(steps) == 1
+    assert "MapInArrow" not in out._jdf.queryExecution().executedPlan().toString()
