@@ -46,15 +46,17 @@ def op5_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op6_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Archives of all ``pages``, read back through their capture index.
 
-    Every row comes from an index line and the record at the place it names.  Null html is empty, a null
-    page_id stays null, and of pages that repeat an id each is a record."""
-    records, path = warc.archive(table(spark, sf_dir, "pages"))
-    records = materialise(records, "records")
-    warc.build_index(records, f"{path}-index")
-    found = warc.through_index(records, f"{path}-index")
-    broken = F.raise_error(F.concat(F.lit("record differs from its digest: page "), F.coalesce(F.col("page_id").cast("string"), F.lit("-"))))
-    kind = F.when(F.col("intact"), F.col("record_type")).otherwise(broken)
-    return found.select("page_id", "payload_bytes", "payload_digest", kind.alias("record_type"), "refers_to")
+    Each URL is looked up in directory and block, and every row comes from the byte range that a line names.
+    Null html is empty, a null page_id stays null, and of pages that repeat an id each is a record; more or
+    fewer captures than pages are an error."""
+    pages = table(spark, sf_dir, "pages")
+    records, path = warc.archive(pages)
+    places = materialise(records.select("url", "page_id", "file", "offset", "length"), "records")
+    warc.build_index(places, f"{path}-index")
+    captures = materialise(warc.captures_of(pages, f"{path}-index"), "captures")
+    if (found := captures.count()) != (n := pages.count()):
+        raise ValueError(f"the capture index leads to {found} records of {n} pages")
+    return warc.read_captures(captures)
 
 
 def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -173,3 +173,25 @@ def test_an_index_that_loses_a_line_is_an_error(spark):
     warc.build_index(records.filter("page_id <> 4"), path + "-index", block_lines=2)
     with pytest.raises(Exception, match="differ"):
         warc.through_index(records, path + "-index").collect()
+
+
+def test_warc_rows_come_from_byte_ranges(spark, sf, tmp_path, monkeypatch):
+    """op6 looks every URL up in its index and reads the ranges: a scan's own columns never reach the result, a lost or wrong line is an error."""
+    from pyspark.sql import functions as F
+
+    scan = warc.read_archives
+    pages = [(1, "http://a.org/x", "same"), (2, "http://a.org/x", "same"), (3, "http://b.org/\x01y", "other\r\n\r\né"), (None, None, None), (5, "http://[bad", "same"), (5, "http://a.org/x", "")]
+    spark.createDataFrame(pages, "page_id bigint, url string, html string").write.parquet(str(tmp_path / "pages.parquet"))
+    monkeypatch.setattr(warc, "read_archives", lambda *a: scan(*a).withColumn("record_type", F.lit("scanned")))
+    got = sorted(((r.page_id, r.payload_bytes, r.record_type, r.refers_to) for r in QUERIES["op6_warc"](spark, str(tmp_path)).collect()), key=str)
+    # of the two empty payloads the one with an id is the response
+    assert got == sorted([(1, 4, "response", None), (2, 4, "revisit", 1), (5, 4, "revisit", 1), (3, 11, "response", None), (5, 0, "response", None), (None, 0, "revisit", 5)], key=str)
+    for bad in (lambda d: d.filter("page_id <> 2 or page_id is null"), lambda d: d.withColumn("offset", F.col("offset") + F.when(F.col("page_id") == 3, 1).otherwise(0)), lambda d: d.withColumn("page_id", F.when(F.col("page_id") == 3, 4).otherwise(F.col("page_id")))):
+        monkeypatch.setattr(warc, "read_archives", lambda *a, bad=bad: bad(scan(*a)))
+        with pytest.raises(Exception, match="capture index"):
+            QUERIES["op6_warc"](spark, str(tmp_path)).collect()
+    monkeypatch.setattr(warc, "read_archives", scan)
+    monkeypatch.setattr(warc, "DRIVER_BLOCKS", 2)
+    records, path = warc.archive(spark.read.parquet(str(tmp_path / "pages.parquet")))
+    warc.build_index(records, path + "-small", block_lines=1)
+    assert warc.captures_of(spark.read.parquet(str(tmp_path / "pages.parquet")), path + "-small").distinct().count() == len(pages)
