@@ -168,3 +168,32 @@ def test_layouts_never_overlap(overflow, on_failure, reserve):
     for p in lay.pieces:
         got[p[4]] += p[3]
     assert (got == written).all()
+
+
+def test_blocks_coded_at_once_are_those_coded_alone(monkeypatch):
+    """Every column of every block, with repeated positions, unused blocks, a long word and small strides;
+    thousands of small blocks are coded in a few calls."""
+    r = np.random.default_rng(3)
+    names = [f"w{x}é" for x in r.permutation(3000)] + ["z" * 70, "a"]
+    lows = ["", *sorted(f"w{x}é" for x in range(0, 3000, 2)), "zzzz"]
+    doc = np.sort(r.integers(-5, 40, 9000))
+    pos = np.concatenate([np.sort(r.integers(1, 300, n)) for n in np.unique(doc, return_counts=True)[1]])
+    num = np.concatenate([r.permutation(len(names)), r.integers(0, len(names), 9000 - len(names))])
+    df = np.array([len(set(doc[num == i])) for i in range(len(names))])
+    block = np.array([build.splitters.bisect_right(lows, w) - 1 for w in names])
+    ids = np.array([build.portable_id(w) for w in names])
+    want = []
+    for b in sorted(set(block)):
+        at = np.flatnonzero(block[num] == b)
+        mine = sorted((names[i], int((num == i).sum()), int(df[i])) for i in np.flatnonzero(block == b))
+        want.append(build.encode_run(int(b), doc[at], pos[at], ids[num[at]]) | {"block_group": b // 7, "run_id": 9, "words": [x[0] for x in mine], "cfs": [x[1] for x in mine], "dfs": [x[2] for x in mine]})
+    calls, real = [], build.gamma_encode_cut
+    monkeypatch.setattr(build, "gamma_encode_cut", lambda *a: calls.append(1) or real(*a))
+    for at_once in (1 << 18, 500):
+        monkeypatch.setattr(build, "CODED_POSTINGS", at_once)
+        monkeypatch.setattr("blockdex.functions.codes.LAID_BITS", 8 * at_once)
+        calls.clear()
+        got = build.segment_rows(doc, pos, num, names, df, lows, 7, 9)
+        assert got.to_pylist() == [{n: w[n] for n in got.schema.names} for w in want]
+        assert len(calls) <= 4 * (2 + 9000 // at_once * 2)
+    assert build.segment_rows(*(np.zeros(0, np.int64) for _ in range(3)), [], np.zeros(0, np.int64), lows, 7, 9).num_rows == 0
