@@ -42,3 +42,18 @@ def test_worked_examples():
 def test_huffman_is_optimal_on_a_known_case():
     assert codes.huffman_bits(np.array([5, 9, 12, 13, 16, 45])) == 224
     assert codes.huffman_bits(np.array([7])) == 7
+
+
+def test_hashes_made_together_are_those_of_hashlib():
+    from hashlib import md5
+
+    from blockdex.functions.md5 import Places, ids60
+
+    one = lambda text: int(md5(text.encode()).hexdigest()[:15], 16)
+    names = ["", "a", "été" * 5, "x" * 55, "y" * 56, "ü" * 40, *(f"w{i * i}" for i in range(9000))]
+    assert ids60(names).tolist() == [one(x) for x in names] and ids60([]).tolist() == []
+    for doc in ("7", "-12", str(-(1 << 63))):
+        pos = np.arange(100, 1000)
+        places = Places(np.tile(np.frombuffer(doc.encode(), np.uint8), (len(pos), 1)), pos, 3)
+        for seed in (0, 7, 12, 123456, -5):
+            assert places.heads(seed).tolist() == [one(f"{seed}/{doc}/{p}") for p in pos.tolist()]
